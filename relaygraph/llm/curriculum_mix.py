@@ -17,10 +17,14 @@ taken one by one; no words at all gives targets of 0.  The last copy that reache
 
 from __future__ import annotations
 
+import re
 from collections.abc import Sequence
+from itertools import islice
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 WORDS = r"[^\x20\x09-\x0D]+"
 COPY = "struct<epoch:int,position:double,words:bigint>"
@@ -78,10 +82,11 @@ def invert(knots: Column, share: Column) -> Column:
     return F.least(last["time"] + F.least(step, last["width"]), F.lit(1.0))
 
 
-def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: Sequence[float] = (5, 2, 1), most: int = 3, schedule: Column | None = None, keep: Sequence[str] | None = None, bits: int | None = None) -> DataFrame:
+def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", weights: Sequence[float] = (5, 2, 1), most: int = 3, schedule: Column | None = None, keep: Sequence[str] | None = None, bits: int | None = None, prefix: str = "") -> DataFrame:
     """One row per document: ``keep`` columns (default: all), size, source_size, target, taken, copies.
 
     copies: array of (epoch, position, words), of the copies that the mix takes; ``training_order`` sorts them.
+    ``prefix`` goes before the five added names, where kept columns may have the same.
     """
     spark = docs.sparkSession
     kept = list(keep if keep is not None else docs.columns)
@@ -105,16 +110,37 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     copies = F.filter(F.transform(F.sequence(F.lit(0), F.lit(most - 1)), lambda e: F.struct(e.cast("int").alias("epoch"), F.when(F.col("target") > 0, invert(F.col("__knots"), start(e) / F.col("target"))).alias("position"), words(e).alias("words"))), lambda c: c["words"] > 0)
     row = row.withColumn("copies", copies.cast(f"array<{COPY}>"))
     taken = F.aggregate("copies", F.lit(0).cast("long"), lambda a, c: a + c["words"])
-    return row.select(*[F.col(f"__k{i}").alias(c) for i, c in enumerate(kept)], "size", "source_size", "target", taken.alias("taken"), "copies")
+    return row.select(*[F.col(f"__k{i}").alias(c) for i, c in enumerate(kept)], *[F.col(x).alias(prefix + x) for x in ("size", "source_size", "target")], taken.alias(prefix + "taken"), F.col("copies").alias(prefix + "copies"))
 
 
-def training_order(mixed: DataFrame, tie: str = "doc_id") -> DataFrame:
+def training_order(mixed: DataFrame, tie: str = "doc_id", prefix: str = "") -> DataFrame:
     """One row per copy, range-sorted by training position."""
-    rows = mixed.select("*", F.inline("copies")).drop("copies")
-    return rows.repartitionByRange("position", tie, "epoch").sortWithinPartitions("position", tie, "epoch")
-
-
-def first_words(text: str, n: Column) -> Column:
-    """The text up to the end of its ``n``-th word."""
-    pattern = F.concat(F.lit(r"^(?:[\x20\x09-\x0D]*+[^\x20\x09-\x0D]++){"), n.cast("string"), F.lit("}"))
-    return F.regexp_substr(F.col(text), pattern)
+    names = [prefix + x for x in ("epoch", "position", "words")]
+    rows = mixed.select("*", F.explode(prefix + "copies").alias("__copy")).drop(prefix + "copies")
+    rows = rows.withColumns({name: F.col(f"__copy.{field}") for name, field in zip(names, ("epoch", "position", "words"), strict=True)}).drop("__copy")
+    return rows.repartitionByRange(names[1], tie, names[0]).sortWithinPartitions(names[1], tie, names[0])
+
+
+def first_words(text: str | None, n: int) -> str | None:
+    """The text up to the end of its ``n``-th word (all of it if there are fewer)."""
+    last = next(islice(re.finditer(WORDS, text or ""), max(n - 1, 0), None), None)
+    return text if last is None else text[: last.end() if n > 0 else 0]
+
+
+def cut_copies(order: DataFrame, columns: Sequence[str], text_col: str = "text", length_col: str = "n_chars", prefix: str = "") -> DataFrame:
+    """``columns`` of ``training_order``'s rows; a copy of which not all words are taken ends after those."""
+
+    def cut(batches):
+        for batch in batches:
+            names = batch.schema.names
+            words, size, texts = (batch.column(names.index(c)).to_pylist() for c in (prefix + "words", prefix + "size", text_col))
+            new = [first_words(t, w) if w < n else t for t, w, n in zip(texts, words, size, strict=True)]
+            cols = [batch.column(names.index(c)) for c in columns]
+            cols[list(columns).index(text_col)] = pa.array(new, batch.schema.field(text_col).type)
+            if length_col in columns:
+                at = list(columns).index(length_col)
+                old = cols[at].to_pylist()
+                cols[at] = pa.array([k if w >= n else len(t) for k, t, w, n in zip(old, new, words, size, strict=True)], cols[at].type)
+            yield pa.RecordBatch.from_arrays(cols, names=list(columns))
+
+    return order.mapInArrow(cut, T.StructType([order.schema[c] for c in columns]))

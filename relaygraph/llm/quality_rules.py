@@ -18,6 +18,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import texts_of
 
@@ -74,16 +75,17 @@ class RuleModel:
     def score(self, x: np.ndarray) -> np.ndarray:
         return 1 / (1 + np.exp(-self.logit(x)))
 
-    def column(self) -> Column:
-        """The score as a Spark expression over the statistics' columns."""
+    def column(self, prefix: str | None = None) -> Column:
+        """The score as a Spark expression over the statistics' columns (or ``prefix`` and their number)."""
+        stat = lambda i: F.col(STATS[i] if prefix is None else f"{prefix}{i}")
         z = F.lit(self.bias)
         for rule, w in self.rules:
             met = F.lit(True)
             for i, above, at in rule:
-                met = met & ((F.col(STATS[i]) > at) if above else (F.col(STATS[i]) <= at))
+                met = met & ((stat(i) > at) if above else (stat(i) <= at))
             z = z + F.when(met, F.lit(w)).otherwise(F.lit(0.0))
         for i, low, high, w in self.linear:
-            z = z + F.lit(w / max(high - low, 1e-12)) * (F.least(F.greatest(F.col(STATS[i]), F.lit(low)), F.lit(high)) - F.lit(low))
+            z = z + F.lit(w / max(high - low, 1e-12)) * (F.least(F.greatest(stat(i), F.lit(low)), F.lit(high)) - F.lit(low))
         return F.lit(1.0) / (F.lit(1.0) + F.exp(-z))
 
 
@@ -169,3 +171,17 @@ def fit(docs: DataFrame, labels: DataFrame, learn: Column, id_col: str = "doc_id
 def score(docs: DataFrame, model: RuleModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, the statistics, score) for each row; one pass, no shuffle."""
     return with_statistics(docs, id_col, text_col).withColumn("score", model.column())
+
+
+def keep_good(docs: DataFrame, model: RuleModel, least: float, text_col: str = "text") -> DataFrame:
+    """The rows of ``docs`` with a score of at least ``least``, with all their columns and no others."""
+    extra = [f"__s{i}" for i in range(len(STATS))]
+    schema = T.StructType([*docs.schema.fields, *(T.StructField(x, T.DoubleType()) for x in extra)])
+
+    def measure(batches):
+        for batch in batches:
+            rows = np.array([statistics(x) for x in texts_of(batch, text_col)]).reshape(-1, len(STATS))
+            yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array(rows[:, i]) for i in range(len(STATS)))], names=[*batch.schema.names, *extra])
+
+    measured = docs.mapInArrow(measure, schema)
+    return measured.filter(model.column("__s") >= least).select(*docs.columns)

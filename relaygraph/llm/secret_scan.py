@@ -131,3 +131,20 @@ def secret_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
 def sha256_of(spans) -> str:
     return hashlib.sha256(joined(spans).encode()).hexdigest()
+
+
+def redacted(docs: DataFrame, text_col: str = "text", length_col: str = "n_chars", reach: int = 200) -> DataFrame:
+    """The rows of ``docs`` with every span replaced; ``length_col``, where there is one, follows changed texts."""
+
+    def clean(batches):
+        for batch in batches:
+            cols, names = list(batch.columns), batch.schema.names
+            texts = texts_of(batch, text_col)
+            new = [redact(x, scan(x, reach)) for x in texts]
+            cols[names.index(text_col)] = pa.array(new, batch.schema.field(text_col).type)
+            if length_col in names:
+                old = cols[names.index(length_col)].to_pylist()
+                cols[names.index(length_col)] = pa.array([n if x == y else len(y) for n, x, y in zip(old, texts, new, strict=True)], batch.schema.field(length_col).type)
+            yield pa.RecordBatch.from_arrays(cols, names=names)
+
+    return docs.mapInArrow(clean, docs.schema)
