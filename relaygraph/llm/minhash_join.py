@@ -4,8 +4,9 @@ A document's set holds its distinct 5-word shingles (as 64-bit hashes).  Its sig
 low 16 bits of as many min-hashes, cut into chunks of four lanes.  Two signatures that differ in fewer than twice as
 many lanes as there are chunks agree, by pigeonhole, on some chunk but for one lane at most; enumerating the lane that
 is left out gives four keys a chunk, and such a pair shares a key.  (With J >= 0.75 a pair shares none with
-probability under 2e-6.)  A companion of 128 one-bit min-hashes rejects most unlike pairs inside the join: a pair with
-J >= 0.75 differs in more than ``COMPANION`` bits with probability under 1e-6.
+probability under 2e-6.)  A companion of 1,024 one-bit min-hashes rejects most unlike pairs inside the join: a pair
+with J >= 0.75 differs in more than ``COMPANION`` bits with probability under 4e-6.  A pair that shares several keys
+is made at the first of them only.
 
 Equal sets are folded into one representative first.  Links are then confirmed on full sets in two passes: every
 member of a key with the key's smallest member, which joins large groups of copies by few pairs; then all pairs of a
@@ -27,7 +28,7 @@ from pyspark.sql import functions as F
 from ..operators.components import connected_components
 from .common import Cache, materialize, texts_of
 
-WIDTH, LANES, CHUNK, BITS, COMPANION = 5, 40, 4, 128, 36
+WIDTH, LANES, CHUNK, BITS, COMPANION = 5, 40, 4, 1024, 176
 SHARE = 75
 
 
@@ -37,7 +38,7 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-_FACTORS = _mix(np.arange(1, LANES + BITS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) | np.uint64(1)
+_FACTORS = (_mix(np.arange(1, LANES + BITS + 1, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(32)).astype(np.uint32) | np.uint32(1)
 
 
 def word_hash(word: bytes) -> int:
@@ -59,50 +60,64 @@ def shingles(text: str | None, words: dict) -> np.ndarray:
 
 
 def signature(s: np.ndarray) -> np.ndarray:
-    """Min-hashes of a set, in blocks so that long texts stay within memory."""
-    best = np.full(len(_FACTORS), np.uint64(0xFFFFFFFFFFFFFFFF))
-    for at in range(0, len(s), 4096):
-        best = np.minimum(best, (s[at : at + 4096, None] * _FACTORS).min(axis=0))
+    """Min-hashes (32 bits) of a set, in blocks that stay in the processor's cache."""
+    low = (s >> np.uint64(17)).astype(np.uint32)
+    best = np.full(len(_FACTORS), np.uint32(0xFFFFFFFF))
+    for at in range(0, len(low), 128):
+        np.minimum(best, (low[at : at + 128, None] * _FACTORS).min(axis=0), out=best)
     return best
 
 
 def _sketch(batches, id_col: str, text_col: str):
     words = Cache(word_hash)
     for batch in batches:
-        n, keys, sigs, bits = [], [], [], []
+        n, keys, lanes, bits = [], [], [], []
         for text in texts_of(batch, text_col):
             s = shingles(text, words)
             n.append(len(s))
             keys.append((xxhash.xxh3_64_intdigest(s.tobytes()), xxhash.xxh64_intdigest(s.tobytes())))
-            m = _mix(signature(s))
-            sigs.append(m[:LANES].astype("<u2").tobytes())
-            bits.append(np.packbits((m[LANES:] & np.uint64(1)).astype(np.uint8)).tobytes())
+            m = _mix(signature(s).astype(np.uint64) + np.uint64(1))
+            lanes.append(m[:LANES].astype("<u2").view(np.int64))
+            bits.append(np.packbits((m[LANES:] & np.uint64(1)).astype(np.uint8)).view(np.int64))
         keys = np.array(keys, np.uint64).reshape(-1, 2).view(np.int64)
-        two = np.frombuffer(b"".join(bits), np.int64).reshape(-1, 2)
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), *(pa.array(x) for x in (keys[:, 0], keys[:, 1], two[:, 0], two[:, 1])), pa.array(sigs, pa.binary())], names=[id_col, "n_shingles", "k1", "k2", "bits1", "bits2", "lanes"])
+        longs = [pa.FixedSizeListArray.from_arrays(pa.array(np.concatenate(x) if x else np.zeros(0, np.int64)), k).cast(pa.list_(pa.int64())) for x, k in ((lanes, LANES // CHUNK), (bits, BITS // 64))]
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(keys[:, 0]), pa.array(keys[:, 1]), *longs], names=[id_col, "n_shingles", "k1", "k2", "lanes", "bits"])
 
 
 def sketches(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(id, n_shingles, k1, k2: the set's hash, bits1, bits2: the companion, lanes: the signature)."""
+    """(id, n_shingles, k1, k2: the set's hash, lanes: the signature, one long a chunk, bits: the companion)."""
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(id_col, text_col).mapInArrow(lambda b: _sketch(b, id_col, text_col), f"`{id_col}` {kind}, n_shingles long, k1 long, k2 long, bits1 long, bits2 long, lanes binary")
+    return docs.select(id_col, text_col).mapInArrow(lambda b: _sketch(b, id_col, text_col), f"`{id_col}` {kind}, n_shingles long, k1 long, k2 long, lanes array<long>, bits array<long>")
 
 
-def _keys(batches):
-    for batch in batches:
-        ids = np.array(batch.column(0))
-        lanes = np.frombuffer(b"".join(batch.column(4).to_pylist()), "<u2").reshape(-1, LANES).astype(np.uint64)
-        made = []
-        for c in range(0, LANES, CHUNK):
-            for left in range(CHUNK):
-                x = np.full(len(ids), c * CHUNK + left + 1, np.uint64)
-                for i in range(CHUNK):
-                    if i != left:
-                        x = x * np.uint64(65536) + lanes[:, c + i]
-                made.append(_mix(x * np.uint64(0x9E3779B97F4A7C15)))
-        keys = np.stack(made, axis=1) if len(ids) else np.zeros((0, LANES), np.uint64)
-        per = keys.shape[1]
-        yield pa.RecordBatch.from_arrays([pa.array(keys.reshape(-1).view(np.int64)), *(pa.array(np.repeat(np.array(batch.column(i)), per)) for i in range(4))], names=["key", "rep", "n", "bits1", "bits2"])
+def chunk_keys(reps: DataFrame) -> DataFrame:
+    """(key, rep, chunk, out): one row for each chunk and each lane ``out`` that is left out of it."""
+    places = [(c, out) for c in range(LANES // CHUNK) for out in range(CHUNK)]
+    keep = [~(0xFFFF << (16 * i)) & 0xFFFFFFFFFFFFFFFF for i in range(CHUNK)]
+    signed = [k - (1 << 64) if k >> 63 else k for k in keep]
+    made = F.array(*[F.struct(F.xxhash64(F.lit(CHUNK * c + out), F.col("lanes")[c].bitwiseAND(F.lit(signed[out]))).alias("key"), F.lit(c).alias("chunk"), F.lit(out).alias("out")) for c, out in places])
+    return reps.select("rep", F.inline(made))
+
+
+def first_shared(x: str, y: str):
+    """Whether this key is the first that signatures ``x`` and ``y`` share."""
+    apart = [F.col(f"{x}.lanes")[c].bitwiseXOR(F.col(f"{y}.lanes")[c]) for c in range(LANES // CHUNK)]
+
+    def agree(d):
+        lanes = [F.when(d.bitwiseAND(F.lit(m if m < 1 << 63 else m - (1 << 64))) != 0, 1).otherwise(0) for m in (0xFFFF << (16 * i) for i in range(CHUNK))]
+        return sum(lanes[1:], lanes[0]) <= 1
+
+    own = F.element_at(F.array(*apart), F.col(f"{x}.chunk") + 1)
+    test = (own != 0) | (F.col(f"{x}.out") == 0)
+    for c, d in enumerate(apart[:-1]):
+        test = test & ((F.col(f"{x}.chunk") <= c) | ~agree(d))
+    return test
+
+
+def alike(x: str, y: str, share: int):
+    """The companions are close enough, and the sets' sizes allow the similarity."""
+    bits = [F.bit_count(F.col(f"{x}.bits")[i].bitwiseXOR(F.col(f"{y}.bits")[i])) for i in range(BITS // 64)]
+    return (100 * F.least(f"{x}.n", f"{y}.n") >= share * F.greatest(f"{x}.n", f"{y}.n")) & (sum(bits[1:], bits[0]) <= COMPANION)
 
 
 def _verify(batches, share: int):
@@ -131,23 +146,23 @@ def near_duplicates(docs: DataFrame, share: int = SHARE, id_col: str = "doc_id",
     kind = docs.schema[id_col].dataType.simpleString()
     sk = materialize(sketches(docs, id_col, text_col), "sketches")
     usable = sk.filter(F.col(id_col).isNotNull() & (F.col("n_shingles") > 0))
-    reps = usable.groupBy("k1", "k2").agg(F.min(id_col).alias("rep"), F.min("n_shingles").alias("n"), F.min("bits1").alias("bits1"), F.min("bits2").alias("bits2"), F.min("lanes").alias("lanes"))
+    reps = usable.groupBy("k1", "k2").agg(F.min(id_col).alias("rep"), F.min("n_shingles").alias("n"), F.min("lanes").alias("lanes"), F.min("bits").alias("bits"))
     reps = materialize(reps, "reps")
-    keys = reps.select("rep", "n", "bits1", "bits2", "lanes").mapInArrow(_keys, f"key long, rep {kind}, n long, bits1 long, bits2 long")
+    keys = chunk_keys(reps)
     groups = keys.groupBy("key").agg(F.min("rep").alias("first"), F.count("*").alias("m")).filter("m > 1").drop("m")
     shared = materialize(keys.join(groups, "key"), "keys")  # only keys with two members or more
-    near = lambda x, y: (F.bit_count(F.col(f"{x}.bits1").bitwiseXOR(F.col(f"{y}.bits1"))) + F.bit_count(F.col(f"{x}.bits2").bitwiseXOR(F.col(f"{y}.bits2"))) <= COMPANION) & (100 * F.least(f"{x}.n", f"{y}.n") >= share * F.greatest(f"{x}.n", f"{y}.n"))
     wanted = shared.filter("rep <> first").select(F.col("first").alias("a"), F.col("rep").alias("b")).distinct()
-    info = reps.select("rep", "n", "bits1", "bits2")
-    stars = wanted.join(info.alias("x"), F.col("a") == F.col("x.rep")).join(info.alias("y"), F.col("b") == F.col("y.rep")).filter(near("x", "y")).select("a", "b")
+    info = reps.select("rep", "n", "bits")
+    stars = wanted.join(info.alias("x"), F.col("a") == F.col("x.rep")).join(info.alias("y"), F.col("b") == F.col("y.rep")).filter(alike("x", "y", share)).select("a", "b")
+    stars = materialize(stars, "stars")
     links = materialize(confirm(stars, docs, share, id_col, text_col), "links")
     comp = materialize(connected_components(links), "components")
-    tagged = shared.join(comp, shared["rep"] == comp["id"], "left").select("key", "rep", "n", "bits1", "bits2", F.coalesce("component", "rep").alias("c"), "first")
+    tagged = shared.join(comp, shared["rep"] == comp["id"], "left").select("key", "chunk", "out", "rep", "first", F.coalesce("component", "rep").alias("c"))
     mixed = tagged.groupBy("key").agg(F.min("c").alias("low"), F.max("c").alias("high")).filter("low <> high").select("key")
-    tagged = materialize(tagged.join(mixed, "key"), "mixed")
+    tagged = materialize(tagged.join(mixed, "key").join(reps.drop("k1", "k2"), "rep"), "mixed")
     x, y = tagged.alias("x"), tagged.alias("y")
-    rest = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.rep") < F.col("y.rep")) & (F.col("x.c") != F.col("y.c")) & (F.col("x.rep") != F.col("x.first")) & near("x", "y"))
-    rest = rest.select(F.col("x.rep").alias("a"), F.col("y.rep").alias("b")).distinct()
+    rest = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.rep") < F.col("y.rep")) & (F.col("x.c") != F.col("y.c")) & alike("x", "y", share) & first_shared("x", "y"))
+    rest = rest.select(F.col("x.rep").alias("a"), F.col("y.rep").alias("b")).join(stars, ["a", "b"], "left_anti")
     links = links.unionByName(confirm(rest, docs, share, id_col, text_col))
     comp = connected_components(links)
     found = reps.join(comp, reps["rep"] == comp["id"], "left").select("k1", "k2", F.coalesce("component", "rep").alias("__c"))
