@@ -5,7 +5,7 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, Observation, SparkSession
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -32,3 +32,10 @@ def discard(df: DataFrame) -> None:
     for parent in {f.rsplit("/", 1)[0] for f in df.inputFiles()}:
         path = jvm.org.apache.hadoop.fs.Path(parent)
         path.getFileSystem(conf).delete(path, True)
+
+
+def materialize_with(df: DataFrame, tag: str, **totals) -> tuple[DataFrame, dict]:
+    """As ``materialize``, with totals (aggregate expressions) observed by the same job."""
+    seen = Observation()
+    out = materialize(df.observe(seen, *[e.alias(k) for k, e in totals.items()]), tag)
+    return out, seen.get
