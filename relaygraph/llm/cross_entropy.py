@@ -1,105 +1,143 @@
 """Language-model scoring by cross-entropy difference.
 
-Two word bigram models, of a target and of the background (all documents), share one vocabulary and the same
-smoothing: bigrams are interpolated with unigrams, which are smoothed additively over the shared vocabulary.  A token's
-loss is its negative log probability; a document's score is the mean over its tokens of target loss minus background
-loss, so low scores are close to the target.
+Two n-gram models over characters, of a target and of the background (all documents), share one vocabulary, one order
+and one smoothing: each order is interpolated with the next lower one, and single characters are smoothed additively
+over the shared vocabulary.  A token's (character's) loss is its negative log probability; a document's score is the
+mean over its tokens of target loss minus background loss, so low scores are close to the target.
 
 Documents are dealt into chunks by id hash.  Each chunk sends its own counts of its distinct n-grams; summed by
 n-gram they are the models, which grow with the corpus and stay distributed; each chunk is sent back the counts of the
 n-grams that it holds.  So a frequent n-gram moves once for each chunk and not once for each document.
 
-Defined results: null text counts as empty; texts without words have 0 tokens and null losses; every input row gives
-one row and is counted once; without target words the target model is uniform over the vocabulary.
+Defined results: null text counts as empty; empty texts have 0 tokens and null losses; every input row gives one row
+and is counted once; without target text the target model is uniform over the vocabulary.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Cache, materialize
+from .common import materialize
 
-#: Stands before the first word of a text.
-START = np.uint64(0x5851F42D4C957F2D)
+ORDER = 4
+#: Dense counting up to so many possible codes; beyond it codes are sorted.
+DENSE = 1 << 25
 
 
-def _hash(word: bytes) -> int:
-    return xxhash.xxh3_64_intdigest(word) or 1
+def _mix(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
+    return x ^ (x >> np.uint64(29))
 
 
-def words_of(text: str | None, known: dict) -> np.ndarray:
-    found = (text or "").encode("utf-8", "surrogatepass").split()
-    return np.fromiter(map(known.__getitem__, found), np.uint64, len(found))
+def numbered(codes: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
+    """(distinct codes in order, number of each code among them)."""
+    if size > DENSE:
+        return np.unique(codes, return_inverse=True)
+    seen = np.zeros(size, bool)
+    seen[codes] = True
+    rows = np.flatnonzero(seen)
+    place = np.zeros(size, np.int32)
+    place[rows] = np.arange(len(rows), dtype=np.int32)
+    return rows, place[codes]
 
 
-def bigrams(words: np.ndarray) -> np.ndarray:
-    """Hash of each word with the one before it."""
-    before = np.concatenate([[START], words[:-1]])
-    x = before * np.uint64(0x9E3779B97F4A7C15) + (words ^ (words >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
-    return x ^ (x >> np.uint64(32))
-
-
-def _total(keys: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    rows, at = np.unique(keys, return_inverse=True)
-    return rows, np.stack([np.bincount(at, n[:, i], len(rows)) for i in range(n.shape[1])], axis=1).astype(np.int64)
+class Grams:
+    """All n-grams of some texts up to ``order``; a gram ends at a character and may begin before its text.
 
+    keys[n], parent[n]: of each distinct (n + 1)-gram, its hash and the number of the n-gram before its last
+    character; at[n]: the number of the gram that ends at each character.
+    """
 
-def _count(key, docs: pa.Table, goal: pa.Table) -> pa.Table:
-    """One chunk's counts: (chunk, order, key, background, target)."""
-    known = Cache(_hash)
+    def __init__(self, texts: list[str | None], order: int = ORDER):
+        pad = "\0" * (order - 1)
+        self.lengths = np.array([len(x or "") for x in texts], np.int64)
+        points = np.frombuffer("".join(pad + (x or "") for x in texts).encode("utf-32-le", "surrogatepass"), np.uint32)
+        starts = np.cumsum(self.lengths + order - 1) - self.lengths
+        own = np.arange(int(self.lengths.sum())) - np.repeat(np.cumsum(self.lengths) - self.lengths, self.lengths) + np.repeat(starts, self.lengths)
+        points = points.astype(np.int64) + 1
+        pads = np.ones(len(points), bool)
+        pads[own] = False
+        points[pads] = 0
+        letters, chars = numbered(points, 0x110002)
+        key = _mix(letters.astype(np.uint64) + np.uint64(0x9E3779B97F4A7C15))
+        self.keys, self.parent, self.at = [], [], []
+        before, n_before, key_before = chars, len(letters), key  # grams that end at each place, of the order before
+        for n in range(order):
+            if n:
+                codes = before[:-1].astype(np.int64) * len(letters) + chars[n:]
+                rows, number = numbered(codes, n_before * len(letters))
+                up, last = rows // len(letters), rows % len(letters)
+                key_before = _mix(key_before[up] * np.uint64(0x9E3779B97F4A7C15) + letters[last].astype(np.uint64))
+                before, n_before = number, len(rows)
+                self.parent.append(up)
+            else:
+                self.parent.append(np.zeros(len(letters), np.int64))
+            self.keys.append(key_before)
+            self.at.append(before[own - n])
+
+    def counts(self, weight: np.ndarray) -> list[np.ndarray]:
+        """For each order, how often each gram ends at a character, and the same with texts weighted."""
+        w = np.repeat(weight, self.lengths)
+        return [np.stack([np.bincount(a, minlength=len(k)), np.bincount(a, w, minlength=len(k))], axis=1).astype(np.int64) for a, k in zip(self.at, self.keys, strict=True)]
+
+
+def _count(docs: pa.Table, goal: pa.Table) -> pa.Table:
+    """One chunk's counts: (chunk, gram, key, background, target); gram is the order, or minus it for contexts."""
     wanted = set(goal.column("id").to_pylist())
-    parts = {1: ([], []), 2: ([], [])}
-    for doc, text in zip(docs.column("id").to_pylist(), docs.column("text").to_pylist(), strict=True):
-        w = words_of(text, known)
-        if not len(w):
-            continue
-        hit = int(doc is not None and doc in wanted)
-        for order, grams in ((1, np.concatenate([[START], w])), (2, bigrams(w))):
-            k, n = np.unique(grams, return_counts=True)
-            parts[order][0].append(k)
-            parts[order][1].append(np.stack([n, n * hit], axis=1))
-    out = []
-    for order, (k, n) in parts.items():
-        if k:
-            k, n = _total(np.concatenate(k), np.concatenate(n))
-            out.append((np.full(len(k), order), k.view(np.int64), n))
-    cols = [np.concatenate([x[i] for x in out]) if out else np.zeros((0, 2) if i == 2 else 0, np.int64) for i in range(3)]
+    ids = docs.column("id").to_pylist()
+    g = Grams(docs.column("text").to_pylist())
+    hit = np.array([x is not None and x in wanted for x in ids], float)
+    rows = []
+    for n, c in enumerate(g.counts(hit)):
+        used = c[:, 0] > 0
+        rows.append((np.full(used.sum(), n + 1), g.keys[n][used], c[used]))
+        if n:  # how often each context is followed by a character
+            up = np.stack([np.bincount(g.parent[n], c[:, i], len(g.keys[n - 1])) for i in (0, 1)], axis=1).astype(np.int64)
+            used = up[:, 0] > 0
+            rows.append((np.full(used.sum(), -n), g.keys[n - 1][used], up[used]))
+    gram, key, count = (np.concatenate([r[i] for r in rows]) for i in range(3))
     chunk = docs.column("chunk")[0].as_py() if docs.num_rows else 0
-    return pa.table({"chunk": pa.array(np.full(len(cols[0]), chunk), pa.int32()), "gram": pa.array(cols[0], pa.int32()), "key": pa.array(cols[1]), "background": pa.array(cols[2][:, 0]), "target": pa.array(cols[2][:, 1])})
+    return pa.table({"chunk": pa.array(np.full(len(key), chunk), pa.int32()), "gram": pa.array(gram, pa.int8()), "key": pa.array(key.view(np.int64)), "background": pa.array(count[:, 0]), "target": pa.array(count[:, 1])})
 
 
 def _score(docs: pa.Table, model: pa.Table, totals: tuple, weight: float, add: float) -> pa.Table:
     """Losses of one chunk's documents from the slice of the models that it holds."""
-    known = Cache(_hash)
+    g = Grams(docs.column("text").to_pylist())
     vocabulary, sizes = totals
-    order, keys = np.array(model.column("gram")), np.array(model.column("key")).view(np.uint64)
-    n = np.stack([np.array(model.column(c)) for c in ("background", "target")], axis=1).astype(float)
-    slices = {}
-    for g in (1, 2):
-        own = np.flatnonzero(order == g)
-        own = own[np.argsort(keys[own])]
-        slices[g] = (keys[own], n[own])
-    at = lambda g, k: slices[g][1][np.searchsorted(slices[g][0], k)]
-    out = []
-    for text in docs.column("text").to_pylist():
-        w = words_of(text, known)
-        if not len(w):
-            out.append((0, None, None))
-            continue
-        both, one, before = at(2, bigrams(w)), at(1, w), at(1, np.concatenate([[START], w[:-1]]))
-        single = (one + add) / (np.array(sizes) + add * max(vocabulary, 1))
-        p = weight * both / np.maximum(before, 1) + (1 - weight) * single
-        p = np.where(before > 0, p, single)
-        loss = -np.log(p).mean(axis=0)
-        out.append((len(w), float(loss[1]), float(loss[0])))
-    return pa.table({"id": docs.column("id"), "n_tokens": pa.array([x[0] for x in out], pa.int64()), "target_loss": pa.array([x[1] for x in out], pa.float64()), "background_loss": pa.array([x[2] for x in out], pa.float64())})
-
-
-def cross_entropy_difference(docs: DataFrame, target_ids: DataFrame, id_col: str = "doc_id", text_col: str = "text", weight: float = 0.7, add: float = 0.1, chunk_chars: int = 4_000_000) -> DataFrame:
+    gram, key = np.array(model.column("gram")), np.array(model.column("key")).view(np.uint64)
+    held = np.stack([np.array(model.column(c)) for c in ("background", "target")], axis=1).astype(float)
+
+    def look_up(kind: int, keys: np.ndarray) -> np.ndarray:
+        own = np.flatnonzero(gram == kind)
+        own = own[np.argsort(key[own])]
+        if not len(own):
+            return np.zeros((len(keys), 2))
+        place = np.minimum(np.searchsorted(key[own], keys), len(own) - 1)
+        return np.where((key[own][place] == keys)[:, None], held[own][place], 0.0)
+
+    p = None
+    for n, keys in enumerate(g.keys):
+        one = look_up(n + 1, keys)
+        if n == 0:
+            p = (one + add) / (np.array(sizes) + add * max(vocabulary, 1))
+        else:
+            ctx = look_up(-n, g.keys[n - 1])[g.parent[n]]
+            #: A gram's probability needs that of its end, the gram without its first character.
+            short = np.zeros((len(keys), 2))
+            short[g.at[n]] = p[g.at[n - 1]]
+            p = np.where(ctx > 0, weight * one / np.maximum(ctx, 1) + (1 - weight) * short, short)
+    loss = -np.log(np.maximum(p, 1e-300))[g.at[-1]]
+    ends = np.cumsum(g.lengths)
+    sums = np.concatenate([np.zeros((1, 2)), np.cumsum(loss, axis=0)])
+    mean = (sums[ends] - sums[ends - g.lengths]) / np.maximum(g.lengths, 1)[:, None]
+    none = g.lengths == 0
+    return pa.table({"id": docs.column("id"), "n_tokens": pa.array(g.lengths), "target_loss": pa.array(mean[:, 1], mask=none), "background_loss": pa.array(mean[:, 0], mask=none)})
+
+
+def cross_entropy_difference(docs: DataFrame, target_ids: DataFrame, id_col: str = "doc_id", text_col: str = "text", weight: float = 0.8, add: float = 0.1, chunk_chars: int = 4_000_000) -> DataFrame:
     """(id, n_tokens, target_loss, background_loss, score) for each row.
 
     ``target_ids`` has the ids of the documents that make up the target.
@@ -110,12 +148,10 @@ def cross_entropy_difference(docs: DataFrame, target_ids: DataFrame, id_col: str
     deal = lambda c: F.pmod(F.xxhash64(F.col(c).cast("string")), F.lit(chunks)).cast("int")
     rows = docs.select(deal(id_col).alias("chunk"), F.col(id_col).alias("id"), F.col(text_col).alias("text"))
     goal = target_ids.select(deal(id_col).alias("chunk"), F.col(id_col).cast(kind).alias("id")).filter(F.col("id").isNotNull()).distinct()
-    counted = rows.groupBy("chunk").cogroup(goal.groupBy("chunk")).applyInArrow(_count, "chunk int, gram int, key long, background long, target long")
+    counted = rows.groupBy("chunk").cogroup(goal.groupBy("chunk")).applyInArrow(lambda d, t: _count(d, t), "chunk int, gram byte, key long, background long, target long")
     counted = materialize(counted, "ngrams")
-    model = counted.groupBy("gram", "key").agg(F.sum("background").alias("background"), F.sum("target").alias("target"))
-    model = materialize(model, "model")
-    start = int(START.view(np.int64))
-    sums = model.filter((F.col("gram") == 1) & (F.col("key") != start)).agg(F.count("*"), F.sum("background"), F.sum("target")).first()
+    model = materialize(counted.groupBy("gram", "key").agg(F.sum("background").alias("background"), F.sum("target").alias("target")), "model")
+    sums = model.filter("gram = 1").agg(F.count("*"), F.sum("background"), F.sum("target")).first()
     totals = (sums[0], (sums[1] or 0, sums[2] or 0))
     slices = counted.select("chunk", "gram", "key").join(model, ["gram", "key"]).select("chunk", "gram", "key", "background", "target")
     out = rows.groupBy("chunk").cogroup(slices.groupBy("chunk")).applyInArrow(lambda d, m: _score(d, m, totals, weight, add), f"id {kind}, n_tokens long, target_loss double, background_loss double")
