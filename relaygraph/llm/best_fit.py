@@ -17,6 +17,7 @@ is placed; repeated rows are packed one by one; an empty table gives no rows.
 from __future__ import annotations
 
 import json
+import struct
 import zlib
 from functools import lru_cache
 
@@ -50,16 +51,26 @@ class ByteEncoder:
         self.added = {a["content"]: np.array([a["id"]], "<u4").tobytes() for a in added}
         self.specials = regex.compile("(" + "|".join(map(regex.escape, sorted(self.added, key=len, reverse=True))) + ")") if self.added else None
         self.cut = Cache(self._model, 500_000)
-        self.words = Cache(lambda word: b"".join(map(self.cut.__getitem__, self.cuts.findall(word))), 600_000)
+        self.words = Cache(lambda word: b"".join(map(self.cut.__getitem__, self.cuts.findall(word))), 100_000)
+        self.after = Cache(self._after, 600_000)
         #: A space before white space, or at the end: there a cut can reach over the space.
         self.odd = regex.compile(r" (?=\s|$)").search
         self.bytes = [chr(b) if 33 <= b <= 126 or 161 <= b <= 172 or b >= 174 else "" for b in range(256)]
         spare = iter(range(256, 512))
-        self.bytes = [x or chr(next(spare)) for x in self.bytes]
+        self.bytes = dict(enumerate(x or chr(next(spare)) for x in self.bytes))
 
     def _model(self, word: str) -> bytes:
         """One cut word, whose bytes the model knows as visible characters."""
-        return np.array([t.id for t in self.tool.model.tokenize("".join(map(self.bytes.__getitem__, word.encode())))], "<u4").tobytes()
+        ids = [t.id for t in self.tool.model.tokenize(word.encode().decode("latin-1").translate(self.bytes))]
+        return struct.pack(f"<{len(ids)}I", *ids)
+
+    def _after(self, word: str) -> bytes:
+        """A word after a space: letters are one cut; so are the letters before a last mark."""
+        if word.isalpha():
+            return self._model(" " + word)
+        if word[:-1].isalpha() and word[-1] in ".,;:!?":
+            return self.after[word[:-1]] + self.cut[word[-1]]
+        return b"".join(map(self.cut.__getitem__, self.cuts.findall(" " + word)))
 
     def _encode(self, text: str) -> bytes:
         return np.array(self.tool.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
@@ -72,7 +83,7 @@ class ByteEncoder:
         if self.odd(text):
             return b"".join(map(self.cut.__getitem__, self.cuts.findall(text)))
         head, *rest = text.split(" ")  # each space begins a cut, so what stands between spaces is encoded by itself
-        return self.words[head] + b"".join(map(self.words.__getitem__, map(" ".__add__, rest)))
+        return self.words[head] + b"".join(map(self.after.__getitem__, rest))
 
 
 @lru_cache(maxsize=2)
