@@ -142,18 +142,20 @@ def min_cut_bound(g: Graph) -> int:
 
 
 def maximal_matching(g: LinkGraph, max_rounds: int = 100) -> DataFrame:
-    """(src, dst): a matching that no edge extends, by rounds of proposals; at least half of the maximum."""
-    edges, matched = g.edges, None
+    """(src, dst): a matching that no edge extends, at least half of the maximum.
+
+    In each round the edges whose hash is the least at both their ends are taken, so the least of all always is.
+    """
+    edges, matched = g.edges.select("src", "dst", F.xxhash64("src", "dst").alias("h")), None
     for _ in range(max_rounds):
-        offer = edges.groupBy("src").agg(F.min(F.struct(F.xxhash64("src", "dst").alias("h"), "dst")).alias("o")).select("src", "o.*")
-        taken = offer.groupBy("dst").agg(F.min(F.struct("h", "src")).alias("o")).select("o.src", "dst")
-        taken = taken.join(taken.select(F.col("dst").alias("src")), "src", "left_anti")  # a node on both sides takes one
-        taken, n = materialize_with(taken, "matched", n=F.count(F.lit(1)))
+        ends = edges.select(F.explode(F.array("src", "dst")).alias("id"), F.struct("h", "src", "dst").alias("e"))
+        best = ends.groupBy("id").agg(F.min("e").alias("e")).groupBy("e").agg(F.count("*").alias("n")).filter("n = 2")
+        taken, n = materialize_with(best.select("e.src", "e.dst"), "matched", n=F.count(F.lit(1)))
         if not n["n"]:
             break
         matched = taken if matched is None else matched.unionByName(taken)
-        used = taken.select(F.col("src").alias("id")).unionByName(taken.select(F.col("dst").alias("id")))
-        edges = materialize(edges.join(used.withColumnRenamed("id", "src"), "src", "left_anti").join(used.withColumnRenamed("id", "dst"), "dst", "left_anti").select("src", "dst"), "free")
+        used = taken.select(F.explode(F.array("src", "dst")).alias("id"))
+        edges = materialize(edges.join(used.withColumnRenamed("id", "src"), "src", "left_anti").join(used.withColumnRenamed("id", "dst"), "dst", "left_anti").select("src", "dst", "h"), "free")
     return matched if matched is not None else g.edges.limit(0)
 
 

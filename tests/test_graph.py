@@ -135,7 +135,7 @@ def test_reach_and_components(spark):
     assert as_dict(reach.neighbourhood_exact(g, 2), "n")[0] == 3
     m = reach.maximal_matching(g).collect()
     used = [x for r in m for x in r]
-    assert len(used) == len(set(used)) and len(m) >= 2
+    assert len(used) == len(set(used)) and len(m) == 2
 
 
 def test_walk(spark, dense):
