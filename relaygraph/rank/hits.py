@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..iterate import run
@@ -37,3 +37,20 @@ def hits(g: Graph, tol: float = 1e-8, max_iter: int = 200, norm: str = "l2", met
     report.syncs_per_iter = 2 if isinstance(g, LinkGraph) else 2 + g.levels_out + g.levels_in
     n = root(last.agg(F.sum(size("h"))).first()[0])
     return RankResult(last.select("id", F.col("a").alias("authority"), (F.col("h") / F.lit(n)).alias("hub")), report)
+
+
+def focused_graph(g: Graph, root: DataFrame, hops: int = 1, max_in: int = 50) -> LinkGraph:
+    """The graph around a query's root set (id): nodes it links to, up to ``max_in`` nodes that link to each of its
+    nodes (smallest ids), and all links among them."""
+    from ..compress.engine import decompress
+
+    e = g.edges if isinstance(g, LinkGraph) else materialize(decompress(g), "edges")
+    found = materialize(root.select("id").distinct(), "root")
+    for _ in range(hops):
+        out = e.join(found.withColumnRenamed("id", "src"), "src", "left_semi").select(F.col("dst").alias("id"))
+        near = e.join(found.withColumnRenamed("id", "dst"), "dst", "left_semi")
+        place = F.row_number().over(Window.partitionBy("dst").orderBy("src"))
+        into = near.withColumn("n", place).filter(F.col("n") <= max_in).select(F.col("src").alias("id"))
+        found = materialize(found.unionByName(out).unionByName(into).distinct(), "root")
+    names = g.nodes if isinstance(g, LinkGraph) else g.names
+    return LinkGraph(e, names).induced(found)

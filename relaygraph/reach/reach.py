@@ -5,6 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions.bits import lowest_set, lowest_zero_place
 from ..linalg.spmv import multiply, sparse
 from ..model import Graph, LinkGraph, degrees, node_ids
 from ..operators.components import connected_components
@@ -16,8 +17,7 @@ PHI = 0.77351  # fixed value: bias of the probabilistic count of the lowest zero
 def sketch_words(ids: DataFrame, copies: int = 32, key: str = "id") -> DataFrame:
     """(id, w0..): one bit of 63 in each copy, the k-th with probability 2^-(k+1), from md5 so that SQL can rebuild it."""
     digest = lambda i: F.conv(F.substring(F.md5(F.concat_ws(":", F.lit(str(i)), F.col(key).cast("string"))), 1, 15), 16, 10).cast("long")
-    low = lambda v: F.when(v == 0, F.lit(1).cast("long") * (1 << 59)).otherwise(v.bitwiseAND(-v))
-    return ids.select("id", *[low(digest(i)).alias(f"w{i}") for i in range(copies)])
+    return ids.select("id", *[lowest_set(digest(i), 1 << 59).alias(f"w{i}") for i in range(copies)])
 
 
 def neighbourhood_sketch(g: Graph, hops: int, copies: int = 32, direction: str = "out", names: DataFrame | None = None) -> DataFrame:
@@ -32,7 +32,7 @@ def neighbourhood_sketch(g: Graph, hops: int, copies: int = 32, direction: str =
     for _ in range(hops):
         got = multiply(g, own, push, "bit_or")
         own = materialize(own.unionByName(got).groupBy("id").agg(*[F.bit_or(c).alias(c) for c in cols]), "sketch")
-    zero = lambda c: F.bit_count((F.bitwise_not(c)).bitwiseAND(F.col(c) + 1) - 1)
+    zero = lambda c: lowest_zero_place(F.col(c))
     mean = sum((zero(c) for c in cols[1:]), zero(cols[0])) / float(copies)
     return own.select("id", *cols, (F.pow(F.lit(2.0), mean) / PHI).alias("estimate"))
 

@@ -50,3 +50,19 @@ def run_available(stream: DataFrame, name: str, mode: str = "append") -> DataFra
     q = stream.writeStream.outputMode(mode).option("checkpointLocation", f"{base}/progress").trigger(availableNow=True).foreachBatch(keep).start()
     q.awaitTermination()
     return spark.read.schema(stream.schema).parquet(f"{last}/{keep.at}")
+
+
+def follow_ups(events: DataFrame, first: str, then: str, within: str = "1 hour", late: str = "2 hours") -> DataFrame:
+    """(user_id, at, later): events of kind ``then`` within an interval after one of kind ``first``, both as streams.
+
+    Watermarks on both sides and the interval bound the state of the join.
+    """
+    a = events.filter(F.col("event_type") == first).select(F.col("user_id").alias("u1"), F.col("ts").alias("at")).withWatermark("at", late)
+    b = events.filter(F.col("event_type") == then).select("user_id", F.col("ts").alias("later")).withWatermark("later", late)
+    return a.join(b, F.expr(f"u1 = user_id AND later >= at AND later <= at + INTERVAL {within}")).select("user_id", "at", "later")
+
+
+def sessions(events: DataFrame, gap: str = "30 minutes", late: str = "2 hours") -> DataFrame:
+    """(user_id, start, end, n): runs of a user's events with no longer pause than ``gap``."""
+    s = events.withWatermark("ts", late).groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count("*").alias("n"))
+    return s.select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n")

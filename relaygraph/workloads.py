@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
+from functools import partial
+
 from pyspark.sql import DataFrame, SparkSession
 
 from .compress.engine import at_phase, compress
-from .measure.measures import compare, speedup, stats, storage, touches
+from .measure.measures import compare, sketch_error, speedup, stats, storage, touches
 from .rank.hits import hits
 from .rank.pagerank import pagerank
 from .rank.salsa import salsa
+from .reach.reach import neighbourhood_exact, neighbourhood_hll, neighbourhood_sketch
 from .sources.graphs import graph
 
 SCHEMA = "workload string, graph string, method string, measure string, value double"
@@ -63,7 +66,42 @@ def hubs(spark, folder, name="web", phases=5, steps=10) -> DataFrame:
     return _rows(spark, "hits", [(name, k, m, v) for k, r in (("plain", a), ("blackbox", b)) for m, v in (("sec_per_iter", r.report.sec_per_iter), ("l1", same["l1"] if k != "plain" else 0.0))])
 
 
-WORKLOADS = {"sizes": sizes, "ranking": ranking, "precision": precision, "hubs": hubs}
+def copies(spark, folder, name="web", times=20, phases=5, steps=3, method="pagerank") -> DataFrame:
+    """Seconds per step of the three methods on ``times`` disjoint copies of a graph."""
+    from .sources.graphs import replicate
+
+    g = replicate(graph(spark, folder, name), times)
+    c, f = compress(g, phases), {"pagerank": pagerank, "salsa": salsa}[method]
+    runs = {"plain": f(g, tol=0.0, max_iter=steps), "blackbox": f(c, method="blackbox", tol=0.0, max_iter=steps), "chain": f(c, method="chain", tol=0.0, max_iter=steps)}
+    return _rows(spark, "copies", [(f"{name}x{times}", k, m, v) for k, r in runs.items() for m, v in (("sec_per_iter", r.report.sec_per_iter), ("touched", touches(g if k == "plain" else c)))])
+
+
+def sketches(spark, folder, name="web", phases=5, hops=2, sizes=(8, 32)) -> DataFrame:
+    """Error of neighbourhood sketches by number of copies, and of Spark's own sketch."""
+    g = graph(spark, folder, name)
+    c, exact, out = compress(g, phases), neighbourhood_exact(g, hops), []
+    for n in sizes:
+        out += [(name, f"bits_{n}", k, v) for k, v in sketch_error(neighbourhood_sketch(c, hops, n), exact).items()]
+    out += [(name, "hll", k, v) for k, v in sketch_error(neighbourhood_hll(g, hops), exact).items()]
+    return _rows(spark, "sketches", out)
+
+
+def layouts(spark, folder, names=("web", "site", "cluster"), phases=5) -> DataFrame:
+    """Gap-coded bytes of each layout, bits an edge, and the share of the path counts."""
+    out = []
+    for n in names:
+        g = graph(spark, folder, n)
+        out += [(n, "layout", k, v) for k, v in storage(g, compress(g, phases)).items()]
+    return _rows(spark, "layouts", out)
+
+
+#: The experiments by number: sizes (1, 10), rankings (2 to 5, 7 to 9), precision (6), layouts (11, 12), sketches (17),
+#: hubs (20); the others (13 to 16, 18, 19) are single calls of the walk, spectral and reach modules.
+WORKLOADS = {
+    "sizes": sizes, "ranking": ranking, "precision": precision, "hubs": hubs, "copies": copies, "sketches": sketches, "layouts": layouts,
+    "W1": sizes, "W2": ranking, "W3": partial(ranking, name="nav"), "W4": partial(ranking, method="salsa"), "W5": partial(ranking, name="trade", method="salsa"), "W6": precision, "W7": partial(ranking, name="trade"),
+    "W8": ranking, "W9": partial(ranking, name="market"), "W10": sizes, "W11": layouts, "W12": layouts, "W17": sketches, "W20": hubs,
+}
 
 
 def run_workload(spark: SparkSession, folder: str, name: str, **options) -> DataFrame:
