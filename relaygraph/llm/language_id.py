@@ -145,7 +145,10 @@ def fit(docs: DataFrame, learn: Column, id_col: str = "doc_id", text_col: str =
     if most is None:
         return LanguageModel([], None, None, np.zeros(0))
     h = F.xxhash64(F.col(id_col).cast("string"), lang_col)
-    got = rows.filter(h <= F.lit(most)).select(h.alias("h"), F.substring(text_col, 1, 20_000).alias("t"), F.col(lang_col).alias("l")).orderBy("h").limit(sample).collect()
+    size = F.length(text_col)
+    spread = F.array_join(F.transform(F.sequence(F.lit(0), F.lit(9)), lambda i: F.substring(F.col(text_col), (1 + i * F.floor((size - 2_000) / 9)).cast("int"), F.lit(2_000))), "\n")
+    part = F.when(size <= 20_000, F.col(text_col)).otherwise(spread)  # of longer texts ten parts from begin to end
+    got = rows.filter(h <= F.lit(most)).select(h.alias("h"), part.alias("t"), F.col(lang_col).alias("l")).orderBy("h", "t").limit(sample).collect()
     return train([r.t for r in got], [r.l for r in got], **options)
 
 
