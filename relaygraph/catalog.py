@@ -160,7 +160,7 @@ def q_pagerank(s, d, name, steps, compressed):
 
 
 def q_pagerank_chain(s, d, name, norm):
-    return pagerank(relay(s, d, name), method="chain", norm=norm, tol=1e-9, max_iter=80).scores.select("id", _r("score", 6))
+    return pagerank(relay(s, d, name), method="chain", norm=norm, tol=1e-7, max_iter=80).scores.select("id", _r("score", 6))
 
 
 def q_ppr(s, d, name, steps):
@@ -178,7 +178,7 @@ def q_hits(s, d, name, steps, compressed):
 
 
 def q_salsa(s, d, name, method):
-    r = salsa(_pick(s, d, name, method != "plain"), method=method, tol=1e-8, max_iter=60)
+    r = salsa(_pick(s, d, name, method != "plain"), method=method, tol=1e-7, max_iter=60)
     return r.scores.select("id", _r("authority", 6), _r("hub", 6))
 
 

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..storage import materialize
+from ..storage import materialize, materialize_with
 
 
 def _large_star(e: DataFrame) -> DataFrame:
@@ -32,9 +32,8 @@ def connected_components(edges: DataFrame, a: str = "a", b: str = "b", max_round
     e = materialize(raw.filter("not n and a <> b").drop("n").distinct(), "edges")
     seen = None
     for _ in range(max_rounds):
-        e = materialize(_small_star(_large_star(e)), "edges")
-        now = tuple(e.agg(F.count("*"), F.sum(F.xxhash64("a", "b").cast("decimal(38,0)"))).first())
-        if now == seen or not now[0]:
+        e, now = materialize_with(_small_star(_large_star(e)), "edges", n=F.count(F.lit(1)), h=F.sum(F.xxhash64("a", "b").cast("decimal(38,0)")))
+        if now == seen or not now["n"]:
             break
         seen = now
     return e.select(F.col("a").alias("id"), F.col("b").alias("component")).unionByName(e.select(F.col("b").alias("id"), F.col("b").alias("component")).distinct())

@@ -47,7 +47,7 @@ def ppr_push(g: Graph, seeds: DataFrame, alpha: float = 0.15, eps: float = 1e-4,
 
 
 def sweep(g: Graph, scores: DataFrame, max_size: int = 1000) -> DataFrame:
-    """(id, place, cut, volume, conductance) of each prefix by score / degree on a symmetric graph.
+    """(id, place, cut, volume, conductance; null for the whole graph) of each prefix by score / degree on a symmetric graph.
 
     The prefix is bounded by ``max_size`` nodes, so the running sums' single task is bounded too.
     """
@@ -63,7 +63,7 @@ def sweep(g: Graph, scores: DataFrame, max_size: int = 1000) -> DataFrame:
     closed = inner.groupBy(F.greatest("a", "b").alias("place")).agg(F.count("*").alias("n"))
     up = Window.orderBy("place").rowsBetween(Window.unboundedPreceding, 0)
     out = ranked.join(closed, "place", "left").withColumn("volume", F.sum("outdeg").over(up)).withColumn("cut", F.col("volume") - F.sum(F.coalesce("n", F.lit(0))).over(up))
-    return out.select("id", "place", "cut", "volume", (F.col("cut") / F.least(F.col("volume"), F.lit(total) - F.col("volume"))).alias("conductance"))
+    return out.select("id", "place", "cut", "volume", F.try_divide("cut", F.least(F.col("volume"), F.lit(total) - F.col("volume"))).alias("conductance"))
 
 
 def community(g: Graph, seed: int, alpha: float = 0.15, eps: float = 1e-4, max_size: int = 1000) -> tuple[DataFrame, float]:
