@@ -50,9 +50,9 @@ class ByteEncoder:
         self.simple = pre.get("type") == "ByteLevel" and not pre.get("add_prefix_space") and pre.get("use_regex", True) and not made.get("normalizer") and not any(a["lstrip"] or a["rstrip"] or a["single_word"] for a in added)
         self.added = {a["content"]: np.array([a["id"]], "<u4").tobytes() for a in added}
         self.specials = regex.compile("(" + "|".join(map(regex.escape, sorted(self.added, key=len, reverse=True))) + ")") if self.added else None
-        self.cut = Cache(self._model, 500_000)
+        self.cut = Cache(self._model, 300_000)
         self.words = Cache(lambda word: b"".join(map(self.cut.__getitem__, self.cuts.findall(word))), 100_000)
-        self.after = Cache(self._after, 600_000)
+        self.after = Cache(self._after, 400_000)
         #: A space before white space, or at the end: there a cut can reach over the space.
         self.odd = regex.compile(r" (?=\s|$)").search
         self.bytes = [chr(b) if 33 <= b <= 126 or 161 <= b <= 172 or b >= 174 else "" for b in range(256)]
