@@ -121,11 +121,10 @@ def alike(x: str, y: str, share: int):
 
 
 def _verify(batches, share: int):
-    words, sets = Cache(word_hash), Cache(lambda text: shingles(text, words), 2_000)
+    words, sets = Cache(word_hash), Cache(lambda text: shingles(text, words), 200_000)  # 200,000 x 64 characters of text
     for batch in batches:
-        a, b = (batch.column(i).to_pylist() for i in (2, 3))
         ok = []
-        for x, y in zip(a, b, strict=True):
+        for x, y in zip(texts_of(batch, "ta"), texts_of(batch, "tb"), strict=True):
             s, t = sets[x], sets[y]
             both = len(np.intersect1d(s, t, assume_unique=True))
             ok.append(bool(both) and 100 * both >= share * (len(s) + len(t) - both))

@@ -118,11 +118,13 @@ def secret_spans(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
     def find(batches):
         for batch in batches:
-            texts = texts_of(batch, text_col)
-            found = [scan(x, reach) for x in texts]
-            rows = [[{"kind": k, "start": s, "end": e} for s, e, k in x] for x in found]
+            rows, clean = [], []
+            for text in texts_of(batch, text_col):
+                found = scan(text, reach)
+                rows.append([{"kind": k, "start": s, "end": e} for s, e, k in found])
+                clean.append(redact(text, found) if found else None)
             yield pa.RecordBatch.from_arrays(
-                [batch.column(0), pa.array(rows, pa.list_(one)), pa.array([redact(t, x) if x else None for t, x in zip(texts, found, strict=True)], pa.string())],
+                [batch.column(0), pa.array(rows, pa.list_(one)), pa.array(clean, pa.string())],
                 names=[id_col, "spans", "redacted"],
             )
 
@@ -139,12 +141,14 @@ def redacted(docs: DataFrame, text_col: str = "text", length_col: str = "n_chars
     def clean(batches):
         for batch in batches:
             cols, names = list(batch.columns), batch.schema.names
-            texts = texts_of(batch, text_col)
-            new = [redact(x, scan(x, reach)) for x in texts]
+            new, same = [], []
+            for text in texts_of(batch, text_col):
+                new.append(redact(text, scan(text, reach)))
+                same.append(new[-1] == text)
             cols[names.index(text_col)] = pa.array(new, batch.schema.field(text_col).type)
             if length_col in names:
                 old = cols[names.index(length_col)].to_pylist()
-                cols[names.index(length_col)] = pa.array([n if x == y else len(y) for n, x, y in zip(old, texts, new, strict=True)], batch.schema.field(length_col).type)
+                cols[names.index(length_col)] = pa.array([n if x else len(y) for n, x, y in zip(old, same, new, strict=True)], batch.schema.field(length_col).type)
             yield pa.RecordBatch.from_arrays(cols, names=names)
 
     return docs.mapInArrow(clean, docs.schema)
