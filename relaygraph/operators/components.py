@@ -36,4 +36,6 @@ def connected_components(edges: DataFrame, a: str = "a", b: str = "b", max_round
         if now == seen or not now["n"]:
             break
         seen = now
+    else:
+        raise RuntimeError(f"components have not settled in {max_rounds} rounds")
     return e.select(F.col("a").alias("id"), F.col("b").alias("component")).unionByName(e.select(F.col("b").alias("id"), F.col("b").alias("component")).distinct())
