@@ -244,7 +244,7 @@ def q_labels(s, d, name):
 
 
 def q_community(s, d, name):
-    rows, c = walks.community(plain(s, d, name), 0, max_size=200)
+    rows, c = walks.community(plain(s, d, name), 0)
     return rows.withColumn("conductance", F.round(F.lit(c), 6))
 
 

@@ -21,6 +21,20 @@ def dense_index(df: DataFrame, order: list[str], name: str = "id", start: int =
     return ranged.withColumn("__r", place).join(offsets, "__p").withColumn(name, (F.col("__r") + F.col("__before") - 1 + start).cast("long")).drop("__p", "__r", "__before")
 
 
+def running_sums(df: DataFrame, order: list[str], sums: dict[str, str]) -> DataFrame:
+    """Add for each name in ``sums`` the sum of that column over the rows up to this one in the order of ``order``.
+
+    Rows must differ in ``order``. Ranges sum their own rows, and the ranges' totals give offsets, as in ``dense_index``.
+    """
+    ranged = materialize(df.repartitionByRange(*order).withColumn("__p", F.spark_partition_id()), "running")
+    totals = ranged.groupBy("__p").agg(*[F.sum(c).alias(f"__t_{name}") for name, c in sums.items()])
+    before = Window.orderBy("__p").rowsBetween(Window.unboundedPreceding, -1)
+    offsets = totals.select("__p", *[F.coalesce(F.sum(f"__t_{name}").over(before), F.lit(0)).alias(f"__b_{name}") for name in sums])
+    up = Window.partitionBy("__p").orderBy(*order).rowsBetween(Window.unboundedPreceding, 0)
+    own = ranged.withColumns({f"__o_{name}": F.sum(c).over(up) for name, c in sums.items()}).join(offsets, "__p")
+    return own.select(*df.columns, *[(F.col(f"__o_{name}") + F.col(f"__b_{name}")).alias(name) for name in sums])
+
+
 def intern_ids(pairs: DataFrame, src: str = "src", dst: str = "dst") -> tuple[DataFrame, DataFrame]:
     """(edges with long ids, dictionary (id, ext)) for pairs of string keys; ids follow the keys' binary order."""
     ext = pairs.select(F.col(src).alias("ext")).unionByName(pairs.select(F.col(dst).alias("ext"))).filter("ext is not null").distinct()

@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..ids import dense_index, running_sums
 from ..iterate import run
 from ..linalg.spmv import as_operator, sparse
-from ..model import Graph, degrees
+from ..model import Graph, LinkGraph, RelayGraph, degrees, node_ids
 from ..storage import materialize, materialize_with
 
 
@@ -23,55 +24,89 @@ def walk_distribution(g: Graph, start: DataFrame, steps: int) -> DataFrame:
     return run(s.select("id", "x", "outdeg", "delta"), step, {}, 0.0, steps, "walk")[0].select("id", "x")
 
 
-def ppr_push(g: Graph, seeds: DataFrame, alpha: float = 0.15, eps: float = 1e-4, max_rounds: int = 100) -> tuple[DataFrame, int]:
+def ppr_push(g: Graph, seeds: DataFrame, alpha: float = 0.15, eps: float = 1e-4, max_rounds: int = 100_000) -> tuple[DataFrame, int]:
     """Approximate personalised PageRank (id, p) by pushing residuals above eps * out-degree, all at once in a round.
 
     Returns the rows and the number of edges' sources touched; the error of a node is at most eps times its degree.
     """
     d = materialize(degrees(g).select("id", "outdeg"), "degrees")
-    s = materialize(seeds.select("id", F.lit(0.0).alias("p"), F.col("x").alias("r")).join(d, "id"), "push")
-    touched = 0
-    for _ in range(max_rounds):
-        hot = (F.col("r") > eps * F.greatest("outdeg", F.lit(1)))
-        s = s.withColumn("hot", hot)
-        send = s.filter("hot and outdeg > 0").select("id", ((1 - alpha) * F.col("r") / F.col("outdeg")).alias("m"))
-        got = sparse(g, send)
-        kept = s.select("id", F.when(F.col("hot"), F.col("p") + alpha * F.col("r")).otherwise(F.col("p")).alias("p"), F.when(F.col("hot"), 0.0).otherwise(F.col("r")).alias("r"))
-        parts = kept.unionByName(got.select("id", F.lit(0.0).alias("p"), F.col("m").alias("r")))
-        new, seen = materialize_with(parts.groupBy("id").agg(F.sum("p").alias("p"), F.sum("r").alias("r")).join(d, "id"), "push", hot=F.count_if(hot))
-        touched += s.filter("hot").count()
-        s = new
-        if not seen["hot"]:
-            break
+    s, touched = _push(g, _seeded(seeds, d), d, alpha, eps, max_rounds)
     return s.select("id", "p"), touched
 
 
-def sweep(g: Graph, scores: DataFrame, max_size: int = 1000) -> DataFrame:
-    """(id, place, cut, volume, conductance; null for the whole graph) of each prefix by score / degree on a symmetric graph.
+def _seeded(seeds: DataFrame, d: DataFrame) -> DataFrame:
+    return materialize(seeds.select("id", F.lit(0.0).alias("p"), F.col("x").alias("r")).join(d, "id"), "push")
 
-    The prefix is bounded by ``max_size`` nodes, so the running sums' single task is bounded too.
-    """
+
+def _push(g: Graph, s: DataFrame, d: DataFrame, alpha: float, eps: float, max_rounds: int = 100_000) -> tuple[DataFrame, int]:
+    """Push from the state ``s`` (id, p, r, outdeg) until no residual is above eps * out-degree. Each round settles at least alpha * eps."""
+    hot = F.col("r") > eps * F.greatest("outdeg", F.lit(1))
+    n, touched = s.filter(hot).count(), 0
+    for _ in range(max_rounds):
+        if not n:
+            return s, touched
+        sent = s.withColumn("hot", hot)
+        got = sparse(g, sent.filter("hot and outdeg > 0").select("id", ((1 - alpha) * F.col("r") / F.col("outdeg")).alias("m")))
+        kept = sent.select("id", F.when(F.col("hot"), F.col("p") + alpha * F.col("r")).otherwise(F.col("p")).alias("p"), F.when(F.col("hot"), 0.0).otherwise(F.col("r")).alias("r"))
+        parts = kept.unionByName(got.select("id", F.lit(0.0).alias("p"), F.col("m").alias("r")))
+        s, seen = materialize_with(parts.groupBy("id").agg(F.sum("p").alias("p"), F.sum("r").alias("r")).join(d, "id"), "push", hot=F.count_if(hot))
+        n, touched = seen["hot"], touched + n
+    if n:
+        raise RuntimeError(f"residuals above the threshold are left after {max_rounds} rounds")
+    return s, touched
+
+
+def sweep(g: Graph, scores: DataFrame) -> DataFrame:
+    """(id, place, cut, volume, conductance; null for the whole graph) of each prefix by score / degree on a symmetric graph."""
     d = degrees(g).select("id", "outdeg")
-    total = d.agg(F.sum("outdeg")).first()[0] or 0
-    order = scores.join(d, "id").filter("p > 0 and outdeg > 0").orderBy((F.col("p") / F.col("outdeg")).desc(), "id").limit(max_size)
-    ranked = materialize(order.withColumn("place", F.row_number().over(Window.orderBy((F.col("p") / F.col("outdeg")).desc(), "id"))).select("id", "place", "outdeg"), "sweep")
+    return prefixes(g, scores.join(d, "id").filter("p > 0 and outdeg > 0").select("id", (-F.col("p") / F.col("outdeg")).alias("key")))
+
+
+def prefixes(g: Graph, keys: DataFrame) -> DataFrame:
+    """As ``sweep``, for the prefixes of ``keys`` (id, key), least key first and ties by id."""
     from ..compress.engine import decompress
-    from ..model import LinkGraph
 
+    d = degrees(g).select("id", "outdeg")
+    total = d.agg(F.sum("outdeg")).first()[0] or 0
+    ranked = materialize(dense_index(keys.join(d, "id").select("id", "key", "outdeg"), ["key", "id"], "place", 1).select("id", "place", "outdeg"), "sweep")
     edges = g.edges if isinstance(g, LinkGraph) else decompress(g)
     inner = edges.join(ranked.select(F.col("id").alias("src"), F.col("place").alias("a")), "src").join(ranked.select(F.col("id").alias("dst"), F.col("place").alias("b")), "dst")
     closed = inner.groupBy(F.greatest("a", "b").alias("place")).agg(F.count("*").alias("n"))
-    up = Window.orderBy("place").rowsBetween(Window.unboundedPreceding, 0)
-    out = ranked.join(closed, "place", "left").withColumn("volume", F.sum("outdeg").over(up)).withColumn("cut", F.col("volume") - F.sum(F.coalesce("n", F.lit(0))).over(up))
+    rows = ranked.join(closed, "place", "left").select("id", "place", "outdeg", F.coalesce("n", F.lit(0)).alias("n"))
+    out = running_sums(rows, ["place"], {"volume": "outdeg", "inside": "n"}).withColumn("cut", F.col("volume") - F.col("inside"))
     return out.select("id", "place", "cut", "volume", F.try_divide("cut", F.least(F.col("volume"), F.lit(total) - F.col("volume"))).alias("conductance"))
 
 
-def community(g: Graph, seed: int, alpha: float = 0.15, eps: float = 1e-4, max_size: int = 1000) -> tuple[DataFrame, float]:
-    """The prefix of least conductance around a seed: (rows (id), conductance)."""
-    spark = g.edges.sparkSession
-    p, _ = ppr_push(g, spark.createDataFrame([(seed, 1.0)], "id long, x double"), alpha, eps)
-    swept = materialize(sweep(g, p, max_size), "swept")
-    best = swept.filter("conductance is not null").orderBy("conductance", "place").first()
-    if best is None:
-        return swept.select("id").limit(0), 1.0
-    return swept.filter(F.col("place") <= best.place).select("id"), float(best.conductance)
+def community(g: Graph, seed: int, alpha: float = 0.15, eps: float = 1e-4, rest: float = 1e-3) -> tuple[DataFrame, float]:
+    """The prefix of least conductance around a seed: (rows (id), conductance).
+
+    ``eps`` is the first threshold only. It is halved until all that the seed reaches is ranked, or ranked nodes hold
+    over half of the links; then until halving keeps the set and at most ``rest`` of the mass is not pushed. A set
+    without links to others (conductance 0) ends the search, as no other prefix is as good.
+    """
+    from ..compress.engine import decompress
+
+    if isinstance(g, RelayGraph):
+        g = LinkGraph(materialize(decompress(g), "edges"), node_ids(g))
+    d = materialize(degrees(g).select("id", "outdeg"), "degrees")
+    total = d.agg(F.sum("outdeg")).first()[0] or 0
+    s, last = _seeded(g.edges.sparkSession.createDataFrame([(seed, 1.0)], "id long, x double"), d), None
+    while True:
+        s, _ = _push(g, s, d, alpha, eps)
+        at = s.filter("outdeg > 0").agg(F.sum("r").alias("rest"), F.max(F.col("r") / F.col("outdeg")).alias("top"), F.count_if(F.expr("p = 0")).alias("open"), F.sum(F.when(F.col("p") > 0, F.col("outdeg"))).alias("volume")).first()
+        if at.rest is None:  # the seed has no links or is no node
+            return s.select("id").limit(0), 1.0
+        if at.open and not at.top:
+            raise RuntimeError("residuals have become too small for a double before all nodes were ranked")
+        if not at.open or 2 * (at.volume or 0) > total:
+            swept = materialize(sweep(g, s.select("id", "p")), "swept")
+            best = swept.filter("conductance is not null").orderBy("conductance", "place").first()
+            found = swept.filter(F.col("place") <= (best.place if best else 0)).select("id")
+            value = float(best.conductance) if best else 1.0
+            now = (value, *found.agg(F.count("*"), F.sum(F.xxhash64("id").cast("decimal(38,0)"))).first())
+            if value == 0 or (now == last and at.rest <= rest):
+                return found, value
+            last = now
+        eps /= 2
+        while eps >= at.top > 0:  # nothing to push yet
+            eps /= 2

@@ -82,6 +82,35 @@ def test_push_and_community(spark):
     assert {r.id for r in rows.collect()} == {0, 1, 2, 3, 4} and abs(value - 1 / 21) < 1e-9
 
 
+def test_community_of_a_large_clique_is_whole(spark):
+    n = 100
+    k = [(a, b) for a in range(n) for b in range(n) if a != b] + [(n, n + 1), (n + 1, n)]
+    g = LinkGraph.of(spark.createDataFrame(k, "src long, dst long"))
+    rows, value = walks.community(g, 0)
+    assert {r.id for r in rows.collect()} == set(range(n)) and value == 0
+
+
+def test_sweep_has_a_row_for_each_ranked_node(spark):
+    n = 1100
+    k = [(a, a + 1) for a in range(n)] + [(a + 1, a) for a in range(n)]
+    g = LinkGraph.of(spark.createDataFrame(k, "src long, dst long"))
+    p = g.nodes.filter(F.col("id") < n).select("id", ((n + 1.0 - F.col("id")) * F.when(F.col("id") == 0, 1).otherwise(2)).alias("p"))
+    rows = walks.sweep(g, p).orderBy("place").collect()
+    assert [(r.id, r.cut, r.volume) for r in rows] == [(i, 1, 2 * i + 1) for i in range(n)]
+
+
+def test_community_site_is_the_host_of_the_page(spark):
+    from relaygraph import catalog
+
+    folder = "/root/testdata/sf0.1"
+    ext = {r.ext: r.id for r in catalog.plain(spark, folder, "site").nodes.collect()}
+    seed = next(e for e, i in ext.items() if i == 0)
+    host = spark.read.parquet(f"{folder}/pages.parquet").select(F.concat(F.lit("p"), "page_id").alias("ext"), F.expr("parse_url(url, 'HOST')").alias("host"))
+    mine = host.join(host.filter(F.col("ext") == seed).select("host"), "host").collect()
+    got = catalog.queries()["community_site"](spark, folder).collect()
+    assert {r.id for r in got} == {ext[r.ext] for r in mine} and {r.conductance for r in got} == {0.0}
+
+
 def test_plan_shape(spark):
     g, _ = symmetric(spark)
     y = spmv(g, g.nodes.select("id", F.lit(1).alias("x")))
