@@ -12,6 +12,8 @@ from ..operators.components import connected_components
 from ..storage import materialize, materialize_with
 
 PHI = 0.77351  # fixed value: bias of the probabilistic count of the lowest zero bit
+#: So many rounds' tables are read side by side before they are written as one.
+MERGE = 20
 
 
 def sketch_words(ids: DataFrame, copies: int = 32, key: str = "id") -> DataFrame:
@@ -61,33 +63,46 @@ def neighbourhood_hll(g: LinkGraph, hops: int, direction: str = "out", bits: int
     return s.select("id", F.hll_sketch_estimate("s").alias("estimate"))
 
 
-def bfs(g: Graph, sources: DataFrame, max_hops: int = 100, direction: str = "out") -> DataFrame:
-    """(id, hops) of the nodes that ``sources`` (id) reach; relays on the way count nothing."""
-    seen = front = materialize(sources.select("id").distinct().join(node_ids(g), "id", "left_semi").select("id", F.lit(0).alias("hops")), "front")
-    for k in range(1, max_hops + 1):
-        reach = sparse(g, front.select("id", F.lit(k).alias("hops")), direction, "min")
-        front, n = materialize_with(reach.join(seen, "id", "left_anti").select("id", "hops"), "front", n=F.count(F.lit(1)))
-        if not n["n"]:
-            break
-        seen = seen.unionByName(front)
-    return seen
+def bfs(g: Graph, sources: DataFrame, max_hops: int | None = None, direction: str = "out") -> DataFrame:
+    """(id, hops) of the nodes that ``sources`` (id) reach; relays on the way count nothing.
+
+    With ``max_hops``, an error where nodes lie beyond it.
+    """
+    front = materialize(sources.select("id").distinct().join(node_ids(g), "id", "left_semi").select("id", F.lit(0).alias("hops")), "front")
+    step = lambda front, k: sparse(g, front.select("id", F.lit(k).alias("hops")), direction, "min")
+    return _reached(front, step, ["id"], "front", max_hops)
+
 
+def apsp(g: LinkGraph, max_hops: int | None = None) -> DataFrame:
+    """(src, dst, hops) for all pairs that are connected; for small graphs. ``max_hops`` as in ``bfs``."""
+    links = g.edges.select(F.col("src").alias("mid"), "dst")
+    front = materialize(node_ids(g).select(F.col("id").alias("src"), F.col("id").alias("dst"), F.lit(0).alias("hops")), "pairs")
+    step = lambda front, k: front.select("src", F.col("dst").alias("mid")).join(links, "mid").select("src", "dst").distinct().withColumn("hops", F.lit(k))
+    return _reached(front, step, ["src", "dst"], "pairs", max_hops)
 
-def apsp(g: LinkGraph, max_hops: int = 100) -> DataFrame:
-    """(src, dst, hops) for all pairs that are connected; for small graphs."""
-    step = g.edges
-    seen = front = materialize(node_ids(g).select(F.col("id").alias("src"), F.col("id").alias("dst"), F.lit(0).alias("hops")), "pairs")
-    for k in range(1, max_hops + 1):
-        reach = front.select("src", F.col("dst").alias("mid")).join(step.select(F.col("src").alias("mid"), "dst"), "mid").select("src", "dst").distinct()
-        front, n = materialize_with(reach.join(seen, ["src", "dst"], "left_anti").select("src", "dst", F.lit(k).alias("hops")), "pairs", n=F.count(F.lit(1)))
+
+def _reached(front: DataFrame, step, keys: list[str], tag: str, max_rounds: int | None = None) -> DataFrame:
+    """``front`` and all rows that ``step(front, round)`` adds until it adds no new ``keys``."""
+    seen, k = front, 0
+    while True:
+        k += 1
+        front, n = materialize_with(step(front, k).join(seen, keys, "left_anti").select(*seen.columns), tag, n=F.count(F.lit(1)))
         if not n["n"]:
-            break
+            return seen
+        if max_rounds is not None and k > max_rounds:
+            raise RuntimeError(f"{n['n']} rows lie beyond {max_rounds} rounds")
         seen = seen.unionByName(front)
-    return seen
+        if k % MERGE == 0:
+            seen = materialize(seen, tag)
+
 
+def components(g: Graph, kind: str = "weak", max_rounds: int | None = None) -> DataFrame:
+    """(id, component): smallest id of the weak component, or of the strong one by reachability colouring.
 
-def components(g: Graph, kind: str = "weak", max_rounds: int = 200) -> DataFrame:
-    """(id, component): smallest id of the weak component, or of the strong one by reachability colouring."""
+    Strong: nodes without links from or to others that are left go first, round by round, as they are alone. The rest
+    is coloured in the order of a hash, so that ids that rise along the links don't settle one component a round. With
+    ``max_rounds``, an error where nodes are left after so many colourings.
+    """
     if kind == "weak":
         edges = g.edges.select(F.col("src").alias("a"), F.col("dst").alias("b"))  # relays join what they connect
         comp = connected_components(edges).alias("c")
@@ -96,44 +111,53 @@ def components(g: Graph, kind: str = "weak", max_rounds: int = 200) -> DataFrame
         return node_ids(g).join(found, "id", "left").select("id", F.coalesce("component", "id").alias("component"))
     if kind != "strong":
         raise ValueError(f"unknown kind {kind!r}")
-    left, done = materialize(node_ids(g), "left"), None
-    for _ in range(max_rounds):
-        color = _spread(g, left.select("id", F.col("id").alias("c")), left, "out")  # smallest id that reaches each node
-        roots = color.filter("id = c").select("id", "c")
-        back = _spread_back(g, roots, color)
-        found = back.select("id", F.col("c").alias("component"))
+    done, rounds = None, 0
+    left, n = _trimmed(g, node_ids(g))
+    while n:
+        rounds += 1
+        if max_rounds is not None and rounds > max_rounds:
+            raise RuntimeError(f"{n} nodes are left after {max_rounds} rounds")
+        color = _spread(g, left.select("id", F.struct(F.xxhash64("id").alias("h"), "id").alias("c")), left, "out")  # first of those that reach each node
+        back = _spread_back(g, color.filter("id = c.id").select("id", "c"), color)
+        found = materialize(back.join(back.groupBy("c").agg(F.min("id").alias("component")), "c").select("id", "component"), "found")
         done = found if done is None else done.unionByName(found)
-        left, n = materialize_with(left.join(found, "id", "left_anti"), "left", n=F.count(F.lit(1)))
-        if not n["n"]:
-            break
-    return done
-
-
-def _spread(g: Graph, start: DataFrame, within: DataFrame, direction: str, max_rounds: int = 10_000) -> DataFrame:
+        done = materialize(done, "done") if rounds % MERGE == 0 else done
+        left, n = _trimmed(g, left.join(found, "id", "left_anti"))
+    if done is None:
+        return node_ids(g).select("id", F.col("id").alias("component"))
+    return node_ids(g).join(done, "id", "left").select("id", F.coalesce("component", "id").alias("component"))
+
+
+def _trimmed(g: Graph, left: DataFrame) -> tuple[DataFrame, int]:
+    """The nodes of ``left`` (and their number) without those that no path inside it leads to or from, as far as that goes."""
+    left, n = materialize_with(left, "left", n=F.count(F.lit(1)))
+    before, n = None, n["n"]
+    while n and n != before:
+        one = left.select("id", F.lit(1).alias("x"))
+        kept = left.join(multiply(g, one, "out", "max"), "id", "left_semi").join(multiply(g, one, "in", "max"), "id", "left_semi")
+        left, seen = materialize_with(kept, "left", n=F.count(F.lit(1)))
+        before, n = n, seen["n"]
+    return left, n
+
+
+def _spread(g: Graph, start: DataFrame, within: DataFrame, direction: str) -> DataFrame:
     c = materialize(start, "colors")
-    for _ in range(max_rounds):
+    while True:
         got = multiply(g, c, direction, "min").select("id", F.col("c").alias("n")).join(within, "id", "left_semi")
         c, seen = materialize_with(c.join(got, "id", "left").select("id", F.least("c", "n").alias("c"), (F.col("n") < F.col("c")).alias("moved")), "colors", moved=F.count_if("moved"))
         c = c.select("id", "c")
         if not seen["moved"]:
-            break
-    return c
+            return c
 
 
-def _spread_back(g: Graph, roots: DataFrame, color: DataFrame, max_rounds: int = 10_000) -> DataFrame:
+def _spread_back(g: Graph, roots: DataFrame, color: DataFrame) -> DataFrame:
     """Nodes that reach their colour's root inside the colour. Colours spread separately, as rows (id, c)."""
     from ..compress.engine import decompress
 
     e = g.edges if isinstance(g, LinkGraph) else decompress(g)
     same = materialize(e.join(color.select(F.col("id").alias("src"), F.col("c").alias("cs")), "src").join(color.select(F.col("id").alias("dst"), F.col("c").alias("cd")), "dst").filter("cs = cd").select("src", "dst"), "inside")
-    seen = front = materialize(roots, "back")
-    for _ in range(max_rounds):
-        reach = front.join(same, F.col("id") == F.col("dst")).select(F.col("src").alias("id"), "c").distinct()
-        front, n = materialize_with(reach.join(seen, ["id", "c"], "left_anti"), "back", n=F.count(F.lit(1)))
-        if not n["n"]:
-            break
-        seen = seen.unionByName(front)
-    return seen
+    step = lambda front, _: front.join(same, F.col("id") == F.col("dst")).select(F.col("src").alias("id"), "c").distinct()
+    return _reached(materialize(roots, "back"), step, ["id", "c"], "back")
 
 
 def min_cut_bound(g: Graph) -> int:

@@ -138,6 +138,24 @@ def test_reach_and_components(spark):
     assert len(used) == len(set(used)) and len(m) == 2
 
 
+def test_reach_has_no_silent_limit(spark, monkeypatch):
+    monkeypatch.setattr(reach, "MERGE", 2, raising=False)
+    path = make(spark, [(i, i + 1) for i in range(5)])
+    for cut in (lambda: reach.bfs(path, path.nodes.filter("id = 0"), 3), lambda: reach.apsp(path, 3)):
+        with pytest.raises(RuntimeError):
+            cut()
+    assert as_dict(reach.bfs(path, path.nodes.filter("id = 0"), 5), "hops") == {i: i for i in range(6)}
+
+
+def test_strong_components_of_chains_are_whole(spark):
+    chain = make(spark, [(i, i + 1) for i in range(6)])
+    assert as_dict(reach.components(chain, "strong", 2), "component") == {i: i for i in range(7)}
+    rings = make(spark, [x for i in range(0, 8, 2) for x in ((i, i + 1), (i + 1, i), (i + 1, i + 2))][:-1])
+    assert as_dict(reach.components(rings, "strong"), "component") == {i: i // 2 * 2 for i in range(8)}
+    with pytest.raises(RuntimeError):
+        reach.components(rings, "strong", 0)
+
+
 def test_walk(spark, dense):
     g, c = dense
     p0 = spark.createDataFrame([(0, 1.0)], "id long, x double")
