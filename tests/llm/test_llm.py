@@ -288,3 +288,13 @@ def test_pipeline_stages(spark, odd, none, tmp_path):
                 assert {"doc_id", "sequence_id", "offset"} <= set(out.columns)
     kept = corpus_pipeline.near_duplicates(spark, odd, str(tmp_path))
     assert kept.filter("doc_id = 3").count() == 1
+
+
+def test_long_opaque_word_is_a_secret():
+    from relaygraph.llm import secret_scan as secrets
+
+    word = "aB3dE5gH7jK9mN1pQ2sT" * 4 + "Zx4wV6=="
+    text = f"user: alice {word} end"
+    found = secrets.scan(text)
+    assert len(word) == 88 and [k for _, _, k in found] == ["account", "opaque"]
+    assert word not in secrets.redact(text, found)
