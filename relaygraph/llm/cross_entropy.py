@@ -6,7 +6,8 @@ over the shared vocabulary.  A token's (character's) loss is its negative log pr
 mean over its tokens of target loss minus background loss, so low scores are close to the target.
 
 Documents are dealt into chunks by id hash.  Each chunk sends its own counts of its distinct n-grams; summed by
-n-gram they are the models, which grow with the corpus and stay distributed; each chunk is sent back the counts of the
+n-gram they are the models, which stay distributed. Distinct character 4-grams nearly saturate (the README has figures),
+so the models grow far slower than the corpus, and see word order only where a 4-gram spans a space; each chunk is sent back the counts of the
 n-grams that it holds.  So a frequent n-gram moves once for each chunk and not once for each document.
 
 Defined results: null text counts as empty; empty texts have 0 tokens and null losses; every input row gives one row
