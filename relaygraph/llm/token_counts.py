@@ -11,7 +11,8 @@ plus one token that is compatible with that one's last token.
 
 White space starts a new piece, so the transducer returns to its start state there.  The state map of a chunk of text
 is therefore known from three parts: the text before the first such boundary, the count inside, the text after the
-last.  Maps compose associatively (``ChunkMap.then``), and ``scan_counts`` composes them by a parallel prefix scan.
+last.  Maps compose associatively (``ChunkMap.then``). A count needs the last prefix only, so the query folds the maps by a tree in one task (``reduce``),
+and only for texts over ``chunk`` characters; ``scan_counts`` gives all prefixes and is not on its path.
 
 Defined results: null text counts as empty (0 bytes, 0 tokens); empty text 0 tokens; every input row gives one row.
 """
