@@ -71,6 +71,8 @@ def laplacian_vectors(g: Graph, m: int = 1, tol: float = 1e-6, max_iter: int = 2
 
 def spectral_partition(g: Graph, cut: str = "median", tol: float = 1e-4, max_iter: int = 100) -> DataFrame:
     """(id, side) by the second Laplacian vector: above the median, or by sign."""
+    if cut not in ("median", "sign"):
+        raise ValueError(f"unknown cut {cut!r}; there are median and sign")
     v = laplacian_vectors(g, 1, tol, max_iter).vectors[0]
     at = v.agg(F.percentile_approx("x", 0.5, 10_000)).first()[0] if cut == "median" else 0.0
     return v.select("id", (F.col("x") > F.lit(float(at or 0.0))).cast("int").alias("side"))

@@ -3,6 +3,7 @@
 import datetime as dt
 
 import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
 from relaygraph.compress import engine
@@ -64,6 +65,11 @@ def test_spectra(spark):
     assert abs(s.values[0] - np.linalg.svd(e)[1][0]) < 1e-2
 
 
+def test_unknown_cut_is_refused():
+    with pytest.raises(ValueError):
+        power.spectral_partition(None, "sweep")
+
+
 def test_measures_and_sketch(spark):
     g, _ = symmetric(spark, 14, 0.7, 4)
     c = engine.compress(g, 2)
