@@ -1,7 +1,9 @@
 """Products with the adjacency matrix, on the original or the compressed graph.
 
 direction 'out' pushes along links (y = E^T x), 'in' against them (y = E x).  On a compressed graph real nodes push
-first, then relays level by level, so every edge is read once and each level costs one shuffle.
+to relays first, relays pass on level by level, and all real targets are summed at the end.  Each edge is read once,
+and there is one shuffle a level and one more: relays' pending sums move along in one chain of joins, real nodes' sums
+move once.  Where ``layout.prepare`` has bucketed the edges by their sender, no product shuffles them.
 """
 
 from __future__ import annotations
@@ -12,7 +14,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..model import Graph, LinkGraph, RelayGraph, filled, node_ids
-from ..storage import materialize
+from .layout import layout
 
 AGGREGATES: dict[str, Callable[[str], Column]] = {"sum": F.sum, "min": F.min, "max": F.max, "bit_or": F.bit_or}
 
@@ -25,51 +27,81 @@ def _summed(parts: DataFrame, cols: list[str], agg: str) -> DataFrame:
     return parts.groupBy("id").agg(*[AGGREGATES[agg](c).alias(c) for c in cols])
 
 
-def spmv(g: LinkGraph, x: DataFrame, direction: str = "out", agg: str = "sum") -> DataFrame:
+def _sent(edges: DataFrame, x: DataFrame, cols: list[str], hint: str | None) -> DataFrame:
+    """What the nodes of ``x`` send along ``edges``; vectors are hashed, edges stream by without a sort."""
+    side = x.hint(hint) if hint else x
+    return edges.select(F.col("src").alias("__s"), F.col("dst").alias("__d")).join(side, F.col("__s") == F.col("id")).select(F.col("__d").alias("id"), *cols)
+
+
+def spmv(g: LinkGraph, x: DataFrame, direction: str = "out", agg: str = "sum", mode: str = "push") -> DataFrame:
     """(id, values) for the nodes that get something; x is (id, any value columns)."""
-    src, dst = ("src", "dst") if direction == "out" else ("dst", "src")
-    cols = _values(x)
-    sent = g.edges.select(F.col(src).alias("__s"), F.col(dst).alias("__d")).join(x, F.col("__s") == F.col("id")).select(F.col("__d").alias("id"), *cols)
-    return _summed(sent, cols, agg)
+    return multiply(g, x, direction, agg, mode)
 
 
-def relay_spmv(c: RelayGraph, x: DataFrame, direction: str = "out", agg: str = "sum", extend: bool = False, lazy_levels: int = 3) -> DataFrame:
-    """As ``spmv`` for the original graph, from the compressed one; with ``extend`` relays' values come too.
+def relay_spmv(c: RelayGraph, x: DataFrame, direction: str = "out", agg: str = "sum", extend: bool = False, mode: str = "push") -> DataFrame:
+    """As ``spmv`` for the original graph, from the compressed one; with ``extend`` relays' values come too."""
+    lay, cols = layout(c, direction), _values(x)
+    hint = _hint(lay, mode)
+    parts = _sent(lay.direct, x, cols, hint)
+    if not lay.levels:
+        return _summed(parts, cols, agg)
+    relays = relay_values(c, x, direction, agg, mode)
+    y = _summed(parts.unionByName(_sent(lay.up, relays, cols, hint)), cols, agg)
+    return y.unionByName(relays) if extend else y
 
-    Up to ``lazy_levels`` levels are one plan, whose equal exchanges Spark runs once; with more, each level is written,
-    as every later level reads it and the plan would double with each.
-    """
-    t = c if direction == "out" else c.transpose()
+
+def relay_values(c: RelayGraph, x: DataFrame, direction: str = "out", agg: str = "sum", mode: str = "push") -> DataFrame:
+    """(id, values) of all relays that ``x`` reaches: one shuffle for the first level and one for each other level."""
+    lay, cols = layout(c, direction), _values(x)
+    r = _summed(_sent(lay.down, x, cols, _hint(lay, mode)), cols, agg)
+    for level in range(lay.levels - 1):
+        e = lay.inner.filter(F.col("lvl") == level).select(F.col("src").alias("__s"), F.col("dst").alias("__d"))
+        moved = r.join(e, F.col("id") == F.col("__s"), "left").select(F.coalesce("__d", "id").alias("id"), *cols)
+        r = _summed(moved, cols, agg)
+    return r
+
+
+def _hint(lay, mode: str) -> str | None:
+    """Push streams edges past a hash of the vector; pull sorts both sides by sender and merges them."""
+    if mode not in ("push", "pull"):
+        raise ValueError(f"unknown mode {mode!r}")
+    return "merge" if mode == "pull" else "shuffle_hash" if lay.buckets else None
+
+
+def multiply(g: Graph, x: DataFrame, direction: str = "out", agg: str = "sum", mode: str = "push") -> DataFrame:
+    if isinstance(g, RelayGraph):
+        return relay_spmv(g, x, direction, agg, mode=mode)
+    lay, cols = layout(g, direction), _values(x)
+    return _summed(_sent(lay.direct, x, cols, _hint(lay, mode)), cols, agg)
+
+
+def scaled(g: Graph, x: DataFrame, degree: DataFrame, by: str = "outdeg", direction: str = "out") -> DataFrame:
+    """Product with rows divided by a degree: E^T (D^-1 x). ``degree`` is ``model.degrees``; no weight is stored."""
     cols = _values(x)
-    have: list[tuple[int, DataFrame]] = [(-1, x)]
-
-    def sent(to: int) -> DataFrame:
-        out = None
-        for level, values in have:
-            if level >= to >= 0:
-                continue
-            e = t.edges.filter((F.col("lvl_out") == level) & (F.col("tgt_out") == to)).select(F.col("src").alias("__s"), F.col("dst").alias("__d"))
-            part = e.join(values, F.col("__s") == F.col("id")).select(F.col("__d").alias("id"), *cols)
-            out = part if out is None else out.unionByName(part)
-        return _summed(out, cols, agg)
-
-    for level in range(t.levels_out):
-        full = sent(level)
-        have.append((level, materialize(full, "level") if t.levels_out > lazy_levels else full))
-    y = sent(-1)
-    if extend:
-        for level, values in have[1:]:
-            y = y.unionByName(values)
-    return y
+    d = degree.select("id", F.col(by).alias("__d")).filter("__d > 0")
+    return multiply(g, x.join(d, "id").select("id", *[(F.col(c) / F.col("__d")).alias(c) for c in cols]), direction)
 
 
-def sparse(g: Graph, x: DataFrame, direction: str = "out", agg: str = "sum") -> DataFrame:
-    """Product with a vector of few entries: only edges of its support are touched (semi joins by level)."""
-    return multiply(g, x.filter(" or ".join(f"{c} <> 0" for c in _values(x))) if agg == "sum" else x, direction, agg)
+def explain_levels(c: RelayGraph, direction: str = "out") -> dict[str, int]:
+    """Levels and planned shuffles of one product over bucketed edges and a bucketed vector."""
+    from ..plans.inspect import exchanges
+    from ..storage import materialize, partitions, scope
+    from .layout import prepare
+
+    lay = prepare(c, direction)
+    spark = c.edges.sparkSession
+    with scope(), partitions(spark, lay.buckets):
+        x = materialize(node_ids(c).withColumn("x", F.lit(1.0)).repartition(lay.buckets, "id"), "x", bucket=("id", lay.buckets))
+        return {"levels": lay.levels, "shuffles": exchanges(relay_spmv(c, x, direction)), "edges_read": lay.edges}
 
 
-def multiply(g: Graph, x: DataFrame, direction: str = "out", agg: str = "sum") -> DataFrame:
-    return spmv(g, x, direction, agg) if isinstance(g, LinkGraph) else relay_spmv(g, x, direction, agg)
+def sparse(g: Graph, x: DataFrame, direction: str = "out", agg: str = "sum") -> DataFrame:
+    """Product with a vector of few entries.
+
+    Levels that the support cannot reach give empty joins. Where the vector is small the optimizer broadcasts it, and
+    its ids reach the scan as a runtime filter, so that row groups of edges sorted by sender are skipped.
+    """
+    return multiply(g, x.filter(" or ".join(f"{c} <> 0" for c in _values(x))) if agg == "sum" else x, direction, agg)
 
 
 class Operator:

@@ -22,6 +22,7 @@ class LinkGraph:
 
     edges: DataFrame
     nodes: DataFrame
+    layouts: dict = field(default_factory=dict, repr=False, compare=False)
 
     @staticmethod
     def of(edges: DataFrame, nodes: DataFrame | None = None) -> LinkGraph:
@@ -75,6 +76,7 @@ class RelayGraph:
     levels_out: int
     levels_in: int
     log: list[dict] = field(default_factory=list)
+    layouts: dict = field(default_factory=dict, repr=False, compare=False)
 
     def transpose(self) -> RelayGraph:
         """The same compression of the transposed graph: directions, ranks and path counts change places."""
@@ -82,7 +84,7 @@ class RelayGraph:
         n = self.nodes.select(*[F.col(c).alias(swap.get(c, c)) for c in self.nodes.columns])
         swap = {"src": "dst", "dst": "src", "lvl_out": "lvl_in", "lvl_in": "lvl_out", "tgt_out": "tgt_in", "tgt_in": "tgt_out"}
         e = self.edges.select(*[F.col(c).alias(swap.get(c, c)) for c in self.edges.columns])
-        return replace(self, nodes=n.select(self.nodes.columns), edges=e.select(self.edges.columns), levels_out=self.levels_in, levels_in=self.levels_out)
+        return replace(self, nodes=n.select(self.nodes.columns), edges=e.select(self.edges.columns), levels_out=self.levels_in, levels_in=self.levels_out, layouts={})
 
     @property
     def real(self) -> DataFrame:

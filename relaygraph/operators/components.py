@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..storage import materialize, materialize_with
+from ..storage import materialize, materialize_with, tidy
 
 
 def _large_star(e: DataFrame) -> DataFrame:
@@ -22,6 +22,7 @@ def _small_star(e: DataFrame) -> DataFrame:
     return moved.unionByName(least.select("a", F.col("m").alias("b"))).filter("a <> b").distinct()
 
 
+@tidy
 def connected_components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 60) -> DataFrame:
     """(id, component) for every end point of ``edges``; component is the smallest id that is reachable.
 

@@ -6,9 +6,10 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..iterate import run
+from ..linalg.layout import prepare
 from ..linalg.spmv import as_operator
 from ..model import Graph, LinkGraph
-from ..storage import materialize, materialize_with
+from ..storage import materialize, materialize_with, tidy
 from .common import RankResult
 
 
@@ -19,13 +20,18 @@ def hits(g: Graph, tol: float = 1e-8, max_iter: int = 200, norm: str = "l2", met
     """
     if method == "chain":
         raise ValueError("HITS scales its vectors in every step and has no Markov-chain form; use the black box")
-    op = as_operator(g)
+    return _alternate(g, tol, max_iter, norm)
+
+
+@tidy
+def _alternate(g: Graph, tol: float, max_iter: int, norm: str) -> RankResult:
+    op, lay = as_operator(g), prepare(g, "out", "in")
     size = (lambda c: F.col(c) * F.col(c)) if norm == "l2" else (lambda c: F.abs(c))
     root = (lambda v: float(v or 1.0) ** 0.5) if norm == "l2" else (lambda v: float(v or 1.0))
-    s = materialize(op.ids.select("id", F.lit(1.0).alias("a"), F.lit(1.0).alias("h"), F.lit(0.0).alias("delta")), "start")
+    s = op.ids.select("id", F.lit(1.0).alias("a"), F.lit(1.0).alias("h"), F.lit(0.0).alias("delta"))
 
     def step(s: DataFrame, totals: dict) -> DataFrame:
-        a, seen = materialize_with(op.t(s.select("id", (F.col("h") / F.lit(root(totals["hh"]))).alias("na"))), "authority", n=F.sum(size("na")))
+        a, seen = materialize_with(op.t(s.select("id", (F.col("h") / F.lit(root(totals["hh"]))).alias("na"))), "authority", ("id", lay.buckets), n=F.sum(size("na")))
         na = root(seen["n"])
         a = a.select("id", (F.col("na") / F.lit(na)).alias("na"))
         h = op.n(a.select("id", F.col("na").alias("nh")))
@@ -33,8 +39,9 @@ def hits(g: Graph, tol: float = 1e-8, max_iter: int = 200, norm: str = "l2", met
         new = new.withColumns({"na": F.coalesce("na", F.lit(0.0)), "nh": F.coalesce("nh", F.lit(0.0))})
         return new.select("id", F.col("na").alias("a"), F.col("nh").alias("h"), F.abs(F.col("na") - F.col("a")).alias("delta"))
 
-    last, report = run(s, step, {"hh": size("h")}, tol, max_iter, "hits")
+    last, report = run(s, step, {"hh": size("h")}, tol, max_iter, "hits", lay.buckets)
     report.syncs_per_iter = 2 if isinstance(g, LinkGraph) else 2 + g.levels_out + g.levels_in
+    report.touched = 2 * (lay.edges + g.nodes.count())
     n = root(last.agg(F.sum(size("h"))).first()[0])
     return RankResult(last.select("id", F.col("a").alias("authority"), (F.col("h") / F.lit(n)).alias("hub")), report)
 

@@ -6,27 +6,44 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..iterate import run
+from ..linalg.layout import prepare
 from ..linalg.spmv import multiply
 from ..model import Graph, LinkGraph, RelayGraph, degrees, node_ids
-from ..storage import materialize
+from ..storage import bucket_count, materialize, tidy
 from .common import RankResult, jump_vector
 
 DANGLING = ("jump", "drop", "self")
 
 
-def pagerank(g: Graph, alpha: float = 0.15, jump: DataFrame | None = None, tol: float = 1e-8, max_iter: int = 200, dangling: str = "jump", method: str | None = None, norm: str = "stochastic") -> RankResult:
-    """method: 'plain' for original graphs, 'blackbox' or 'chain' for compressed ones."""
+def pagerank(g: Graph, alpha: float = 0.15, jump: DataFrame | None = None, tol: float = 1e-8, max_iter: int = 200, dangling: str = "jump", method: str | None = None, norm: str = "stochastic", start: DataFrame | None = None) -> RankResult:
+    """method: 'plain' for original graphs, 'blackbox' or 'chain' for compressed ones, 'auto' to choose by cost.
+
+    ``start`` (id, x): a vector to begin with, as the scores of an earlier state of the graph.
+    """
+    if method == "auto":
+        method = cheapest(g)
     method = method or ("plain" if isinstance(g, LinkGraph) else "blackbox")
     if dangling not in DANGLING:
         raise ValueError(f"dangling must be one of {DANGLING}")
     if (method == "plain") != isinstance(g, LinkGraph):
         raise ValueError(f"method {method!r} does not fit {type(g).__name__}")
-    return _chain(g, alpha, jump, tol, max_iter, dangling, norm) if method == "chain" else _power(g, alpha, jump, tol, max_iter, dangling, method)
+    return _chain(g, alpha, jump, tol, max_iter, dangling, norm, start) if method == "chain" else _power(g, alpha, jump, tol, max_iter, dangling, method, start)
+
+
+def cheapest(g: Graph, barrier_seconds: float = 0.15, edges_per_second: float = 20e6, longer: float = 2.0) -> str:
+    """The black box pays a barrier a level in each step, the chain about ``longer`` times as many steps."""
+    if isinstance(g, LinkGraph):
+        return "plain"
+    read = prepare(g, "out").edges / edges_per_second
+    return "blackbox" if (g.levels_out + 1) * barrier_seconds + read <= longer * (barrier_seconds + read) else "chain"
 
 
-def _power(g: Graph, alpha: float, jump: DataFrame | None, tol: float, max_iter: int, dangling: str, method: str) -> RankResult:
-    start = jump_vector(node_ids(g), jump).join(degrees(g).select("id", "outdeg"), "id")
-    start = materialize(start.select("id", "j", "outdeg", F.col("j").alias("x"), F.lit(0.0).alias("delta")), "start")
+@tidy
+def _power(g: Graph, alpha: float, jump: DataFrame | None, tol: float, max_iter: int, dangling: str, method: str, start: DataFrame | None) -> RankResult:
+    lay = prepare(g, "out")
+    first = jump_vector(node_ids(g), jump).join(degrees(g).select("id", "outdeg"), "id")
+    first = first.withColumn("x", F.col("j")) if start is None else first.join(jump_vector(node_ids(g), start).withColumnRenamed("j", "x"), "id")
+    first = first.select("id", "j", "outdeg", "x", F.lit(0.0).alias("delta"))
 
     def step(s: DataFrame, totals: dict) -> DataFrame:
         got = multiply(g, s.filter("outdeg > 0").select("id", (F.col("x") / F.col("outdeg")).alias("y")))
@@ -35,9 +52,9 @@ def _power(g: Graph, alpha: float, jump: DataFrame | None, tol: float, max_iter:
         new = (1 - alpha) * (F.coalesce("y", F.lit(0.0)) + own + lost * F.col("j")) + alpha * F.col("j")
         return s.drop("delta").join(got, "id", "left").withColumn("new", new).select("id", "j", "outdeg", F.col("new").alias("x"), F.abs(F.col("new") - F.col("x")).alias("delta"))
 
-    last, report = run(start, step, {"lost": F.when(F.col("outdeg") == 0, F.col("x")), "mass": F.col("x")}, tol, max_iter, method)
-    levels = 0 if isinstance(g, LinkGraph) else g.levels_out
-    report.syncs_per_iter = 1 + levels
+    last, report = run(first, step, {"lost": F.when(F.col("outdeg") == 0, F.col("x")), "mass": F.col("x")}, tol, max_iter, method, lay.buckets)
+    report.syncs_per_iter = 1 + lay.levels
+    report.touched = lay.edges + g.nodes.count()
     return RankResult(last.select("id", F.col("x").alias("score")), report)
 
 
@@ -48,33 +65,42 @@ def build_chain(c: RelayGraph) -> DataFrame:
     return c.edges.select("src", "dst").join(up, "src").join(down, "dst").select("src", "dst", (F.col("delta") / F.col("gamma")).alias("w"))
 
 
-def stationary(weighted: DataFrame, nodes: DataFrame, alpha: float, may_jump: Column | None = None, tol: float = 1e-8, max_iter: int = 400, norm: str = "stochastic", dangling: str = "jump", start: DataFrame | None = None):
+def stationary(weighted: DataFrame | Graph, nodes: DataFrame, alpha: float, may_jump: Column | None = None, tol: float = 1e-8, max_iter: int = 400, norm: str = "stochastic", dangling: str = "jump", start: DataFrame | None = None):
     """Stationary vector of any weighted chain: (state with id, j, x; report).
 
     weighted: (src, dst, w) with out-weights that sum to 1; nodes: (id, j). Nodes for which ``may_jump`` is false pass
-    all their mass on. norm 'linear' adds alpha * j whatever the mass is.
+    all their mass on. norm 'linear' adds alpha * j whatever the mass is. ``start``: (id, x) instead of j.
+    A compressed graph is refused here: only the chains of ``build_chain`` are known to carry over to it, as others
+    depend on how a walk reached a relay.
     """
+    if isinstance(weighted, (LinkGraph, RelayGraph)):
+        raise ValueError("a general stochastic matrix has no chain on a compressed graph; give weighted edges of the original one")
+    edges = weighted.count()
+    b = bucket_count(weighted.sparkSession, edges)
+    w = materialize(weighted.select("src", "dst", "w").repartition(b, "src"), "chain", bucket=("src", b))
     hop = F.col("id") >= 0 if may_jump is None else may_jump
-    leaves = weighted.select(F.col("src").alias("id")).distinct().withColumn("out", F.lit(True))
+    leaves = w.select(F.col("src").alias("id")).distinct().withColumn("out", F.lit(True))
     s = nodes.join(leaves, "id", "left").withColumn("dead", F.col("out").isNull())
-    s = materialize(s.select("id", "j", hop.alias("hop"), "dead", F.col("j").alias("x"), F.lit(0.0).alias("delta")), "start")
+    s = s.withColumn("x", F.col("j")) if start is None else s.join(start.select("id", "x"), "id", "left").withColumn("x", F.coalesce("x", F.lit(0.0)))
+    s = s.select("id", "j", hop.alias("hop"), "dead", "x", F.lit(0.0).alias("delta"))
 
     def step(s: DataFrame, totals: dict) -> DataFrame:
-        sent = s.select(F.col("id").alias("src"), (F.col("x") * F.when(F.col("hop"), 1 - alpha).otherwise(1.0)).alias("m"))
-        got = weighted.join(sent, "src").groupBy(F.col("dst").alias("id")).agg(F.sum(F.col("m") * F.col("w")).alias("y"))
+        sent = s.select(F.col("id").alias("__s"), (F.col("x") * F.when(F.col("hop"), 1 - alpha).otherwise(1.0)).alias("m"))
+        got = w.join(sent.hint("shuffle_hash"), F.col("src") == F.col("__s")).groupBy(F.col("dst").alias("id")).agg(F.sum(F.col("m") * F.col("w")).alias("y"))
         to_jump = alpha * (totals["jumping"] or 0.0 if norm == "stochastic" else 1.0) + ((1 - alpha) * (totals["lost"] or 0.0) if dangling == "jump" else 0.0)
         own = F.when(F.col("dead"), (1 - alpha) * F.col("x")).otherwise(0.0) if dangling == "self" else F.lit(0.0)
         new = F.coalesce("y", F.lit(0.0)) + own + F.lit(float(to_jump)) * F.col("j")
         return s.drop("delta").join(got, "id", "left").withColumn("new", new).select("id", "j", "hop", "dead", F.col("new").alias("x"), F.abs(F.col("new") - F.col("x")).alias("delta"))
 
-    return run(s, step, {"jumping": F.when(F.col("hop"), F.col("x")), "lost": F.when(F.col("dead"), F.col("x")), "mass": F.col("x")}, tol, max_iter, "chain")
+    last, report = run(s, step, {"jumping": F.when(F.col("hop"), F.col("x")), "lost": F.when(F.col("dead"), F.col("x")), "mass": F.col("x")}, tol, max_iter, "chain", b)
+    report.touched = edges + nodes.count()
+    return last, report
 
 
-def _chain(c: RelayGraph, alpha: float, jump: DataFrame | None, tol: float, max_iter: int, dangling: str, norm: str) -> RankResult:
-    w = materialize(build_chain(c), "chain")
+@tidy
+def _chain(c: RelayGraph, alpha: float, jump: DataFrame | None, tol: float, max_iter: int, dangling: str, norm: str, start: DataFrame | None) -> RankResult:
     padded = c.nodes.select("id").join(jump_vector(node_ids(c), jump), "id", "left").select("id", F.coalesce("j", F.lit(0.0)).alias("j"))
-    last, report = stationary(w, padded, alpha, F.col("id") >= 0, tol, max_iter, norm, dangling)
-    last = materialize(last, "stationary")
+    last, report = stationary(build_chain(c), padded, alpha, F.col("id") >= 0, tol, max_iter, norm, dangling, start)
     sums = last.agg(F.sum(F.when(F.col("id") >= 0, F.col("x"))), F.sum("x")).first()
     report.beta = sums[0] / sums[1] if sums[1] else 1.0
     return RankResult(last.filter("id >= 0").select("id", (F.col("x") / F.lit(float(sums[0] or 1.0))).alias("score")), report)

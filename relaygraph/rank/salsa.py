@@ -5,10 +5,13 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..compress.engine import decompress
 from ..iterate import run
+from ..linalg.layout import prepare
 from ..linalg.spmv import as_operator
 from ..model import Graph, LinkGraph, RelayGraph, degrees
-from ..storage import materialize
+from ..operators.components import connected_components
+from ..storage import bucket_count, materialize, tidy
 from .common import RankResult
 
 
@@ -24,12 +27,12 @@ def salsa(g: Graph, lazy: float = 0.15, tol: float = 1e-8, max_iter: int = 400,
     return _chain(g, lazy, tol, max_iter, role_swap) if method == "chain" else _power(g, lazy, tol, max_iter, form, method)
 
 
+@tidy
 def _power(g: Graph, lazy: float, tol: float, max_iter: int, form: str, method: str) -> RankResult:
-    op = as_operator(g)
+    op, lay = as_operator(g), prepare(g, "out", "in")
     d = degrees(g)
-    edges = float(d.agg(F.sum("outdeg")).first()[0] or 1.0)
-    n_a, n_h = (float(d.filter(f"{c} > 0").count() or 1) for c in ("indeg", "outdeg"))
-    s = materialize(d.select("id", "outdeg", "indeg", F.when(F.col("indeg") > 0, 1 / n_a).otherwise(0.0).alias("a"), F.when(F.col("outdeg") > 0, 1 / n_h).otherwise(0.0).alias("h"), F.lit(0.0).alias("delta")), "start")
+    n_a, n_h = (float(x or 1) for x in d.agg(F.count_if(F.col("indeg") > 0), F.count_if(F.col("outdeg") > 0)).first())
+    s = d.select("id", "outdeg", "indeg", F.when(F.col("indeg") > 0, 1 / n_a).otherwise(0.0).alias("a"), F.when(F.col("outdeg") > 0, 1 / n_h).otherwise(0.0).alias("h"), F.lit(0.0).alias("delta"))
 
     def step(s: DataFrame, totals: dict) -> DataFrame:
         h = op.n(s.filter("indeg > 0").select("id", (F.col("a") / F.col("indeg")).alias("nh")))
@@ -44,14 +47,13 @@ def _power(g: Graph, lazy: float, tol: float, max_iter: int, form: str, method:
         new = new.withColumns({"na": keep * F.col("a") + (1 - keep) * F.coalesce("na", F.lit(0.0)), "nh": keep * F.col("h") + (1 - keep) * F.coalesce("nh", F.lit(0.0))})
         return new.select("id", "outdeg", "indeg", F.col("na").alias("a"), F.col("nh").alias("h"), (F.abs(F.col("na") - F.col("a")) + F.abs(F.col("nh") - F.col("h"))).alias("delta"))
 
-    last, report = run(s, step, {"a": F.col("a")}, tol, max_iter, method)
+    last, report = run(s, step, {"a": F.col("a")}, tol, max_iter, method, lay.buckets)
     report.syncs_per_iter = 2 if isinstance(g, LinkGraph) else 2 + g.levels_out + g.levels_in
-    report.touched = int(edges)
+    report.touched = 2 * (lay.edges + g.nodes.count())
     return RankResult(_scaled(last), report)
 
 
 def _scaled(last: DataFrame) -> DataFrame:
-    last = materialize(last, "salsa")
     a, h = (float(x or 1.0) for x in last.filter("id >= 0").agg(F.sum("a"), F.sum("h")).first())
     return last.filter("id >= 0").select("id", (F.col("a") / F.lit(a)).alias("authority"), (F.col("h") / F.lit(h)).alias("hub"))
 
@@ -63,18 +65,24 @@ def build_chain(c: RelayGraph) -> DataFrame:
     return c.edges.select("src", "dst").join(up, "src").join(down, "dst").select("src", "dst", (F.col("delta") / F.col("gamma")).alias("forward"), (F.col("lambda") / F.col("phi")).alias("backward"))
 
 
+@tidy
 def _chain(c: RelayGraph, lazy: float, tol: float, max_iter: int, role_swap: bool) -> RankResult:
-    w = materialize(build_chain(c), "chain")
-    n = float(c.real.filter("phi > 0").count() or 1), float(c.real.filter("gamma > 0").count() or 1)
+    edges = c.edges.count()
+    k = bucket_count(c.edges.sparkSession, edges)
+    w = build_chain(c)
+    #: Hub mass moves from sources, authority mass from targets; each has its order, so no step shuffles the edges.
+    ahead = materialize(w.select("src", "dst", F.col("forward").alias("w")).repartition(k, "src"), "forward", bucket=("src", k))
+    back = materialize(w.select(F.col("dst").alias("src"), F.col("src").alias("dst"), F.col("backward").alias("w")).repartition(k, "src"), "backward", bucket=("src", k))
     real = F.col("id") >= 0
+    n = [float(x or 1) for x in c.real.agg(F.count_if(F.col("phi") > 0), F.count_if(F.col("gamma") > 0)).first()]
     s = c.nodes.select("id", F.when(real & (F.col("phi") > 0), 1 / n[0]).otherwise(0.0).alias("a"), F.when(real & (F.col("gamma") > 0), 1 / n[1]).otherwise(0.0).alias("h"), F.lit(0.0).alias("delta"))
-    s = materialize(s, "start")
+
+    def flow(e: DataFrame, s: DataFrame, of: str, name: str, other: str) -> DataFrame:
+        sent = s.select(F.col("id").alias("__s"), F.col(of).alias("__m")).hint("shuffle_hash")
+        return e.join(sent, F.col("src") == F.col("__s")).select(F.col("dst").alias("id"), (F.col("__m") * F.col("w")).alias(name), F.lit(0.0).alias(other))
 
     def step(s: DataFrame, totals: dict) -> DataFrame:
-        left = s.select(F.col("id").alias("src"), F.col("h").alias("sh"))
-        right = s.select(F.col("id").alias("dst"), F.col("a").alias("da"))
-        both = w.join(left, "src").join(right, "dst")
-        flows = both.select(F.explode(F.array(F.struct(F.col("dst").alias("id"), (F.col("sh") * F.col("forward")).alias("f"), F.lit(0.0).alias("b")), F.struct(F.col("src").alias("id"), F.lit(0.0).alias("f"), (F.col("da") * F.col("backward")).alias("b")))).alias("e")).select("e.*")
+        flows = flow(ahead, s, "h", "f", "b").unionByName(flow(back, s, "a", "b", "f"))
         got = flows.groupBy("id").agg(F.sum("f").alias("f"), F.sum("b").alias("b"))
         new = s.drop("delta").join(got, "id", "left").withColumns({"f": F.coalesce("f", F.lit(0.0)), "b": F.coalesce("b", F.lit(0.0))})
         relay = (F.col("id") < 0) & F.lit(role_swap)  # a relay passes hub mass on as hub mass, authority mass likewise
@@ -82,15 +90,29 @@ def _chain(c: RelayGraph, lazy: float, tol: float, max_iter: int, role_swap: boo
         new = new.withColumns({"na": keep * F.col("a") + (1 - keep) * F.when(relay, F.col("b")).otherwise(F.col("f")), "nh": keep * F.col("h") + (1 - keep) * F.when(relay, F.col("f")).otherwise(F.col("b"))})
         return new.select("id", F.col("na").alias("a"), F.col("nh").alias("h"), (F.abs(F.col("na") - F.col("a")) + F.abs(F.col("nh") - F.col("h"))).alias("delta"))
 
-    last, report = run(s, step, {"a": F.col("a")}, tol, max_iter, "chain")
-    last = materialize(last, "stationary")
+    last, report = run(s, step, {"a": F.col("a")}, tol, max_iter, "chain", k)
+    report.touched = 2 * edges + c.nodes.count()
     a, total = last.agg(F.sum(F.when(real, F.col("a"))), F.sum("a")).first()
     report.beta = a / total if total else 1.0
     return RankResult(_scaled(last), report)
 
 
+@tidy
 def salsa_exact(g: Graph) -> DataFrame:
-    """Closed form on a connected support: authority by in-degree, hub by out-degree."""
+    """Closed form (id, authority, hub): in- and out-degrees, scaled within each component of the support.
+
+    The support links each hub copy to each authority copy that a link joins. Every component keeps the mass that the
+    uniform start gives it: its share of all nodes with in-links (authorities) and with out-links (hubs). The lazy
+    joint walk only averages the two within a component, as they swap in every step.
+    """
     d = degrees(g)
-    e = float(d.agg(F.sum("outdeg")).first()[0] or 1.0)
-    return d.select("id", (F.col("indeg") / e).alias("authority"), (F.col("outdeg") / e).alias("hub"))
+    e = (decompress(g) if isinstance(g, RelayGraph) else g.edges).select((F.col("src") * 2).alias("a"), (F.col("dst") * 2 + 1).alias("b"))
+    comp = connected_components(e)
+    side = lambda odd, c: comp.filter(F.pmod("id", F.lit(2)) == odd).select(F.floor(F.col("id") / 2).cast("long").alias("id"), F.col("component").alias(c))
+    rows = materialize(d.join(side(1, "ca"), "id", "left").join(side(0, "ch"), "id", "left"), "support")
+    n_a, n_h = (float(x or 1) for x in rows.agg(F.count("ca"), F.count("ch")).first())
+    own = rows.select(F.explode(F.array(F.struct(F.col("ca").alias("c"), (1 / F.lit(n_a)).alias("m"), F.col("indeg").alias("e")), F.struct(F.col("ch").alias("c"), (1 / F.lit(n_h)).alias("m"), F.lit(0).cast("long").alias("e")))).alias("r")).select("r.*").filter("c is not null")
+    mass = materialize(own.groupBy("c").agg((F.sum("m") / 2).alias("m"), F.sum("e").alias("e")), "mass")
+    part = lambda c, deg, name: rows.join(mass, F.col(c) == F.col("c")).select("id", (F.col("m") * F.col(deg) / F.col("e")).alias(name))
+    out = d.select("id").join(part("ca", "indeg", "authority"), "id", "left").join(part("ch", "outdeg", "hub"), "id", "left")
+    return out.select("id", F.coalesce("authority", F.lit(0.0)).alias("authority"), F.coalesce("hub", F.lit(0.0)).alias("hub"))

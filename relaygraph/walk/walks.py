@@ -7,21 +7,27 @@ from pyspark.sql import functions as F
 
 from ..ids import dense_index, running_sums
 from ..iterate import run
+from ..linalg.layout import prepare
 from ..linalg.spmv import as_operator, sparse
 from ..model import Graph, LinkGraph, RelayGraph, degrees, node_ids
-from ..storage import materialize, materialize_with
+from ..storage import materialize, materialize_with, tidy
 
 
-def walk_distribution(g: Graph, start: DataFrame, steps: int) -> DataFrame:
-    """(id, x) after ``steps`` uniform steps along links from ``start`` (id, x); mass at nodes without links is lost."""
-    op, d = as_operator(g), degrees(g).select("id", "outdeg")
-    s = op.full(start).join(d, "id").withColumn("delta", F.lit(0.0))
+@tidy
+def walk_distribution(g: Graph, start: DataFrame, steps: int, dangling: str = "drop") -> DataFrame:
+    """(id, x) after ``steps`` uniform steps along links from ``start`` (id, x); mass at nodes without links is lost,
+    or stays there with dangling='self'."""
+    if dangling not in ("drop", "self"):
+        raise ValueError("dangling must be drop or self")
+    op, lay = as_operator(g), prepare(g, "out")
+    s = op.full(start).join(degrees(g).select("id", "outdeg"), "id")
 
     def step(s: DataFrame, totals: dict) -> DataFrame:
         y = op.t(s.filter("outdeg > 0 and x <> 0").select("id", (F.col("x") / F.col("outdeg")).alias("y")))
-        return s.select("id", "outdeg").join(y, "id", "left").select("id", F.coalesce("y", F.lit(0.0)).alias("x"), "outdeg", F.lit(1.0).alias("delta"))
+        own = F.when(F.col("outdeg") == 0, F.col("x")).otherwise(0.0) if dangling == "self" else F.lit(0.0)
+        return s.join(y, "id", "left").select("id", (F.coalesce("y", F.lit(0.0)) + own).alias("x"), "outdeg", F.lit(1.0).alias("delta"))
 
-    return run(s.select("id", "x", "outdeg", "delta"), step, {}, 0.0, steps, "walk")[0].select("id", "x")
+    return run(s.select("id", "x", "outdeg", F.lit(1.0).alias("delta")), step, {}, 0.0, steps, "walk", lay.buckets)[0].select("id", "x")
 
 
 def ppr_push(g: Graph, seeds: DataFrame, alpha: float = 0.15, eps: float = 1e-4, max_rounds: int = 100_000) -> tuple[DataFrame, int]:
