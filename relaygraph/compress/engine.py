@@ -7,52 +7,60 @@ import time
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..ids import dense_index
 from ..model import PHASE, LinkGraph, RelayGraph
-from ..storage import materialize
-from .mining import mine_phase, minhash_clusters
+from ..storage import bucket_count, materialize, materialize_with, partitions, tidy
+from .mining import baskets, mine_phase, minhash_clusters
 from .weights import finish
 
 MEMBERS = "vid long, phase int, side string, id long"
 
 
-def star(edges: DataFrame, b: DataFrame, choice: DataFrame, phase: int) -> tuple[DataFrame, DataFrame]:
-    """Replace every chosen biclique S x T by edges S -> w and w -> T: (new edges, members)."""
-    named = dense_index(choice.select("h1", "h2").distinct(), ["h1", "h2"], "n", 1)
-    named = named.select("h1", "h2", (-(F.lit(phase * PHASE) + F.col("n"))).alias("vid"))
-    member = materialize(choice.join(named, ["h1", "h2"]).select("src", "lo", "hi", "vid"), "members")
-    cover = b.join(member, "src").filter("pos between lo and hi").select("src", "dst", "vid", (F.col("pos") - F.col("lo")).alias("k"))
-    cover = materialize(cover, "cover")
-    place = cover.groupBy("vid", "k").agg(F.min("dst").alias("dst"), F.max("dst").alias("high"))
-    clash = place.filter("dst <> high").select("vid").distinct()  # two lists with equal hashes: not a biclique
-    if clash.limit(1).count():
-        member, cover = (x.join(clash, "vid", "left_anti") for x in (member, cover))
-        place = place.join(clash, "vid", "left_anti")
-    sides = materialize(member.select("vid", F.lit(phase).alias("phase"), F.lit("s").alias("side"), F.col("src").alias("id")).unionByName(place.select("vid", F.lit(phase).alias("phase"), F.lit("t").alias("side"), F.col("dst").alias("id"))), "bicliques")
-    links = sides.select(F.when(F.col("side") == "s", F.col("id")).otherwise(F.col("vid")).alias("src"), F.when(F.col("side") == "s", F.col("vid")).otherwise(F.col("id")).alias("dst"))
-    return edges.join(cover.select("src", "dst"), ["src", "dst"], "left_anti").unionByName(links), sides
+def star(b: DataFrame, member: DataFrame, phase: int) -> tuple[DataFrame, DataFrame, dict]:
+    """Replace every chosen biclique S x T by edges S -> w and w -> T: (new edges, members, totals)."""
+    spark = b.sparkSession
+    covered = lambda chosen: b.join(chosen, "src").filter("pos between lo and hi").select("vid", (F.col("pos") - F.col("lo")).alias("k"), "dst")
+    place = lambda chosen: covered(chosen).groupBy("vid", "k").agg(F.min("dst").alias("dst"), F.max("dst").alias("high"))
+    targets, seen = materialize_with(place(member), "targets", clash=F.count_if(F.col("dst") != F.col("high")))
+    if seen["clash"]:  # two lists with equal hashes: not a biclique
+        bad = targets.filter("dst <> high").select("vid").distinct()
+        member, targets = (materialize(x.join(bad, "vid", "left_anti"), "apart") for x in (member, targets))
+    sides = member.select("vid", F.lit("s").alias("side"), F.col("src").alias("id")).unionByName(targets.select("vid", F.lit("t").alias("side"), F.col("dst").alias("id")))
+    left = b.join(member, "src", "left").filter("vid is null or pos is null or pos not between lo and hi").select("src", "dst", F.lit(0).alias("new"))
+    links = member.select("src", F.col("vid").alias("dst"), F.lit(0).alias("new")).unionByName(targets.select(F.col("vid").alias("src"), "dst", (F.col("k") == 0).cast("int").alias("new")))
+    n = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    whole = left.unionByName(links).repartition(n, "src")
+    edges, totals = materialize_with(whole, f"phase{phase}", ("src", n), edges=F.count(F.lit(1)), relays=F.sum("new"))
+    return edges.select("src", "dst"), sides.select("vid", F.lit(phase).alias("phase"), "side", "id"), totals
 
 
+@tidy
 def compress(g: LinkGraph, max_phases: int = 8, min_saving: int = 1, min_gain_ratio: float = 0.0, order: str = "indegree", kind: str = "prefix", max_prefix: int = 4096, max_seg: int = 8, second_pass: bool = True) -> RelayGraph:
-    """Compress ``g`` in phases until none saves more than ``min_gain_ratio`` of the edges, or ``max_phases``."""
+    """Compress ``g`` in phases until none saves more than ``min_gain_ratio`` of the edges, or ``max_phases``.
+
+    A phase is four jobs over one partitioning by source: lists, choice, targets and edges.
+    """
     spark = g.edges.sparkSession
-    edges, left = g.edges, g.edges.count()
+    edges, left = g.edges.select("src", "dst"), g.edges.count()
     sides = spark.createDataFrame([], MEMBERS)
     log = [{"phase": 0, "bicliques": 0, "edges_after": left, "saving": 0, "seconds": 0.0}]
     for phase in range(1, max_phases + 1):
-        began = time.time()
-        clusters = minhash_clusters(edges) if order == "cluster" else None
-        b, choice = mine_phase(edges, min_saving, order, kind, max_prefix, max_seg, clusters, second_pass)
-        new, own = star(edges, b, choice, phase)
-        new = materialize(new, f"phase{phase}")
-        now = new.count()
+        began, n = time.time(), bucket_count(spark, left)
+        with partitions(spark, n):
+            clusters = materialize(minhash_clusters(edges), "clusters") if order == "cluster" else None
+            b = materialize(baskets(edges, order, max_prefix, clusters), "baskets", bucket=("src", n))
+            member, seen = materialize_with(mine_phase(b, phase, min_saving, kind, max_seg, second_pass), "members", ("src", n), n=F.count(F.lit(1)))
+            if not seen["n"]:
+                break
+            new, own, totals = star(b, member, phase)
+        now = totals["edges"]
         if left - now <= min_gain_ratio * left:
             break
-        log.append({"phase": phase, "bicliques": own.select("vid").distinct().count(), "edges_after": now, "saving": left - now, "seconds": time.time() - began})
+        log.append({"phase": phase, "bicliques": totals["relays"] or 0, "edges_after": now, "saving": left - now, "seconds": time.time() - began})
         edges, left, sides = new, now, sides.unionByName(own)
     return finish(g.nodes, edges, sides, log)
 
 
+@tidy
 def at_phase(c: RelayGraph, phase: int) -> RelayGraph:
     """The graph as it was after ``phase``: relays of later phases are expanded again, latest first."""
     edges = c.edges.select("src", "dst")

@@ -7,7 +7,7 @@ along while those of higher levels are still summed.
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -18,7 +18,10 @@ from ..storage import bucket_count, materialize
 
 @dataclass
 class Layout:
-    """direct, down, up, inner: tables (src, dst), src being the end that sends; inner also has its level."""
+    """direct, down, up: tables (src, dst), src being the end that sends; inner also has its level.
+
+    ``view`` names their ends __s and __d once, as a loop's steps join them again and again.
+    """
 
     buckets: int
     edges: int
@@ -27,6 +30,14 @@ class Layout:
     up: DataFrame | None = None
     inner: DataFrame | None = None
     levels: int = 0
+    named: dict = field(default_factory=dict, repr=False, compare=False)
+
+    def view(self, name: str, level: int | None = None) -> DataFrame:
+        key = (name, level)
+        if key not in self.named:
+            df = getattr(self, name)
+            self.named[key] = (df if level is None else df.filter(F.col("lvl") == level)).selectExpr("src as __s", "dst as __d")
+        return self.named[key]
 
 
 def with_loops(inner: DataFrame) -> DataFrame:
@@ -52,7 +63,7 @@ def prepare(g: Graph, *directions: str) -> Layout:
     for way in directions:
         if way in made:
             continue
-        n = g.edges.count()
+        n = getattr(next(iter(made.values()), None), "edges", 0) or g.edges.count()
         b, lay = bucket_count(g.edges.sparkSession, n), split(g, way)
         keep = lambda df, tag: materialize(df.repartition(b, "src"), tag, bucket=("src", b), lasting=True)  # noqa: B023, E731
         lay.buckets, lay.edges = b, n
@@ -61,6 +72,7 @@ def prepare(g: Graph, *directions: str) -> Layout:
             lay.down, lay.up = keep(lay.down, "down"), keep(lay.up, "up")
             if lay.levels > 1:
                 lay.inner = materialize(lay.inner.repartition(b, "src"), "inner", ["lvl"], bucket=("src", b), lasting=True)
+        lay.named.clear()
         made[way] = lay
     return made[directions[0]]
 

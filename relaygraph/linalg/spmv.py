@@ -8,15 +8,14 @@ move once.  Where ``layout.prepare`` has bucketed the edges by their sender, no
 
 from __future__ import annotations
 
-from collections.abc import Callable
-
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import Graph, LinkGraph, RelayGraph, filled, node_ids
-from .layout import layout
+from ..storage import materialize
+from .layout import layout, prepare
 
-AGGREGATES: dict[str, Callable[[str], Column]] = {"sum": F.sum, "min": F.min, "max": F.max, "bit_or": F.bit_or}
+AGGREGATES = ("sum", "min", "max", "bit_or")
 
 
 def _values(x: DataFrame) -> list[str]:
@@ -24,13 +23,14 @@ def _values(x: DataFrame) -> list[str]:
 
 
 def _summed(parts: DataFrame, cols: list[str], agg: str) -> DataFrame:
-    return parts.groupBy("id").agg(*[AGGREGATES[agg](c).alias(c) for c in cols])
+    if agg not in AGGREGATES:
+        raise ValueError(f"unknown aggregate {agg!r}")
+    return parts.groupBy("id").agg(*[F.expr(f"{agg}({c}) as {c}") for c in cols])
 
 
 def _sent(edges: DataFrame, x: DataFrame, cols: list[str], hint: str | None) -> DataFrame:
-    """What the nodes of ``x`` send along ``edges``; vectors are hashed, edges stream by without a sort."""
-    side = x.hint(hint) if hint else x
-    return edges.select(F.col("src").alias("__s"), F.col("dst").alias("__d")).join(side, F.col("__s") == F.col("id")).select(F.col("__d").alias("id"), *cols)
+    """What the nodes of ``x`` send along ``edges`` (__s, __d); vectors are hashed, edges stream by without a sort."""
+    return edges.join(x.hint(hint) if hint else x, F.expr("__s = id")).selectExpr("__d as id", *cols)
 
 
 def spmv(g: LinkGraph, x: DataFrame, direction: str = "out", agg: str = "sum", mode: str = "push") -> DataFrame:
@@ -42,21 +42,20 @@ def relay_spmv(c: RelayGraph, x: DataFrame, direction: str = "out", agg: str = "
     """As ``spmv`` for the original graph, from the compressed one; with ``extend`` relays' values come too."""
     lay, cols = layout(c, direction), _values(x)
     hint = _hint(lay, mode)
-    parts = _sent(lay.direct, x, cols, hint)
+    parts = _sent(lay.view("direct"), x, cols, hint)
     if not lay.levels:
         return _summed(parts, cols, agg)
     relays = relay_values(c, x, direction, agg, mode)
-    y = _summed(parts.unionByName(_sent(lay.up, relays, cols, hint)), cols, agg)
+    y = _summed(parts.unionByName(_sent(lay.view("up"), relays, cols, hint)), cols, agg)
     return y.unionByName(relays) if extend else y
 
 
 def relay_values(c: RelayGraph, x: DataFrame, direction: str = "out", agg: str = "sum", mode: str = "push") -> DataFrame:
     """(id, values) of all relays that ``x`` reaches: one shuffle for the first level and one for each other level."""
     lay, cols = layout(c, direction), _values(x)
-    r = _summed(_sent(lay.down, x, cols, _hint(lay, mode)), cols, agg)
+    r = _summed(_sent(lay.view("down"), x, cols, _hint(lay, mode)), cols, agg)
     for level in range(lay.levels - 1):
-        e = lay.inner.filter(F.col("lvl") == level).select(F.col("src").alias("__s"), F.col("dst").alias("__d"))
-        moved = r.join(e, F.col("id") == F.col("__s"), "left").select(F.coalesce("__d", "id").alias("id"), *cols)
+        moved = r.join(lay.view("inner", level), F.expr("id = __s"), "left").selectExpr("coalesce(__d, id) as id", *cols)
         r = _summed(moved, cols, agg)
     return r
 
@@ -72,7 +71,7 @@ def multiply(g: Graph, x: DataFrame, direction: str = "out", agg: str = "sum", m
     if isinstance(g, RelayGraph):
         return relay_spmv(g, x, direction, agg, mode=mode)
     lay, cols = layout(g, direction), _values(x)
-    return _summed(_sent(lay.direct, x, cols, _hint(lay, mode)), cols, agg)
+    return _summed(_sent(lay.view("direct"), x, cols, _hint(lay, mode)), cols, agg)
 
 
 def scaled(g: Graph, x: DataFrame, degree: DataFrame, by: str = "outdeg", direction: str = "out") -> DataFrame:
@@ -85,8 +84,7 @@ def scaled(g: Graph, x: DataFrame, degree: DataFrame, by: str = "outdeg", direct
 def explain_levels(c: RelayGraph, direction: str = "out") -> dict[str, int]:
     """Levels and planned shuffles of one product over bucketed edges and a bucketed vector."""
     from ..plans.inspect import exchanges
-    from ..storage import materialize, partitions, scope
-    from .layout import prepare
+    from ..storage import partitions, scope
 
     lay = prepare(c, direction)
     spark = c.edges.sparkSession
@@ -95,13 +93,57 @@ def explain_levels(c: RelayGraph, direction: str = "out") -> dict[str, int]:
         return {"levels": lay.levels, "shuffles": exchanges(relay_spmv(c, x, direction)), "edges_read": lay.edges}
 
 
-def sparse(g: Graph, x: DataFrame, direction: str = "out", agg: str = "sum") -> DataFrame:
-    """Product with a vector of few entries.
+def sparse(g: Graph, x: DataFrame, direction: str = "out", agg: str = "sum", limit: int = 1_000) -> DataFrame:
+    """Product with a vector of few entries, whose cost follows its support.
 
-    Levels that the support cannot reach give empty joins. Where the vector is small the optimizer broadcasts it, and
-    its ids reach the scan as a runtime filter, so that row groups of edges sorted by sender are skipped.
+    Up to ``limit`` senders are named in a filter, which prunes buckets and, as these are sorted by sender, row groups;
+    so only the edges near the support are read, level by level. A larger support takes the general product.
     """
-    return multiply(g, x.filter(" or ".join(f"{c} <> 0" for c in _values(x))) if agg == "sum" else x, direction, agg)
+    x = x.filter(" or ".join(f"{c} <> 0" for c in _values(x))) if agg == "sum" else x
+    lay, cols = prepare(g, direction), _values(x)
+    ids = _few(x, limit)
+    if ids is None:
+        return multiply(g, x, direction, agg)
+    near = lambda name, ids, level=None: lay.view(name, level).filter(F.col("__s").isin(ids))
+    parts = _sent(near("direct", ids), x, cols, None)
+    if lay.levels:
+        r = materialize(_summed(_sent(near("down", ids), x, cols, None), cols, agg), "near")
+        for level in range(lay.levels):
+            ids = _few(r, limit)
+            if ids is None:
+                return multiply(g, x, direction, agg)
+            if level == lay.levels - 1 or not ids:
+                break
+            r = materialize(_summed(r.join(near("inner", ids, level), F.expr("id = __s"), "left").selectExpr("coalesce(__d, id) as id", *cols), cols, agg), "near")
+        parts = parts.unionByName(_sent(near("up", ids), r, cols, None))
+    return _summed(parts, cols, agg)
+
+
+def _few(x: DataFrame, limit: int) -> list[int] | None:
+    """The ids of ``x``, or None for more than ``limit``."""
+    ids = [r[0] for r in x.select("id").limit(limit + 1).collect()]
+    return ids if len(ids) <= limit else None
+
+
+def near_edges(g: Graph, ids: list[int], direction: str = "out") -> DataFrame:
+    """(src, dst) of the original graph's links from (or, direction 'in', to) the nodes of ``ids``, read near them only."""
+    lay = prepare(g, direction)
+    at = lambda name, ids: lay.view(name).filter(F.col("__s").isin(ids)).selectExpr("__s as src", "__d as dst")
+    out = at("direct", ids)
+    if lay.levels:
+        front = at("down", ids)
+        hops = lay.inner.filter("src <> dst").selectExpr("src as __s", "dst as __d")
+        for _ in range(lay.levels):
+            here = materialize(front, "near")
+            relays = _few(here.selectExpr("dst as id").distinct(), 10_000)
+            if relays == []:
+                break
+            near = lambda e: e if relays is None else e.filter(F.col("__s").isin(relays))  # noqa: B023, E731
+            out = out.unionByName(here.join(near(lay.view("up")), F.expr("dst = __s")).selectExpr("src", "__d as dst"))
+            front = here.join(near(hops), F.expr("dst = __s")).selectExpr("src", "__d as dst")
+            if lay.levels < 2:
+                break
+    return out if direction == "out" else out.selectExpr("dst as src", "src as dst")
 
 
 class Operator:

@@ -46,11 +46,11 @@ def _power(g: Graph, alpha: float, jump: DataFrame | None, tol: float, max_iter:
     first = first.select("id", "j", "outdeg", "x", F.lit(0.0).alias("delta"))
 
     def step(s: DataFrame, totals: dict) -> DataFrame:
-        got = multiply(g, s.filter("outdeg > 0").select("id", (F.col("x") / F.col("outdeg")).alias("y")))
-        lost = F.lit(float(totals["lost"] or 0.0)) if dangling == "jump" else F.lit(0.0)
-        own = F.when((F.col("outdeg") == 0), F.col("x")).otherwise(0.0) if dangling == "self" else F.lit(0.0)
-        new = (1 - alpha) * (F.coalesce("y", F.lit(0.0)) + own + lost * F.col("j")) + alpha * F.col("j")
-        return s.drop("delta").join(got, "id", "left").withColumn("new", new).select("id", "j", "outdeg", F.col("new").alias("x"), F.abs(F.col("new") - F.col("x")).alias("delta"))
+        got = multiply(g, s.filter("outdeg > 0").selectExpr("id", "x / outdeg as y"))
+        lost = float(totals["lost"] or 0.0) if dangling == "jump" else 0.0
+        own = "if(outdeg = 0, x, 0D)" if dangling == "self" else "0D"
+        new = f"{1 - alpha!r}D * (coalesce(y, 0D) + {own} + {lost!r}D * j) + {alpha!r}D * j"
+        return s.drop("delta").join(got, "id", "left").selectExpr("id", "j", "outdeg", f"{new} as x", f"abs({new} - x) as delta")
 
     last, report = run(first, step, {"lost": F.when(F.col("outdeg") == 0, F.col("x")), "mass": F.col("x")}, tol, max_iter, method, lay.buckets)
     report.syncs_per_iter = 1 + lay.levels
@@ -85,12 +85,12 @@ def stationary(weighted: DataFrame | Graph, nodes: DataFrame, alpha: float, may_
     s = s.select("id", "j", hop.alias("hop"), "dead", "x", F.lit(0.0).alias("delta"))
 
     def step(s: DataFrame, totals: dict) -> DataFrame:
-        sent = s.select(F.col("id").alias("__s"), (F.col("x") * F.when(F.col("hop"), 1 - alpha).otherwise(1.0)).alias("m"))
-        got = w.join(sent.hint("shuffle_hash"), F.col("src") == F.col("__s")).groupBy(F.col("dst").alias("id")).agg(F.sum(F.col("m") * F.col("w")).alias("y"))
+        sent = s.selectExpr("id as __s", f"x * if(hop, {1 - alpha!r}D, 1D) as m")
+        got = w.join(sent.hint("shuffle_hash"), F.expr("src = __s")).groupBy(F.expr("dst as id")).agg(F.expr("sum(m * w) as y"))
         to_jump = alpha * (totals["jumping"] or 0.0 if norm == "stochastic" else 1.0) + ((1 - alpha) * (totals["lost"] or 0.0) if dangling == "jump" else 0.0)
-        own = F.when(F.col("dead"), (1 - alpha) * F.col("x")).otherwise(0.0) if dangling == "self" else F.lit(0.0)
-        new = F.coalesce("y", F.lit(0.0)) + own + F.lit(float(to_jump)) * F.col("j")
-        return s.drop("delta").join(got, "id", "left").withColumn("new", new).select("id", "j", "hop", "dead", F.col("new").alias("x"), F.abs(F.col("new") - F.col("x")).alias("delta"))
+        own = f"if(dead, {1 - alpha!r}D * x, 0D)" if dangling == "self" else "0D"
+        new = f"coalesce(y, 0D) + {own} + {float(to_jump)!r}D * j"
+        return s.drop("delta").join(got, "id", "left").selectExpr("id", "j", "hop", "dead", f"{new} as x", f"abs({new} - x) as delta")
 
     last, report = run(s, step, {"jumping": F.when(F.col("hop"), F.col("x")), "lost": F.when(F.col("dead"), F.col("x")), "mass": F.col("x")}, tol, max_iter, "chain", b)
     report.touched = edges + nodes.count()

@@ -34,18 +34,16 @@ def _power(g: Graph, lazy: float, tol: float, max_iter: int, form: str, method:
     n_a, n_h = (float(x or 1) for x in d.agg(F.count_if(F.col("indeg") > 0), F.count_if(F.col("outdeg") > 0)).first())
     s = d.select("id", "outdeg", "indeg", F.when(F.col("indeg") > 0, 1 / n_a).otherwise(0.0).alias("a"), F.when(F.col("outdeg") > 0, 1 / n_h).otherwise(0.0).alias("h"), F.lit(0.0).alias("delta"))
 
+    keep = 0.0 if form == "two_step" else lazy
+
     def step(s: DataFrame, totals: dict) -> DataFrame:
-        h = op.n(s.filter("indeg > 0").select("id", (F.col("a") / F.col("indeg")).alias("nh")))
+        h = op.n(s.filter("indeg > 0").selectExpr("id", "a / indeg as nh"))
         if form == "two_step":
-            h = h.join(s.select("id", "outdeg"), "id")
-            a = op.t(h.select("id", (F.col("nh") / F.col("outdeg")).alias("na")))
-            h = h.select("id", "nh")
+            a = op.t(h.join(s.select("id", "outdeg"), "id").selectExpr("id", "nh / outdeg as na"))
         else:
-            a = op.t(s.filter("outdeg > 0").select("id", (F.col("h") / F.col("outdeg")).alias("na")))
-        new = s.drop("delta").join(a, "id", "left").join(h, "id", "left")
-        keep = 0.0 if form == "two_step" else lazy
-        new = new.withColumns({"na": keep * F.col("a") + (1 - keep) * F.coalesce("na", F.lit(0.0)), "nh": keep * F.col("h") + (1 - keep) * F.coalesce("nh", F.lit(0.0))})
-        return new.select("id", "outdeg", "indeg", F.col("na").alias("a"), F.col("nh").alias("h"), (F.abs(F.col("na") - F.col("a")) + F.abs(F.col("nh") - F.col("h"))).alias("delta"))
+            a = op.t(s.filter("outdeg > 0").selectExpr("id", "h / outdeg as na"))
+        na, nh = (f"{keep!r}D * {x} + {1 - keep!r}D * coalesce(n{x}, 0D)" for x in ("a", "h"))
+        return s.drop("delta").join(a, "id", "left").join(h, "id", "left").selectExpr("id", "outdeg", "indeg", f"{na} as a", f"{nh} as h", f"abs({na} - a) + abs({nh} - h) as delta")
 
     last, report = run(s, step, {"a": F.col("a")}, tol, max_iter, method, lay.buckets)
     report.syncs_per_iter = 2 if isinstance(g, LinkGraph) else 2 + g.levels_out + g.levels_in
@@ -77,18 +75,18 @@ def _chain(c: RelayGraph, lazy: float, tol: float, max_iter: int, role_swap: boo
     n = [float(x or 1) for x in c.real.agg(F.count_if(F.col("phi") > 0), F.count_if(F.col("gamma") > 0)).first()]
     s = c.nodes.select("id", F.when(real & (F.col("phi") > 0), 1 / n[0]).otherwise(0.0).alias("a"), F.when(real & (F.col("gamma") > 0), 1 / n[1]).otherwise(0.0).alias("h"), F.lit(0.0).alias("delta"))
 
+    relay = "id < 0" if role_swap else "false"  # a relay passes hub mass on as hub mass, authority mass likewise
+
     def flow(e: DataFrame, s: DataFrame, of: str, name: str, other: str) -> DataFrame:
-        sent = s.select(F.col("id").alias("__s"), F.col(of).alias("__m")).hint("shuffle_hash")
-        return e.join(sent, F.col("src") == F.col("__s")).select(F.col("dst").alias("id"), (F.col("__m") * F.col("w")).alias(name), F.lit(0.0).alias(other))
+        sent = s.selectExpr("id as __s", f"{of} as __m").hint("shuffle_hash")
+        return e.join(sent, F.expr("src = __s")).selectExpr("dst as id", f"__m * w as {name}", f"0D as {other}")
 
     def step(s: DataFrame, totals: dict) -> DataFrame:
         flows = flow(ahead, s, "h", "f", "b").unionByName(flow(back, s, "a", "b", "f"))
-        got = flows.groupBy("id").agg(F.sum("f").alias("f"), F.sum("b").alias("b"))
-        new = s.drop("delta").join(got, "id", "left").withColumns({"f": F.coalesce("f", F.lit(0.0)), "b": F.coalesce("b", F.lit(0.0))})
-        relay = (F.col("id") < 0) & F.lit(role_swap)  # a relay passes hub mass on as hub mass, authority mass likewise
-        keep = F.when(real, lazy).otherwise(0.0)
-        new = new.withColumns({"na": keep * F.col("a") + (1 - keep) * F.when(relay, F.col("b")).otherwise(F.col("f")), "nh": keep * F.col("h") + (1 - keep) * F.when(relay, F.col("f")).otherwise(F.col("b"))})
-        return new.select("id", F.col("na").alias("a"), F.col("nh").alias("h"), (F.abs(F.col("na") - F.col("a")) + F.abs(F.col("nh") - F.col("h"))).alias("delta"))
+        got = flows.groupBy("id").agg(F.expr("sum(f) as f"), F.expr("sum(b) as b"))
+        keep = f"if(id < 0, 0D, {lazy!r}D)"
+        na, nh = (f"{keep} * {x} + (1D - {keep}) * coalesce(if({relay}, {own}, {free}), 0D)" for x, own, free in (("a", "b", "f"), ("h", "f", "b")))
+        return s.drop("delta").join(got, "id", "left").selectExpr("id", f"{na} as a", f"{nh} as h", f"abs({na} - a) + abs({nh} - h) as delta")
 
     last, report = run(s, step, {"a": F.col("a")}, tol, max_iter, "chain", k)
     report.touched = 2 * edges + c.nodes.count()

@@ -3,12 +3,13 @@
 from __future__ import annotations
 
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from ..ids import intern_ids
-from ..model import LinkGraph
+from ..model import Graph, LinkGraph
 from ..storage import materialize
 
 #: Fixed value: the attribute of a link.
@@ -133,12 +134,22 @@ def graph(spark: SparkSession, folder: str, name: str) -> LinkGraph:
     return LinkGraph(materialize(edges, "edges"), words)
 
 
-def replicate(g: LinkGraph, times: int) -> LinkGraph:
-    """``times`` disjoint copies with shifted ids."""
+def replicate(g: Graph, times: int) -> Graph:
+    """``times`` disjoint copies with shifted ids; of a compressed graph, the compression of each copy."""
     step = (g.nodes.agg(F.max("id")).first()[0] or 0) + 1
-    copies = g.edges.sparkSession.range(times).select((F.col("id") * step).alias("shift"))
-    move = lambda df, cols: df.crossJoin(F.broadcast(copies)).select(*[(F.col(c) + F.col("shift")).alias(c) for c in cols])
-    return LinkGraph(materialize(move(g.edges, ["src", "dst"]), "edges"), materialize(move(g.nodes, ["id"]), "nodes"))
+    spark = g.edges.sparkSession
+    copies = spark.range(times).select(F.col("id").alias("copy"))
+
+    def move(df: DataFrame, cols: list[str], tag: str) -> DataFrame:
+        shift = lambda c: F.when(F.col(c) >= 0, F.col(c) + F.col("copy") * step).otherwise(F.col(c) - F.col("copy") * F.lit(1 << 46)).alias(c)
+        own = [c for c in df.columns if c not in cols]
+        return materialize(df.crossJoin(F.broadcast(copies)).select(*[shift(c) for c in cols], *own), tag)
+
+    e = move(g.edges, ["src", "dst"], "edges")
+    if isinstance(g, LinkGraph):
+        return LinkGraph(e, move(g.nodes, ["id"], "nodes"))
+    log = [x | {k: x[k] * times for k in ("bicliques", "edges_after", "saving")} for x in g.log]
+    return replace(g, edges=e, nodes=move(g.nodes, ["id"], "nodes"), bicliques=move(g.bicliques, ["vid", "id"], "bicliques"), names=move(g.names, ["id"], "names"), log=log, layouts={})
 
 
 def read_edges(spark: SparkSession, path: str, kind: str = "csv", sep: str = "\t") -> DataFrame:

@@ -45,7 +45,7 @@ def materialize(df: DataFrame, tag: str = "table", partition_by: list[str] | Non
     if not bucket:
         writer.parquet(path)
         return spark.read.schema(df.schema).parquet(path)
-    writer.bucketBy(bucket[1], bucket[0]).format("parquet").option("path", path).saveAsTable(f"relaygraph_{name}")
+    writer.bucketBy(bucket[1], bucket[0]).sortBy(bucket[0]).format("parquet").option("path", path).saveAsTable(f"relaygraph_{name}")
     return spark.table(f"relaygraph_{name}").select(*df.columns)
 
 
@@ -116,14 +116,22 @@ def tidy(f):
 
 @contextmanager
 def partitions(spark: SparkSession, n: int):
-    """Shuffles planned inside have ``n`` partitions, as many as the buckets that they meet."""
-    key = "spark.sql.shuffle.partitions"
-    old = spark.conf.get(key)
-    spark.conf.set(key, str(n))
+    """Shuffles planned inside have ``n`` partitions, as many as the buckets that they meet.
+
+    With no more of them than cores, plans are not changed between stages: there is nothing to coalesce or to split,
+    and waiting for each stage's statistics would take longer than the stage.
+    """
+    new = {"spark.sql.shuffle.partitions": str(n)}
+    if n <= spark.sparkContext.defaultParallelism:
+        new["spark.sql.adaptive.enabled"] = "false"
+    old = {k: spark.conf.get(k) for k in new}
+    for k, v in new.items():
+        spark.conf.set(k, v)
     try:
         yield
     finally:
-        spark.conf.set(key, old)
+        for k, v in old.items():
+            spark.conf.set(k, v)
 
 
 def materialize_with(df: DataFrame, tag: str, bucket: tuple[str, int] | None = None, **totals) -> tuple[DataFrame, dict]:
