@@ -1,7 +1,7 @@
 """Headline queries at $BENCH_SF_DIR on local[$BENCH_CPUS]; prints one JSON line.
 
 The graph ``web`` is compressed, ranked to a tolerance by each method, and ranked again as $BENCH_COPIES disjoint copies
-(50 by default: 11 million links at sf0.1), where links and not the fixed cost of jobs make up a step.
+(100 by default: 22 million links at sf0.1), where links and not the fixed cost of jobs make up a step.
 """
 
 from __future__ import annotations
@@ -19,7 +19,7 @@ def main() -> None:
     from pyspark.sql import SparkSession
     from pyspark.sql import functions as F
 
-    folder, cpus, copies = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "8"), int(os.environ.get("BENCH_COPIES", "50"))
+    folder, cpus, copies = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "8"), int(os.environ.get("BENCH_COPIES", "100"))
     shared = tempfile.mkdtemp(prefix="bench-")  # local mode: driver and executors are one process
     spark = SparkSession.builder.master(f"local[{cpus}]").config("spark.sql.shuffle.partitions", cpus).config("spark.driver.memory", "12g").config("spark.ui.enabled", "false").config("spark.ui.showConsoleProgress", "false").config("spark.checkpoint.dir", f"file://{shared}").config("spark.sql.warehouse.dir", f"{shared}/warehouse").getOrCreate()
     spark.sparkContext.setLogLevel("ERROR")

@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import Graph, LinkGraph
-from ..storage import bucket_count, materialize
+from ..storage import bucket_count, discard, materialize, materialize_with, partitions, scope
 
 
 @dataclass
@@ -57,21 +57,52 @@ def split(g: Graph, direction: str = "out") -> Layout:
     return Layout(0, 0, pick("lvl_out < 0 and tgt_out < 0"), pick("lvl_out < 0 and tgt_out >= 0"), pick("lvl_out >= 0 and tgt_out < 0"), inner, t.levels_out)
 
 
-def prepare(g: Graph, *directions: str) -> Layout:
-    """Write the layout of each direction once a graph; returns that of the first."""
+def closure(inner: DataFrame, limit: int) -> DataFrame | None:
+    """(src, dst): all pairs of relays with a way from one to the other, each with itself; None beyond ``limit`` pairs.
+
+    Between two relays there is one way at most, as two would make two paths between the same real nodes. So pairs can
+    stand for ways in every product, and doubling finds them in logarithmically many rounds.
+    """
+    with scope() as keep:
+        pairs, n = materialize_with(inner.select("src", "dst"), "closure", n=F.count(F.lit(1)))
+        while n["n"] <= limit:
+            far = pairs.selectExpr("src", "dst as mid").join(pairs.selectExpr("src as mid", "dst"), "mid").select("src", "dst")
+            more, m = materialize_with(pairs.unionByName(far).distinct(), "closure", n=F.count(F.lit(1)))
+            if m == n:
+                ends = pairs.select("src").distinct()
+                out = pairs.unionByName(ends.selectExpr("src", "src as dst"))
+                keep(out)
+                return out
+            pairs, n = more, m
+    return None
+
+
+def prepare(g: Graph, *directions: str, close: bool = True) -> Layout:
+    """Write the layout of each direction once a graph; returns that of the first.
+
+    With ``close``, the links among relays are replaced by the pairs of their closure, where these are at most a
+    quarter as many as all links: a product then takes three shuffles whatever the number of levels.
+    """
     made = g.layouts
     for way in directions:
         if way in made:
             continue
         n = getattr(next(iter(made.values()), None), "edges", 0) or g.edges.count()
-        b, lay = bucket_count(g.edges.sparkSession, n), split(g, way)
+        spark = g.edges.sparkSession
+        b, lay = bucket_count(spark, n), split(g, way)
         keep = lambda df, tag: materialize(df.repartition(b, "src"), tag, bucket=("src", b), lasting=True)  # noqa: B023, E731
         lay.buckets, lay.edges = b, n
-        lay.direct = keep(lay.direct, "direct")
-        if lay.down is not None:
-            lay.down, lay.up = keep(lay.down, "down"), keep(lay.up, "up")
-            if lay.levels > 1:
-                lay.inner = materialize(lay.inner.repartition(b, "src"), "inner", ["lvl"], bucket=("src", b), lasting=True)
+        with partitions(spark, b):
+            lay.direct = keep(lay.direct, "direct")
+            if lay.down is not None:
+                lay.down, lay.up = keep(lay.down, "down"), keep(lay.up, "up")
+                if lay.levels > 1:
+                    pairs = closure(lay.inner.filter("src <> dst"), n // 4) if close and lay.levels > 2 else None
+                    if pairs is not None:
+                        lay.inner, lay.levels = pairs.withColumn("lvl", F.lit(0)), 2
+                    lay.inner = materialize(lay.inner.repartition(b, "src"), "inner", ["lvl"], bucket=("src", b), lasting=True)
+                    if pairs is not None:
+                        discard(pairs)
         lay.named.clear()
         made[way] = lay
     return made[directions[0]]

@@ -3,11 +3,13 @@
 direction 'out' pushes along links (y = E^T x), 'in' against them (y = E x).  On a compressed graph real nodes push
 to relays first, relays pass on level by level, and all real targets are summed at the end.  Each edge is read once,
 and there is one shuffle a level and one more: relays' pending sums move along in one chain of joins, real nodes' sums
-move once.  Where ``layout.prepare`` has bucketed the edges by their sender, no product shuffles them.
+move once (three shuffles in all where ``layout.prepare`` could close the links among relays).  Where ``layout.prepare`` has bucketed the edges by their sender, no product shuffles them.
 """
 
 from __future__ import annotations
 
+from dataclasses import replace
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -81,12 +83,13 @@ def scaled(g: Graph, x: DataFrame, degree: DataFrame, by: str = "outdeg", direct
     return multiply(g, x.join(d, "id").select("id", *[(F.col(c) / F.col("__d")).alias(c) for c in cols]), direction)
 
 
-def explain_levels(c: RelayGraph, direction: str = "out") -> dict[str, int]:
+def explain_levels(c: RelayGraph, direction: str = "out", close: bool = False) -> dict[str, int]:
     """Levels and planned shuffles of one product over bucketed edges and a bucketed vector."""
     from ..plans.inspect import exchanges
     from ..storage import partitions, scope
 
-    lay = prepare(c, direction)
+    c = replace(c, layouts={})
+    lay = prepare(c, direction, close=close)
     spark = c.edges.sparkSession
     with scope(), partitions(spark, lay.buckets):
         x = materialize(node_ids(c).withColumn("x", F.lit(1.0)).repartition(lay.buckets, "id"), "x", bucket=("id", lay.buckets))

@@ -1,6 +1,7 @@
 """Compression, products and rankings against numpy on small graphs."""
 
 import itertools
+from dataclasses import replace
 
 import numpy as np
 import pytest
@@ -8,7 +9,8 @@ from pyspark.sql import functions as F
 
 from relaygraph.compress import cliques, engine, gaps, store
 from relaygraph.compress.validate import validate
-from relaygraph.linalg.spmv import as_operator, relay_spmv, spmv
+from relaygraph.linalg.layout import prepare
+from relaygraph.linalg.spmv import as_operator, explain_levels, near_edges, relay_spmv, sparse, spmv
 from relaygraph.model import LinkGraph
 from relaygraph.rank.hits import hits
 from relaygraph.rank.pagerank import pagerank, stationary
@@ -76,10 +78,26 @@ def test_products_are_equal(spark, dense):
             assert as_dict(spmv(g, x, way, agg)) == as_dict(relay_spmv(c, x, way, agg))
 
 
-def test_levels_written_or_lazy(spark, dense):
+def test_levels_take_one_shuffle_each(spark, dense):
     g, c = dense
-    x = g.nodes.select("id", F.col("id").alias("x"))
-    assert as_dict(relay_spmv(c, x, lazy_levels=0)) == as_dict(spmv(g, x))
+    for close in (False, True):
+        h = replace(c, layouts={})
+        prepare(h, "out", close=close)
+        x = g.nodes.select("id", F.col("id").alias("x"))
+        assert as_dict(relay_spmv(h, x)) == as_dict(spmv(g, x)) == as_dict(relay_spmv(h, x, mode="pull"))
+    told = explain_levels(c)
+    assert told["shuffles"] <= told["levels"] + 1 and explain_levels(c, close=True)["shuffles"] <= 3
+
+
+def test_sparse_products_and_near_edges(spark, dense):
+    g, c = dense
+    x = g.nodes.select("id", F.when(F.col("id") < 2, 1).otherwise(0).cast("long").alias("x"))
+    want = as_dict(spmv(g, x.filter("x <> 0")))
+    for way, h in (("out", g), ("out", c), ("in", g), ("in", c)):
+        want = as_dict(spmv(g, x.filter("x <> 0"), way))
+        assert as_dict(sparse(h, x, way)) == want == as_dict(sparse(h, x, way, limit=1))
+        end = "src" if way == "out" else "dst"
+        assert sorted(near_edges(h, [0, 1], way).collect()) == sorted(g.edges.filter(f"{end} < 2").collect())
 
 
 def test_transpose_and_phases(spark, dense):
