@@ -1,144 +1,144 @@
 """Language-model scoring by cross-entropy difference.
 
-Two n-gram models over characters, of a target and of the background (all documents), share one vocabulary, one order
-and one smoothing: each order is interpolated with the next lower one, and single characters are smoothed additively
-over the shared vocabulary.  A token's (character's) loss is its negative log probability; a document's score is the
-mean over its tokens of target loss minus background loss, so low scores are close to the target.
-
-Documents are dealt into chunks by id hash.  Each chunk sends its own counts of its distinct n-grams; summed by
-n-gram they are the models, which stay distributed. Distinct character 4-grams nearly saturate (the README has figures),
-so the models grow far slower than the corpus, and see word order only where a 4-gram spans a space; each chunk is sent back the counts of the
-n-grams that it holds.  So a frequent n-gram moves once for each chunk and not once for each document.
-
-Defined results: null text counts as empty; empty texts have 0 tokens and null losses; every input row gives one row
-and is counted once; without target text the target model is uniform over the vocabulary.
+Two n-gram models over words, of a target and of the background (all documents), share one vocabulary, one order and
+one smoothing: pairs of words are interpolated with single words, and these are smoothed additively over the shared
+vocabulary.  A text ends with an end mark, which is predicted like a word.  A word's loss is its negative log
+probability; a document's score is the mean over its words and its end of target loss minus background loss, so low
+scores are close to the target.
+
+Documents are dealt into chunks by a hash of id and text.  Each chunk counts its distinct n-grams and sends them, in
+slices of the hash range, one row of packed arrays a slice; a task adds up one slice of all chunks.  What only one
+chunk holds stays there, as its own counts are already the totals: only totals of n-grams that two or more chunks
+share are sent back.  So no n-gram is dropped or cut off, rare ones (most of a large corpus) travel once, and a
+frequent one once a chunk.  What is gathered grows with the corpus.
+
+Words are what stands between ASCII white space, A-Z lowered.  Defined results: null text counts as empty; texts
+without words have 0 tokens and null losses; every input row gives one row and is counted once; without target text
+the target model is uniform over the vocabulary.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialize
+from .common import Cache, materialize, texts_of
 
-ORDER = 4
-#: Dense counting up to so many possible codes; beyond it codes are sorted.
-DENSE = 1 << 25
+BEGIN, END = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xC2B2AE3D27D4EB4F)
+PACKED = "keys binary, background binary, target binary"
 
 
-def _mix(x: np.ndarray) -> np.ndarray:
-    x = (x ^ (x >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9)
-    return x ^ (x >> np.uint64(29))
-
-
-def numbered(codes: np.ndarray, size: int) -> tuple[np.ndarray, np.ndarray]:
-    """(distinct codes in order, number of each code among them)."""
-    if size > DENSE:
-        return np.unique(codes, return_inverse=True)
-    seen = np.zeros(size, bool)
-    seen[codes] = True
-    rows = np.flatnonzero(seen)
-    place = np.zeros(size, np.int32)
-    place[rows] = np.arange(len(rows), dtype=np.int32)
-    return rows, place[codes]
+def pair_keys(first: np.ndarray, second: np.ndarray) -> np.ndarray:
+    x = (first ^ (first >> np.uint64(31))) * np.uint64(0xBF58476D1CE4E5B9) + second
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
 
 
 class Grams:
-    """All n-grams of some texts up to ``order``; a gram ends at a character and may begin before its text.
+    """All single words and pairs of words of some texts.
 
-    keys[n], parent[n]: of each distinct (n + 1)-gram, its hash and the number of the n-gram before its last
-    character; at[n]: the number of the gram that ends at each character.
+    lengths: words of each text; singles, pairs: sorted distinct keys; at, pair: for each word and end mark, the
+    places of its own key and of the key of it and its predecessor; before: the place of its predecessor's key (the
+    end mark's, as often counted, where a text begins).
     """
 
-    def __init__(self, texts: list[str | None], order: int = ORDER):
-        pad = "\0" * (order - 1)
-        self.lengths = np.array([len(x or "") for x in texts], np.int64)
-        points = np.frombuffer("".join(pad + (x or "") for x in texts).encode("utf-32-le", "surrogatepass"), np.uint32)
-        starts = np.cumsum(self.lengths + order - 1) - self.lengths
-        own = np.arange(int(self.lengths.sum())) - np.repeat(np.cumsum(self.lengths) - self.lengths, self.lengths) + np.repeat(starts, self.lengths)
-        points = points.astype(np.int64) + 1
-        pads = np.ones(len(points), bool)
-        pads[own] = False
-        points[pads] = 0
-        letters, chars = numbered(points, 0x110002)
-        key = _mix(letters.astype(np.uint64) + np.uint64(0x9E3779B97F4A7C15))
-        self.keys, self.parent, self.at = [], [], []
-        before, n_before, key_before = chars, len(letters), key  # grams that end at each place, of the order before
-        for n in range(order):
-            if n:
-                codes = before[:-1].astype(np.int64) * len(letters) + chars[n:]
-                rows, number = numbered(codes, n_before * len(letters))
-                up, last = rows // len(letters), rows % len(letters)
-                key_before = _mix(key_before[up] * np.uint64(0x9E3779B97F4A7C15) + letters[last].astype(np.uint64))
-                before, n_before = number, len(rows)
-                self.parent.append(up)
-            else:
-                self.parent.append(np.zeros(len(letters), np.int64))
-            self.keys.append(key_before)
-            self.at.append(before[own - n])
-
-    def counts(self, weight: np.ndarray) -> list[np.ndarray]:
-        """For each order, how often each gram ends at a character, and the same with texts weighted."""
-        w = np.repeat(weight, self.lengths)
-        return [np.stack([np.bincount(a, minlength=len(k)), np.bincount(a, w, minlength=len(k))], axis=1).astype(np.int64) for a, k in zip(self.at, self.keys, strict=True)]
-
-
-def _count(docs: pa.Table, goal: pa.Table) -> pa.Table:
-    """One chunk's counts: (chunk, gram, key, background, target); gram is the order, or minus it for contexts."""
-    wanted = set(goal.column("id").to_pylist())
-    ids = docs.column("id").to_pylist()
-    g = Grams(docs.column("text").to_pylist())
-    hit = np.array([x is not None and x in wanted for x in ids], float)
+    def __init__(self, texts, words: Cache):
+        parts, lengths = [], []
+        for text in texts:
+            found = (text or "").encode("utf-8", "surrogatepass").lower().split()
+            lengths.append(len(found))
+            if found:
+                parts += [np.fromiter(map(words.__getitem__, found), np.uint64, len(found)), np.array([END])]
+        self.lengths = np.array(lengths, np.int64)
+        own = np.concatenate(parts) if parts else np.zeros(0, np.uint64)
+        previous = np.roll(own, 1)
+        self.sizes = np.where(self.lengths > 0, self.lengths + 1, 0)
+        starts = (np.cumsum(self.sizes) - self.sizes)[self.lengths > 0]
+        previous[starts] = BEGIN
+        self.singles, self.at = np.unique(own, return_inverse=True)
+        self.pairs, self.pair = np.unique(pair_keys(previous, own), return_inverse=True)
+        self.before = np.roll(self.at, 1)
+        self.before[starts] = np.searchsorted(self.singles, END)
+
+    def counts(self, hit: np.ndarray) -> list[np.ndarray]:
+        """For singles and pairs, how often each occurs in all texts and in those of the target."""
+        w = np.repeat(hit, self.sizes).astype(float)
+        return [np.stack([np.bincount(at, minlength=len(keys)), np.bincount(at, w, minlength=len(keys))], axis=1).astype(np.int64) for at, keys in ((self.at, self.singles), (self.pair, self.pairs))]
+
+
+def _read(docs: pa.Table) -> tuple[Grams, list[np.ndarray]]:
+    words = Cache(xxhash.xxh3_64_intdigest)
+    grams = Grams((x for b in docs.select(["text"]).to_batches() for x in texts_of(b, "text")), words)
+    return grams, grams.counts(np.array(docs.column("hit").to_pylist(), bool).reshape(-1))
+
+
+def _pack(x: np.ndarray) -> bytes:
+    return x.tobytes()
+
+
+def _count(docs: pa.Table, slices: int) -> pa.Table:
+    """One chunk's counts, a row for each slice of the hash range and each order: (slice, chunk, n, packed arrays)."""
+    chunk = docs.column("chunk")[0].as_py()
+    grams, counts = _read(docs)
     rows = []
-    for n, c in enumerate(g.counts(hit)):
-        used = c[:, 0] > 0
-        rows.append((np.full(used.sum(), n + 1), g.keys[n][used], c[used]))
-        if n:  # how often each context is followed by a character
-            up = np.stack([np.bincount(g.parent[n], c[:, i], len(g.keys[n - 1])) for i in (0, 1)], axis=1).astype(np.int64)
-            used = up[:, 0] > 0
-            rows.append((np.full(used.sum(), -n), g.keys[n - 1][used], up[used]))
-    gram, key, count = (np.concatenate([r[i] for r in rows]) for i in range(3))
-    chunk = docs.column("chunk")[0].as_py() if docs.num_rows else 0
-    return pa.table({"chunk": pa.array(np.full(len(key), chunk), pa.int32()), "gram": pa.array(gram, pa.int8()), "key": pa.array(key.view(np.int64)), "background": pa.array(count[:, 0]), "target": pa.array(count[:, 1])})
-
-
-def _score(docs: pa.Table, model: pa.Table, totals: tuple, weight: float, add: float) -> pa.Table:
-    """Losses of one chunk's documents from the slice of the models that it holds."""
-    g = Grams(docs.column("text").to_pylist())
-    vocabulary, sizes = totals
-    gram, key = np.array(model.column("gram")), np.array(model.column("key")).view(np.uint64)
-    held = np.stack([np.array(model.column(c)) for c in ("background", "target")], axis=1).astype(float)
-
-    def look_up(kind: int, keys: np.ndarray) -> np.ndarray:
-        own = np.flatnonzero(gram == kind)
-        own = own[np.argsort(key[own])]
-        if not len(own):
-            return np.zeros((len(keys), 2))
-        place = np.minimum(np.searchsorted(key[own], keys), len(own) - 1)
-        return np.where((key[own][place] == keys)[:, None], held[own][place], 0.0)
-
-    p = None
-    for n, keys in enumerate(g.keys):
-        one = look_up(n + 1, keys)
-        if n == 0:
-            p = (one + add) / (np.array(sizes) + add * max(vocabulary, 1))
-        else:
-            ctx = look_up(-n, g.keys[n - 1])[g.parent[n]]
-            #: A gram's probability needs that of its end, the gram without its first character.
-            short = np.zeros((len(keys), 2))
-            short[g.at[n]] = p[g.at[n - 1]]
-            p = np.where(ctx > 0, weight * one / np.maximum(ctx, 1) + (1 - weight) * short, short)
-    loss = -np.log(np.maximum(p, 1e-300))[g.at[-1]]
-    ends = np.cumsum(g.lengths)
-    sums = np.concatenate([np.zeros((1, 2)), np.cumsum(loss, axis=0)])
-    mean = (sums[ends] - sums[ends - g.lengths]) / np.maximum(g.lengths, 1)[:, None]
-    none = g.lengths == 0
-    return pa.table({"id": docs.column("id"), "n_tokens": pa.array(g.lengths), "target_loss": pa.array(mean[:, 1], mask=none), "background_loss": pa.array(mean[:, 0], mask=none)})
-
-
-def cross_entropy_difference(docs: DataFrame, target_ids: DataFrame, id_col: str = "doc_id", text_col: str = "text", weight: float = 0.8, add: float = 0.1, chunk_chars: int = 4_000_000) -> DataFrame:
+    edges = (np.arange(1, slices, dtype=object) * (1 << 64) // slices).astype(np.uint64)
+    for n, (keys, c) in enumerate(zip((grams.singles, grams.pairs), counts, strict=True), 1):
+        cuts = [0, *np.searchsorted(keys, edges).tolist(), len(keys)]
+        for s, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)):
+            if b > a:
+                rows.append((s, chunk, n, _pack(keys[a:b]), _pack(c[a:b, 0].astype(np.int32)), _pack(c[a:b, 1].astype(np.int32))))
+    kinds = (pa.int32(), pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.binary())
+    return pa.table([pa.array([r[i] for r in rows], k) for i, k in enumerate(kinds)], names=["slice", "chunk", "n", "keys", "background", "target"])
+
+
+def _add(rows: pa.Table) -> pa.Table:
+    """Totals of one slice: to each chunk those of its n-grams that other chunks have too; and, as chunk -1, how many
+    distinct single words there are and how often they occur."""
+    out = []
+    order, chunks = (np.array(rows.column(c)) for c in ("n", "chunk"))
+    blobs = {c: rows.column(c).to_pylist() for c in ("keys", "background", "target")}
+    for n in np.unique(order):
+        own = np.flatnonzero(order == n)
+        keys = [np.frombuffer(blobs["keys"][i], np.uint64) for i in own]
+        rest = np.stack([np.concatenate([np.frombuffer(blobs[c][i], np.int32) for i in own]).astype(float) for c in ("background", "target")], axis=1)
+        distinct, at, many = np.unique(np.concatenate(keys), return_inverse=True, return_counts=True)
+        total = np.stack([np.bincount(at, rest[:, j], len(distinct)) for j in (0, 1)], axis=1).astype(np.int64)
+        if n == 1:
+            out.append((-1, 0, b"", b"", b"", len(distinct), int(total[:, 0].sum()), int(total[:, 1].sum())))
+        shared, place = many > 1, 0
+        for i, k in zip(own, keys, strict=True):
+            mine = at[place : place + len(k)]
+            place += len(k)
+            mine = mine[shared[mine]]
+            if len(mine):
+                out.append((int(chunks[i]), int(n), _pack(distinct[mine]), _pack(total[mine, 0]), _pack(total[mine, 1]), 0, 0, 0))
+    kinds = (pa.int32(), pa.int32(), pa.binary(), pa.binary(), pa.binary(), pa.int64(), pa.int64(), pa.int64())
+    return pa.table([pa.array([r[i] for r in out], k) for i, k in enumerate(kinds)], names=["chunk", "n", "keys", "background", "target", "distinct", "all", "aim"])
+
+
+def _score(docs: pa.Table, shared: pa.Table, vocabulary: int, sizes: tuple[int, int], weight: float, add: float) -> pa.Table:
+    """Losses of one chunk's documents, from its own counts and the totals of what it shares with other chunks."""
+    if not docs.num_rows:
+        return pa.table({"id": docs.column("id"), "n_tokens": pa.array([], pa.int64()), "target_loss": pa.array([], pa.float64()), "background_loss": pa.array([], pa.float64())})
+    grams, counts = _read(docs)
+    for n, k, b, t in zip(*(shared.column(c).to_pylist() for c in ("n", "keys", "background", "target")), strict=True):
+        at = np.searchsorted((grams.singles, grams.pairs)[n - 1], np.frombuffer(k, np.uint64))
+        counts[n - 1][at, 0], counts[n - 1][at, 1] = np.frombuffer(b, np.int64), np.frombuffer(t, np.int64)
+    single, pair = counts
+    p = (single[grams.at] + add) / (np.array(sizes) + add * max(vocabulary, 1))
+    context = single[grams.before]
+    p = np.where(context > 0, weight * pair[grams.pair] / np.maximum(context, 1) + (1 - weight) * p, p)
+    sums = np.concatenate([np.zeros((1, 2)), np.cumsum(-np.log(p), axis=0)])
+    ends = np.cumsum(grams.sizes)
+    mean = (sums[ends] - sums[ends - grams.sizes]) / np.maximum(grams.sizes, 1)[:, None]
+    none = grams.lengths == 0
+    return pa.table({"id": docs.column("id"), "n_tokens": pa.array(grams.lengths), "target_loss": pa.array(mean[:, 1], mask=none), "background_loss": pa.array(mean[:, 0], mask=none)})
+
+
+def cross_entropy_difference(docs: DataFrame, target_ids: DataFrame, id_col: str = "doc_id", text_col: str = "text", weight: float = 0.8, add: float = 0.1, chunk_chars: int = 8_000_000) -> DataFrame:
     """(id, n_tokens, target_loss, background_loss, score) for each row.
 
     ``target_ids`` has the ids of the documents that make up the target.
@@ -146,14 +146,13 @@ def cross_entropy_difference(docs: DataFrame, target_ids: DataFrame, id_col: str
     kind = docs.schema[id_col].dataType.simpleString()
     chars = docs.agg(F.sum(F.length(text_col))).first()[0] or 0
     chunks = max(1, -(-chars // chunk_chars))
-    deal = lambda c: F.pmod(F.xxhash64(F.col(c).cast("string")), F.lit(chunks)).cast("int")
-    rows = docs.select(deal(id_col).alias("chunk"), F.col(id_col).alias("id"), F.col(text_col).alias("text"))
-    goal = target_ids.select(deal(id_col).alias("chunk"), F.col(id_col).cast(kind).alias("id")).filter(F.col("id").isNotNull()).distinct()
-    counted = rows.groupBy("chunk").cogroup(goal.groupBy("chunk")).applyInArrow(lambda d, t: _count(d, t), "chunk int, gram byte, key long, background long, target long")
-    counted = materialize(counted, "ngrams")
-    model = materialize(counted.groupBy("gram", "key").agg(F.sum("background").alias("background"), F.sum("target").alias("target")), "model")
-    sums = model.filter("gram = 1").agg(F.count("*"), F.sum("background"), F.sum("target")).first()
-    totals = (sums[0], (sums[1] or 0, sums[2] or 0))
-    slices = counted.select("chunk", "gram", "key").join(model, ["gram", "key"]).select("chunk", "gram", "key", "background", "target")
-    out = rows.groupBy("chunk").cogroup(slices.groupBy("chunk")).applyInArrow(lambda d, m: _score(d, m, totals, weight, add), f"id {kind}, n_tokens long, target_loss double, background_loss double")
+    goal = target_ids.select(F.col(id_col).cast(kind).alias("__g")).filter("__g is not null").distinct().withColumn("__hit", F.lit(True))
+    rows = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
+    rows = rows.join(goal, F.col("id") == F.col("__g"), "left").select(F.pmod(F.xxhash64(F.col("id").cast("string"), "text"), F.lit(chunks)).cast("int").alias("chunk"), "id", "text", F.coalesce("__hit", F.lit(False)).alias("hit"))
+    slices = -(-chunks // 3)
+    counted = rows.groupBy("chunk").applyInArrow(lambda d: _count(d, slices), f"slice int, chunk int, n int, {PACKED}")
+    totals = materialize(counted.groupBy("slice").applyInArrow(_add, f"chunk int, n int, {PACKED}, distinct long, all long, aim long"), "ngrams")
+    sums = totals.filter("chunk = -1").agg(F.sum("distinct"), F.sum("all"), F.sum("aim")).first()
+    vocabulary, sizes = sums[0] or 0, (sums[1] or 0, sums[2] or 0)
+    out = rows.groupBy("chunk").cogroup(totals.filter("chunk >= 0").drop("distinct", "all", "aim").groupBy("chunk")).applyInArrow(lambda d, m: _score(d, m, vocabulary, sizes, weight, add), f"id {kind}, n_tokens long, target_loss double, background_loss double")
     return out.select(F.col("id").alias(id_col), "n_tokens", "target_loss", "background_loss", (F.col("target_loss") - F.col("background_loss")).alias("score"))

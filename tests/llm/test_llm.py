@@ -236,41 +236,39 @@ def test_quality_rules(spark, odd, none):
 
 
 def test_cross_entropy(spark, odd, none):
-    texts = ["the cat sat", "the cat ran", "dog dog dog", "", None, "xyz"]
-    d, goal = frame(spark, texts), spark.createDataFrame([(0,), (1,), (None,)], "doc_id long")
-    got = {r.doc_id: r for r in cross_entropy.cross_entropy_difference(d, goal, chunk_chars=8).collect()}
+    texts = ["the cat sat", "The cat ran", "dog dog dog", "", None, "xyz", "the  cat\nsat"]
+    d, goal = frame(spark, texts), spark.createDataFrame([(0,), (1,), (1,), (None,)], "doc_id long")
 
     def model(own):
-        grams, ctx = Counter(), Counter()
+        one, two = Counter(), Counter()
         for t in own:
-            x = "\0\0\0" + (t or "")
-            for k in range(3, len(x)):
-                for n in range(1, 5):
-                    grams[x[k - n + 1 : k + 1]] += 1
-                    ctx[n, x[k - n + 1 : k]] += 1
-        return grams, ctx
+            x = ["<s>", *(t or "").lower().split(), "</s>"]
+            for a, b in zip(x[:-1], x[1:], strict=True) if len(x) > 2 else ():
+                one[b] += 1
+                two[a, b] += 1
+        one["<s>"] = one["</s>"]
+        return one, two
 
-    letters = set("".join(t or "" for t in texts))
+    back, aim = model(texts), model(texts[:2])
+    vocabulary = len(back[0]) - 1
 
     def loss(m, t):
-        grams, ctx = m
-        total, x = sum(v for (n, _), v in ctx.items() if n == 1), "\0\0\0" + t
-        out = []
-        for k in range(3, len(x)):
-            p = (grams[x[k]] + 0.1) / (total + 0.1 * len(letters))
-            for n in range(2, 5):
-                if ctx[n, x[k - n + 1 : k]]:
-                    p = 0.8 * grams[x[k - n + 1 : k + 1]] / ctx[n, x[k - n + 1 : k]] + 0.2 * p
-            out.append(-math.log(p))
+        one, two = m
+        total, x, out = sum(one.values()) - one["<s>"], ["<s>", *t.lower().split(), "</s>"], []
+        for a, b in zip(x[:-1], x[1:], strict=True):
+            p = (one[b] + 0.1) / (total + 0.1 * vocabulary)
+            out.append(-math.log(0.8 * two[a, b] / one[a] + 0.2 * p if one[a] else p))
         return sum(out) / len(out)
 
-    back, aim = model(texts), model(texts[:2])
-    for i, t in enumerate(texts):
-        if t:
-            assert abs(got[i].background_loss - loss(back, t)) < 1e-9 and abs(got[i].target_loss - loss(aim, t)) < 1e-9
-        else:
-            assert got[i].n_tokens == 0 and got[i].score is None
-    assert cross_entropy.cross_entropy_difference(odd, goal).count() == len(ODD) + 2
+    for chunk in (4, 10**6):  # many chunks and one give the same
+        got = {r.doc_id: r for r in cross_entropy.cross_entropy_difference(d, goal, chunk_chars=chunk).collect()}
+        for i, t in enumerate(texts):
+            if t:
+                assert abs(got[i].background_loss - loss(back, t)) < 1e-9 and abs(got[i].target_loss - loss(aim, t)) < 1e-9
+                assert got[i].n_tokens == len(t.split())
+            else:
+                assert got[i].n_tokens == 0 and got[i].score is None
+    assert cross_entropy.cross_entropy_difference(odd, goal, chunk_chars=500).count() == len(ODD) + 2
     assert cross_entropy.cross_entropy_difference(none, goal).count() == 0
 
 
