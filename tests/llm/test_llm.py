@@ -250,7 +250,7 @@ def test_cross_entropy(spark, odd, none):
         return one, two
 
     back, aim = model(texts), model(texts[:2])
-    vocabulary = len(back[0]) - 1
+    vocabulary = 50
 
     def loss(m, t):
         one, two = m
@@ -261,7 +261,7 @@ def test_cross_entropy(spark, odd, none):
         return sum(out) / len(out)
 
     for chunk in (4, 10**6):  # many chunks and one give the same
-        got = {r.doc_id: r for r in cross_entropy.cross_entropy_difference(d, goal, chunk_chars=chunk).collect()}
+        got = {r.doc_id: r for r in cross_entropy.cross_entropy_difference(d, goal, vocabulary=50, chunk_chars=chunk).collect()}
         for i, t in enumerate(texts):
             if t:
                 assert abs(got[i].background_loss - loss(back, t)) < 1e-9 and abs(got[i].target_loss - loss(aim, t)) < 1e-9
