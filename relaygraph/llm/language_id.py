@@ -5,8 +5,8 @@ embedding table.  A text is the average of its features' embeddings; a linear la
 layers are linear, prediction reads a table of the features' shares in the logits.  Features of a whole text are
 hashed by array operations, with no loop over words.
 
-Training reads at most ``sample`` labelled rows (a documented bound; the rows with the smallest hashes), prediction
-reads every whole text.  A tenth of the sample calibrates: a temperature is fitted to it, and the rejection threshold
+Training reads the whole texts of at most ``sample`` labelled rows (a documented bound; the rows with the smallest
+hashes), which meet on the driver; prediction reads every whole text.  A tenth of the sample calibrates: a temperature is fitted to it, and the rejection threshold
 is the smallest score above which its predictions reach ``precision``.
 
 Defined results: text null or without a letter gives ``und`` with score 0; no labelled rows give ``und`` for all;
@@ -89,17 +89,18 @@ def softmax(x: np.ndarray) -> np.ndarray:
 
 
 def train(texts: list[str], langs: list[str], dim: int = 16, window: int = 400, epochs: int = 4, rate: float = 4.0, precision: float = 0.99, seed: int = 7) -> LanguageModel:
-    """SGD over windows of ``window`` characters; every tenth text only calibrates."""
+    """SGD over all windows of ``window`` characters of the texts; every tenth text only calibrates."""
     names = sorted(set(langs))
     rng = np.random.default_rng(seed)
     model = LanguageModel(names, rng.uniform(-1, 1, (BUCKETS, dim)) / dim, np.zeros((dim, len(names))), np.zeros(len(names)))
-    parts, y = [], []
+    parts, y, weight = [], [], []
     for k, (text, lang) in enumerate(zip(texts, langs, strict=True)):
-        for at in rng.integers(0, max(1, len(text) - window + 1), 2) if k % 10 != 9 else ():
-            if len(ids := features(text[at : at + window])):
-                parts.append(ids)
-                y.append(names.index(lang))
-    y = np.array(y, dtype=int)
+        if k % 10 != 9:
+            own = [ids.astype(np.uint16) for at in range(0, len(text), window) if len(ids := features(text[at : at + window]))]
+            parts += own
+            y += [names.index(lang)] * len(own)
+            weight += [len(own) ** -0.5] * len(own)  # long texts count more than short ones, but not in proportion
+    y, weight = np.array(y, dtype=int), np.array(weight) / max(np.mean(weight) if weight else 1.0, 1e-12)
     for epoch in range(epochs):
         order = rng.permutation(len(parts))
         for lo in range(0, len(order), 64):
@@ -109,6 +110,7 @@ def train(texts: list[str], langs: list[str], dim: int = 16, window: int = 400,
             hidden = np.add.reduceat(model.table[ids] * share[:, None], np.cumsum(n) - n)
             err = softmax(hidden @ model.weights + model.bias)
             err[np.arange(len(own)), y[own]] -= 1
+            err *= weight[own][:, None]
             step = rate * (1 - epoch / epochs)
             pull = np.repeat(step * (err @ model.weights.T), n, axis=0) * share[:, None]
             model.weights -= step / len(own) * hidden.T @ err
@@ -145,10 +147,7 @@ def fit(docs: DataFrame, learn: Column, id_col: str = "doc_id", text_col: str =
     if most is None:
         return LanguageModel([], None, None, np.zeros(0))
     h = F.xxhash64(F.col(id_col).cast("string"), lang_col)
-    size = F.length(text_col)
-    spread = F.array_join(F.transform(F.sequence(F.lit(0), F.lit(9)), lambda i: F.substring(F.col(text_col), (1 + i * F.floor((size - 2_000) / 9)).cast("int"), F.lit(2_000))), "\n")
-    part = F.when(size <= 20_000, F.col(text_col)).otherwise(spread)  # of longer texts ten parts from begin to end
-    got = rows.filter(h <= F.lit(most)).select(h.alias("h"), part.alias("t"), F.col(lang_col).alias("l")).orderBy("h", "t").limit(sample).collect()
+    got = rows.filter(h <= F.lit(most)).select(h.alias("h"), F.col(text_col).alias("t"), F.col(lang_col).alias("l")).orderBy("h", "t").limit(sample).collect()
     return train([r.t for r in got], [r.l for r in got], **options)
 
 

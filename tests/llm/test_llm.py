@@ -146,7 +146,7 @@ def points(spark):
 
 def test_vector_dedup(spark, points):
     got = {r.vec_id: r for r in vector_dedup.near_vectors(vectors(spark, points), 0.93, cell_rows=30, block=16).collect()}
-    ok = {r[0]: np.array(r[1]) / np.linalg.norm(r[1]) for r in points if r[0] < 202}
+    assert vector_dedup.cells_for(200, 2048) == 6 and vector_dedup.cells_for(10**6, 2048) == 489
     ok = {i: np.float64(np.float32(r[1])) for i, r in ((r[0], r) for r in points if r[0] < 202)}
     ok = {i: v / np.linalg.norm(v) for i, v in ok.items()}
     label = {r[0]: r[2] for r in points}
@@ -162,7 +162,15 @@ def test_vector_dedup(spark, points):
 
 def test_vector_search(spark, points):
     v = vectors(spark, points)
-    got = vector_search.nearest(v, v.filter("vec_id % 50 = 0"), lists=4, recall=1.0).collect()
+    for options in ({"lists": 4, "recall": 1.0, "sample": 40, "block": 16, "query_block": 2}, {}):
+        found_nearest(points, vector_search.nearest(v, v.filter("vec_id % 50 = 0"), **options).collect())
+    lone = [(1, [1.0, 0.0], 0, 0, ""), (50, [1.0, 1.0], 0, 0, ""), (2, [1.0, 0.0, 0.0], 0, 0, ""), (3, [0.0, 2.0, 0.0], 0, 0, ""), (100, [0.0, 1.0, 0.0], 0, 0, "")]
+    few = vector_search.nearest(vectors(spark, lone), vectors(spark, lone).filter("vec_id % 50 = 0")).collect()
+    assert sorted((r.query_id, r["rank"], r.vec_id) for r in few) == [(50, 1, 1), (100, 1, 3), (100, 2, 2)]
+    assert vector_search.nearest(vectors(spark, []), v).count() == 0
+
+
+def found_nearest(points, got):
     x = {r[0]: np.float64(np.float32(r[1])) for r in points if r[0] < 203}
     hit = total = 0
     for q in (0, 50, 100, 200):
@@ -172,7 +180,6 @@ def test_vector_search(spark, points):
         assert [r["rank"] for r in mine] == [1, 2, 3, 4, 5] and all(abs(r.score - cos[r.vec_id]) < 1e-12 for r in mine)
         hit, total = hit + len({r.vec_id for r in mine} & set(best)), total + 5
     assert hit / total >= 0.9 and {r.query_id for r in got} == {0, 50, 100, 200}
-    assert vector_search.nearest(vectors(spark, []), v).count() == 0
 
 
 def test_mixing(spark, odd, none):
