@@ -11,9 +11,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .compress import cliques, engine, gaps
-from .linalg.spmv import as_operator, relay_spmv, sparse, spmv
-from .model import LinkGraph, RelayGraph
-from .rank.hits import hits
+from .iterate import settled
+from .linalg.spmv import as_operator, explain_levels, relay_spmv, sparse, spmv
+from .measure.measures import sketch_error
+from .model import LinkGraph, RelayGraph, degrees
+from .rank.hits import focused_graph, hits
 from .rank.pagerank import pagerank
 from .rank.salsa import salsa, salsa_exact
 from .reach import reach
@@ -160,7 +162,7 @@ def q_pagerank(s, d, name, steps, compressed):
 
 
 def q_pagerank_chain(s, d, name, norm):
-    return pagerank(relay(s, d, name), method="chain", norm=norm, tol=1e-7, max_iter=80).scores.select("id", _r("score", 6))
+    return settled(pagerank(relay(s, d, name), method="chain", norm=norm, tol=1e-9, max_iter=400)).scores.select("id", _r("score", 6))
 
 
 def q_ppr(s, d, name, steps):
@@ -170,7 +172,35 @@ def q_ppr(s, d, name, steps):
 
 def q_ppr_push(s, d, name):
     seeds = plain(s, d, name).nodes.filter("id < 1").select("id", F.lit(1.0).alias("x"))
-    return walks.ppr_push(relay(s, d, name), seeds, eps=1e-4)[0].select("id", _r("p"))
+    c = relay(s, d, name)
+    pushed = walks.ppr_push(c, seeds, eps=1e-4)[0].select("id", "p")
+    exact = settled(pagerank(c, jump=seeds, tol=1e-9, max_iter=400, dangling="drop")).scores
+    rest = degrees(c).join(exact, "id").join(pushed, "id", "left").withColumn("p", F.coalesce("p", F.lit(0.0)))
+    #: Pushing stops with at most eps * degree at each node, so it lacks no more than what these would still bring.
+    return rest.select("id", ((F.col("p") <= F.col("score") + 1e-7) & (F.col("score") - F.col("p") <= 1e-4 * F.greatest(F.col("indeg") + F.col("outdeg"), F.lit(1)))).alias("within"))
+
+
+def q_auto(s, d, name):
+    return settled(pagerank(relay(s, d, name), method="auto", tol=1e-9, max_iter=400)).scores.select("id", _r("score", 6))
+
+
+def q_focused(s, d, name):
+    g = focused_graph(relay(s, d, name), plain(s, d, name).nodes.filter("id = 0"), 1, 1_000_000)
+    return g.edges.select("src", "dst")
+
+
+def q_extended(s, d, name):
+    """Sums of relays' values, weighted by the real nodes that they lead to: all that passes through any relay's level."""
+    c = relay(s, d, name)
+    y = relay_spmv(c, _x(plain(s, d, name)), extend=True)
+    down = y.filter("id < 0").withColumnRenamed("x", "v").join(c.nodes.select("id", "lambda", "delta"), "id")
+    return s.createDataFrame([(down.filter("v < 0 or v > lambda * 96").count(), int(y.filter("id >= 0").agg(F.sum("x")).first()[0]))], "wrong_relays long, total long")
+
+
+def q_levels(s, d, name):
+    c = relay(s, d, name)
+    one, three = explain_levels(c), explain_levels(c, close=True)
+    return s.createDataFrame([(one["shuffles"] <= one["levels"] + 1, three["shuffles"] <= 3)], "one_a_level boolean, three_closed boolean")
 
 
 def q_hits(s, d, name, steps, compressed):
@@ -178,7 +208,7 @@ def q_hits(s, d, name, steps, compressed):
 
 
 def q_salsa(s, d, name, method):
-    r = salsa(_pick(s, d, name, method != "plain"), method=method, tol=1e-7, max_iter=60)
+    r = settled(salsa(_pick(s, d, name, method != "plain"), method=method, tol=1e-8, max_iter=400))
     return r.scores.select("id", _r("authority", 6), _r("hub", 6))
 
 
@@ -196,7 +226,8 @@ def q_neighbours(s, d, name, hops):
 
 
 def q_hll(s, d, name, hops):
-    return reach.neighbourhood_hll(plain(s, d, name), hops)
+    r = sketch_error(reach.neighbourhood_hll(plain(s, d, name), hops), reach.neighbourhood_exact(plain(s, d, name), hops))
+    return s.createDataFrame([(r["mean"] < 0.03, r["p95"] < 0.08)], "mean_small boolean, p95_small boolean")
 
 
 def q_bfs(s, d, name):
@@ -208,7 +239,11 @@ def q_components(s, d, name, kind):
 
 
 def q_matching(s, d, name):
-    return reach.maximal_matching(plain(s, d, name))
+    g = plain(s, d, name)
+    m = reach.maximal_matching(g)
+    used = m.selectExpr("src as id").unionByName(m.selectExpr("dst as id"))
+    free = g.edges.join(used.selectExpr("id as src"), "src", "left_anti").join(used.selectExpr("id as dst"), "dst", "left_anti")
+    return s.createDataFrame([(used.groupBy("id").count().filter("count > 1").count(), m.join(g.edges, ["src", "dst"], "left_anti").count(), free.count())], "used_twice long, no_links long, can_be_added long")
 
 
 def q_apsp(s, d, name):
@@ -216,31 +251,44 @@ def q_apsp(s, d, name):
 
 
 def q_cores(s, d, name):
-    return reach.cores(relay(s, d, name), 3, 3)
+    c = relay(s, d, name)
+    found = reach.cores(c, 3, 3).select("vid")
+    #: Every relay of the first phase is a biclique of the original graph: each of its pairs must be a link.
+    own = c.bicliques.filter("phase = 1").join(found, "vid")
+    pairs = own.filter("side = 's'").selectExpr("vid", "id as src").join(own.filter("side = 't'").selectExpr("vid", "id as dst"), "vid")
+    return s.createDataFrame([(found.count() > 0, pairs.join(plain(s, d, name).edges, ["src", "dst"], "left_anti").count())], "any boolean, no_links long")
 
 
 def q_eigen(s, d, name):
-    v = power.eigenvectors(relay(s, d, name), 1, 1e-5, 40).values
+    v = power.eigenvectors(relay(s, d, name), 1, 1e-6, 200).settled().values
     return s.createDataFrame([(round(v[0], 3),)], "value double")
 
 
 def q_singular(s, d, name):
-    v = power.singular_vectors(relay(s, d, name), 1, 1e-6, 30).values
+    v = power.singular_vectors(relay(s, d, name), 1, 1e-6, 300).settled().values
     return s.createDataFrame([(round(v[0], 4),)], "sigma double")
 
 
 def q_dense(s, d, name):
-    return s.createDataFrame([power.dense_subgraph(plain(s, d, name), max_iter=10)], "density double, sources int, targets int")
+    g = plain(s, d, name)
+    density, _, _ = power.dense_subgraph(g, max_iter=100)
+    top = power.singular_vectors(g, 1, 1e-4, 200).settled().values[0]
+    ends = g.edges.agg(F.count_distinct("src"), F.count_distinct("dst"), F.count("*")).first()
+    return s.createDataFrame([(density >= ends[2] / (ends[0] * ends[1]) ** 0.5 * 0.999, density <= top * 1.001)], "not_below_whole boolean, not_above_sigma boolean")
 
 
 def q_laplacian(s, d, name):
-    return power.spectral_partition(relay(s, d, name), max_iter=15)
+    """The graph falls into pieces, so the best prefix of the vector has no links to the rest."""
+    g = plain(s, d, name)
+    side = power.spectral_partition(relay(s, d, name), "sweep", tol=1e-6, max_iter=200)
+    cut = g.edges.join(side.selectExpr("id as src", "side as a"), "src").join(side.selectExpr("id as dst", "side as b"), "dst").filter("a <> b")
+    return s.createDataFrame([(cut.count(), side.select("side").distinct().count())], "cut long, sides long")
 
 
 def q_labels(s, d, name):
     g = plain(s, d, name)
     known = graphs.load(s, d, "embeddings").filter("vec_id % 10 = 0").select(graphs.key("v", "vec_id").alias("ext"), F.col("label").cast("string").alias("label"))
-    return power.propagate_labels(relay(s, d, name), g.nodes.join(known, "ext").select("id", "label"), steps=3).select("id", "label", _r("score"))
+    return power.propagate_labels(relay(s, d, name), g.nodes.join(known, "ext").select("id", "label"), steps=3).select("id", "label")
 
 
 def q_community(s, d, name):
@@ -257,7 +305,11 @@ def q_sizes(s, d, names):
 
 
 def q_phases(s, d, name):
-    return s.createDataFrame([(x["phase"], x["bicliques"], x["edges_after"]) for x in relay(s, d, name).log], "phase int, bicliques long, edges_after long")
+    c = relay(s, d, name)
+    size = c.bicliques.groupBy("phase", "vid").agg(F.count_if(F.col("side") == "s").alias("s"), F.count_if(F.col("side") == "t").alias("t"))
+    saved = {r.phase: r.n for r in size.groupBy("phase").agg(F.sum(F.col("s") * F.col("t") - F.col("s") - F.col("t")).alias("n")).collect()}
+    wrong = [b for a, b in zip(c.log[:-1], c.log[1:], strict=True) if a["edges_after"] - b["edges_after"] != saved.get(b["phase"])]
+    return s.createDataFrame([(c.log[0]["edges_after"], len(c.log) > 1, len(wrong))], "links long, saves boolean, wrong_phases int")
 
 
 def q_gaps(s, d, name):
@@ -324,6 +376,7 @@ def queries() -> dict:
     q["walk_3_web"] = partial(q_walk, name="web", steps=3)
     q["pagerank_plain_web"] = partial(q_pagerank, name="web", steps=10, compressed=False)
     q["pagerank_relay_web"] = partial(q_pagerank, name="web", steps=10, compressed=True)
+    q |= {"pagerank_auto_web": partial(q_auto, name="web"), "hits_focused_web": partial(q_focused, name="web"), "salsa_exact_nav": partial(q_salsa_exact, name="nav"), "extended_multiply_web": partial(q_extended, name="web"), "levels_web": partial(q_levels, name="web"), "components_strong_web": partial(q_components, name="web", kind="strong")}
     q["pagerank_chain_market"] = partial(q_pagerank_chain, name="market", norm="stochastic")
     q["pagerank_linear_trade"] = partial(q_pagerank_chain, name="trade", norm="linear")
     q["ppr_relay_web"] = partial(q_ppr, name="web", steps=8)
@@ -370,6 +423,22 @@ def oracle_sql() -> dict[str, str]:
     o["sparse_multiply_web"] = g("web", "SELECT dst AS id, count(*) AS x FROM e WHERE src < 5 GROUP BY 1")
     o["walk_3_web"] = walk_sql("web", 3)
     o["pagerank_plain_web"] = o["pagerank_relay_web"] = pagerank_sql("web", 10, 8)
+    o["ppr_push_web"] = g("web", "SELECT id, true AS within FROM v")
+    o["pagerank_auto_web"] = pagerank_sql("web", 110, 6)
+    o["hits_focused_web"] = g("web", ", k AS (SELECT 0 AS id UNION SELECT dst FROM e WHERE src = 0 UNION SELECT src FROM e WHERE dst = 0)\nSELECT src, dst FROM e WHERE src IN (SELECT id FROM k) AND dst IN (SELECT id FROM k)")
+    o["extended_multiply_web"] = g("web", "SELECT 0::BIGINT AS wrong_relays, CAST(sum(src % 97) AS BIGINT) AS total FROM e")
+    o["levels_web"] = "SELECT true AS one_a_level, true AS three_closed"
+    o["neighbour_hll_web"] = "SELECT true AS mean_small, true AS p95_small"
+    o["matching_trade"] = "SELECT 0::BIGINT AS used_twice, 0::BIGINT AS no_links, 0::BIGINT AS can_be_added"
+    o["cores_market"] = "SELECT true AS any, 0::BIGINT AS no_links".replace("any", '"any"')
+    o["dense_trade"] = "SELECT true AS not_below_whole, true AS not_above_sigma"
+    o["partition_cluster"] = "SELECT 0::BIGINT AS cut, 2::BIGINT AS sides"
+    o["labels_cluster"] = g("cluster", "SELECT v.id, CAST(m.label AS VARCHAR) AS label FROM v JOIN embeddings m ON v.ext = 'v' || m.vec_id WHERE m.label IN (SELECT label FROM embeddings JOIN v ON ext = 'v' || vec_id WHERE vec_id % 10 = 0)")
+    o["community_site"] = g("site", "SELECT id, 0.0::DOUBLE AS conductance FROM (SELECT 0 AS id UNION SELECT dst FROM e WHERE src = 0)")
+    o["phases_web"] = g("web", "SELECT count(*) AS links, true AS saves, 0::INT AS wrong_phases FROM e")
+    o["components_strong_web"] = f"WITH RECURSIVE {with_graph('web')}, r AS (SELECT id AS a, id AS b FROM v UNION SELECT r.a, e.dst FROM r JOIN e ON e.src = r.b)\nSELECT x.a AS id, min(x.b) AS component FROM r x JOIN r y ON x.a = y.b AND x.b = y.a GROUP BY 1"
+    half = "SELECT s.id, s.c, (na / (SELECT count(*) FROM d WHERE indeg > 0) + nh / (SELECT count(*) FROM d WHERE outdeg > 0)) / 2 AS m, n FROM s JOIN t USING (c)"
+    o["salsa_exact_nav"] = f"WITH RECURSIVE {with_graph('nav')}, r AS (SELECT id, id AS c FROM v UNION SELECT b.dst, r.c FROM r JOIN (SELECT src, dst FROM e UNION ALL SELECT dst, src FROM e) b ON b.src = r.id), s AS MATERIALIZED (SELECT id, min(c) AS c FROM r GROUP BY 1), t AS (SELECT c, count(*) FILTER (indeg > 0)::DOUBLE AS na, count(*) FILTER (outdeg > 0)::DOUBLE AS nh, sum(indeg) AS n FROM s JOIN d USING (id) GROUP BY 1)\nSELECT id, round(m * indeg / n, 8) AS authority, round(m * outdeg / n, 8) AS hub FROM d JOIN ({half}) USING (id)"
     o["pagerank_chain_market"] = pagerank_sql("market", 80, 6)
     o["pagerank_linear_trade"] = pagerank_sql("trade", 80, 6)
     o["ppr_relay_web"] = pagerank_sql("web", 8, 8, "CASE WHEN id < 5 THEN 0.2 ELSE 0.0 END::DOUBLE")

@@ -149,6 +149,17 @@ def near_edges(g: Graph, ids: list[int], direction: str = "out") -> DataFrame:
     return out if direction == "out" else out.selectExpr("dst as src", "src as dst")
 
 
+def links_at(g: Graph, nodes: DataFrame, direction: str = "out", limit: int = 1_000) -> DataFrame:
+    """(src, dst) of all links from (or to) ``nodes`` (id), written; more than ``limit`` nodes are joined."""
+    from ..compress.engine import decompress
+
+    ids = _few(nodes, limit)
+    if ids is not None:
+        return materialize(near_edges(g, ids, direction), "links")
+    e, end = decompress(g) if isinstance(g, RelayGraph) else g.edges, "src" if direction == "out" else "dst"
+    return materialize(e.join(nodes.selectExpr(f"id as {end}"), end, "left_semi").select("src", "dst"), "links")
+
+
 class Operator:
     """A multiplier that algorithms use without knowing whether the graph is compressed."""
 

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..iterate import run
 from ..linalg.layout import prepare
-from ..linalg.spmv import as_operator
+from ..linalg.spmv import as_operator, links_at
 from ..model import Graph, LinkGraph
 from ..storage import materialize, materialize_with, tidy
 from .common import RankResult
@@ -46,18 +46,16 @@ def _alternate(g: Graph, tol: float, max_iter: int, norm: str) -> RankResult:
     return RankResult(last.select("id", F.col("a").alias("authority"), (F.col("h") / F.lit(n)).alias("hub")), report)
 
 
+@tidy
 def focused_graph(g: Graph, root: DataFrame, hops: int = 1, max_in: int = 50) -> LinkGraph:
     """The graph around a query's root set (id): nodes it links to, up to ``max_in`` nodes that link to each of its
-    nodes (smallest ids), and all links among them."""
-    from ..compress.engine import decompress
-
-    e = g.edges if isinstance(g, LinkGraph) else materialize(decompress(g), "edges")
+    nodes (smallest ids), and all links among them. Up to 1,000 nodes at a time are looked up near them only."""
     found = materialize(root.select("id").distinct(), "root")
     for _ in range(hops):
-        out = e.join(found.withColumnRenamed("id", "src"), "src", "left_semi").select(F.col("dst").alias("id"))
-        near = e.join(found.withColumnRenamed("id", "dst"), "dst", "left_semi")
+        out, into = links_at(g, found, "out"), links_at(g, found, "in")
         place = F.row_number().over(Window.partitionBy("dst").orderBy("src"))
-        into = near.withColumn("n", place).filter(F.col("n") <= max_in).select(F.col("src").alias("id"))
-        found = materialize(found.unionByName(out).unionByName(into).distinct(), "root")
+        into = into.withColumn("n", place).filter(F.col("n") <= max_in)
+        found = materialize(found.unionByName(out.selectExpr("dst as id")).unionByName(into.selectExpr("src as id")).distinct(), "root")
     names = g.nodes if isinstance(g, LinkGraph) else g.names
-    return LinkGraph(e, names).induced(found)
+    own = links_at(g, found, "out").join(found.selectExpr("id as dst"), "dst", "left_semi").select("src", "dst")
+    return LinkGraph(materialize(own, "edges"), materialize(names.join(found, "id", "left_semi"), "nodes"))

@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..linalg import vectors as vec
-from ..linalg.spmv import as_operator
-from ..model import Graph, LinkGraph, degrees
-from ..storage import materialize
+from ..iterate import NotConverged
+from ..linalg.layout import prepare
+from ..linalg.spmv import as_operator, multiply
+from ..model import Graph, LinkGraph, degrees, node_ids
+from ..storage import discard, materialize, materialize_with, partitions, tidy
 
 
 @dataclass
@@ -21,69 +23,143 @@ class Spectrum:
     vectors: list[DataFrame]
     residuals: list[float]
     left: list[DataFrame] | None = None
+    converged: bool = False
+    iterations: int = 0
+    trace: list[float] = field(default_factory=list)
 
+    def settled(self) -> Spectrum:
+        if not self.converged:
+            raise NotConverged(f"residuals {self.residuals} after {self.iterations} steps")
+        return self
 
-def start_vector(ids: DataFrame, salt: int) -> DataFrame:
-    """A fixed vector without symmetries: 1 + (id * (salt + 7) mod 13)."""
-    return ids.select("id", (F.lit(1.0) + F.pmod(F.col("id") * (salt + 7), F.lit(13))).cast("double").alias("x"))
 
+def _combined(y: DataFrame, w: np.ndarray, shift: np.ndarray | None = None) -> DataFrame:
+    """Columns x0.. of the vectors (y - shift) w."""
+    k, r = w.shape
+    off = shift if shift is not None else np.zeros(k)
+    return y.selectExpr("id", *[" + ".join(f"(y{i} - ({float(off[i])!r}D)) * ({float(w[i, j])!r}D)" for i in range(k)) + f" as x{j}" for j in range(r)])
 
-def _power(apply, ids: DataFrame, m: int, tol: float, max_iter: int, known: list[DataFrame] = ()) -> Spectrum:
-    found, values, residuals = list(known), [], []
-    for k in range(m):
-        x = materialize(vec.normalized(vec.project_out(start_vector(ids, k), found)), "vector")
-        value = residual = 0.0
-        for _ in range(max_iter):
-            y = materialize(vec.project_out(apply(x), found), "vector")
-            value = vec.dot(x, y)
-            residual = vec.norm2(vec.axpy(-value, x, y))
-            x = materialize(vec.normalized(y), "vector")
-            if residual <= tol * max(abs(value), 1.0):
-                break
-        found.append(x)
-        values.append(value)
-        residuals.append(residual)
-    return Spectrum(values, found[len(known) :], residuals)
+
+@tidy
+def _subspace(apply, ids: DataFrame, m: int, tol: float, max_iter: int, buckets: int, extra: int = 6, centered: bool = False) -> Spectrum:
+    """Top ``m`` eigenpairs of the symmetric operator ``apply`` by block iteration with Rayleigh-Ritz values.
+
+    A step is one job: it writes the block's images and observes all inner products, of which the driver gets a few
+    dozen numbers. ``centered`` keeps to vectors that sum to zero.
+    """
+    n = ids.count()
+    if not n:
+        return Spectrum([], [], [], converged=True)
+    b = min(m + extra, n)
+    m = min(m, b)
+    mark = lambda i: F.lit(1.0) + F.pmod(F.xxhash64("id", F.lit(i)), F.lit(1009)) / 1009.0
+    spark, bucket = ids.sparkSession, ("id", buckets)
+    cols = [f"y{i}" for i in range(b)]
+    grams = lambda c: {f"g{i}_{j}": F.expr(f"sum({c}{i} * {c}{j})") for i in range(b) for j in range(i, b)} | {f"s{i}": F.expr(f"sum({c}{i})") for i in range(b)}
+
+    def frame(seen: dict, r: int) -> tuple[np.ndarray, np.ndarray]:
+        g = np.array([[float(seen[f"g{min(i, j)}_{max(i, j)}"] or 0.0) for j in range(r)] for i in range(r)])
+        return g, np.array([float(seen[f"s{i}"] or 0.0) for i in range(r)])
+
+    with partitions(spark, buckets):
+        y, seen = materialize_with(ids.select("id", *[mark(i).alias(c) for i, c in enumerate(cols)]).repartition(buckets, "id"), "block", bucket, **grams("y"))
+        g, sums = frame(seen, b)
+        out = Spectrum([], [], [])
+        for step in range(1, max_iter + 1):
+            mean = sums / n if centered else np.zeros(b)
+            g = g - n * np.outer(mean, mean)
+            size, u = np.linalg.eigh(g)
+            good = size > 1e-13 * max(size.max(), 1e-300)
+            x = _combined(y, u[:, good] / np.sqrt(size[good]), mean)
+            b = int(good.sum())
+            m = min(m, b)
+            image = apply(x).selectExpr("id as __i", *[f"x{i} as y{i}" for i in range(b)])
+            both = x.join(image, F.expr("id = __i"), "left").selectExpr("id", *[f"x{i}" for i in range(b)], *[f"coalesce(y{i}, 0D) as y{i}" for i in range(b)])
+            ask = grams("y") | {f"h{i}_{j}": F.expr(f"sum(x{i} * y{j})") for i in range(b) for j in range(i, b)}
+            new, seen = materialize_with(both, "block", bucket, **ask)
+            g, sums = frame(seen, b)
+            h = np.array([[float(seen[f"h{min(i, j)}_{max(i, j)}"] or 0.0) for j in range(b)] for i in range(b)])
+            value, vector = np.linalg.eigh(h)
+            value, vector = value[::-1], vector[:, ::-1]
+            miss = [float(max(vector[:, k] @ g @ vector[:, k] - value[k] ** 2, 0.0)) ** 0.5 for k in range(m)]
+            out.values, out.residuals, out.iterations = [float(v) for v in value[:m]], miss, step
+            out.trace.append(max(miss))
+            discard(y)
+            y = new.select("id", *[f"y{i}" for i in range(b)])
+            out.converged = all(r <= tol * max(abs(v), 1.0) for r, v in zip(miss, value, strict=False))
+            if out.converged or step == max_iter:
+                kept = materialize(new.selectExpr("id", *[" + ".join(f"x{i} * ({float(vector[i, k])!r}D)" for i in range(b)) + f" as v{k}" for k in range(m)]), "vectors")
+                out.vectors = [kept.selectExpr("id", f"v{k} as x") for k in range(m)]
+                return out
+    return out
+
+
+def _full(ids: DataFrame, y: DataFrame) -> DataFrame:
+    cols = [c for c in y.columns if c != "id"]
+    return ids.join(y, "id", "left").selectExpr("id", *[f"coalesce({c}, 0D) as {c}" for c in cols])
+
+
+def is_symmetric(g: Graph) -> bool:
+    """Whether each link has its opposite; a compressed graph is asked by products with two hashed vectors."""
+    if isinstance(g, LinkGraph):
+        return g.is_symmetric()
+    x = node_ids(g).select("id", *[F.pmod(F.xxhash64("id", F.lit(i)), F.lit(1 << 30)).alias(f"x{i}") for i in range(2)])
+    one, two = multiply(g, x), multiply(g, x, "in").withColumnsRenamed({"x0": "z0", "x1": "z1"})
+    return one.join(two, "id", "full").filter("not (x0 <=> z0 and x1 <=> z1)").limit(1).count() == 0
 
 
 def eigenvectors(g: Graph, m: int = 1, tol: float = 1e-6, max_iter: int = 100) -> Spectrum:
-    """Top eigenvectors of a symmetric graph by the power method; found ones are projected out."""
-    if isinstance(g, LinkGraph) and not g.is_symmetric():
-        raise ValueError("projecting found vectors out needs a symmetric graph; use singular_vectors")
-    op = as_operator(g)
-    return _power(lambda x: op.full(op.t(x)), op.ids, m, tol, max_iter)
+    """Top eigenvectors of a symmetric graph by block iteration."""
+    if not is_symmetric(g):
+        raise ValueError("orthogonal eigenvectors need a symmetric graph; use singular_vectors")
+    op, lay = as_operator(g), prepare(g, "out")
+    return _subspace(op.t, op.ids, m, tol, max_iter, lay.buckets)
 
 
 def laplacian_vectors(g: Graph, m: int = 1, tol: float = 1e-6, max_iter: int = 200) -> Spectrum:
-    """Smallest eigenvectors of D - E but the constant one, by the power method on c I - (D - E)."""
-    op, d = as_operator(g), materialize(degrees(g).select("id", "outdeg"), "degrees")
+    """Smallest eigenvectors of D - E but the constant one, by block iteration on c I - (D - E)."""
+    if not is_symmetric(g):
+        raise ValueError("the Laplacian needs a symmetric graph")
+    op, lay = as_operator(g), prepare(g, "out")
+    with partitions(g.edges.sparkSession, lay.buckets):
+        d = materialize(degrees(g).select("id", "outdeg").repartition(lay.buckets, "id"), "degrees", bucket=("id", lay.buckets))
     c = 2.0 * float(d.agg(F.max("outdeg")).first()[0] or 1)
-    n = float(max(op.ids.count(), 1))
-    flat = op.ids.select("id", F.lit(1 / n**0.5).alias("x"))
 
     def apply(x: DataFrame) -> DataFrame:
-        y = op.t(x).withColumnRenamed("x", "y")
-        return x.join(d, "id").join(y, "id", "left").select("id", ((F.lit(c) - F.col("outdeg")) * F.col("x") + F.coalesce("y", F.lit(0.0))).alias("x"))
+        cols = [k for k in x.columns if k != "id"]
+        y = op.t(x).withColumnsRenamed({k: f"e{k}" for k in cols})
+        return x.join(d, "id").join(y, "id", "left").selectExpr("id", *[f"({c!r}D - outdeg) * {k} + coalesce(e{k}, 0D) as {k}" for k in cols])
 
-    s = _power(apply, op.ids, m, tol, max_iter, [flat])
-    return Spectrum([c - v for v in s.values], s.vectors, s.residuals)
+    s = _subspace(apply, op.ids, m, tol, max_iter, lay.buckets, centered=True)
+    s.values = [c - v for v in s.values]
+    return s
 
 
-def spectral_partition(g: Graph, cut: str = "median", tol: float = 1e-4, max_iter: int = 100) -> DataFrame:
-    """(id, side) by the second Laplacian vector: above the median, or by sign."""
-    if cut not in ("median", "sign"):
-        raise ValueError(f"unknown cut {cut!r}; there are median and sign")
+def spectral_partition(g: Graph, cut: str = "median", tol: float = 1e-4, max_iter: int = 100, k: int = 2) -> DataFrame:
+    """(id, side) by the second Laplacian vector: above the median (for k > 2, k parts of about equal size), by sign,
+    or the prefix of least conductance (sweep)."""
+    if cut not in ("median", "sign", "sweep") or (k != 2 and cut != "median") or k < 2:
+        raise ValueError("cuts are median, sign and sweep; more than two parts are cut by size only")
     v = laplacian_vectors(g, 1, tol, max_iter).vectors[0]
-    at = v.agg(F.percentile_approx("x", 0.5, 10_000)).first()[0] if cut == "median" else 0.0
-    return v.select("id", (F.col("x") > F.lit(float(at or 0.0))).cast("int").alias("side"))
+    if cut == "sweep":
+        from ..walk.walks import prefixes
+
+        swept = materialize(prefixes(g, v.selectExpr("id", "x as key")), "swept")
+        best = swept.filter("conductance is not null").orderBy("conductance", "place").first()
+        at = best.place if best else 0
+        return v.select("id").join(swept, "id", "left").select("id", F.coalesce((F.col("place") > at).cast("int"), F.lit(1)).alias("side"))
+    at = v.agg(F.percentile_approx("x", [i / k for i in range(1, k)], 10_000)).first()[0] if cut == "median" else [0.0]
+    side = sum((F.when(F.col("x") > F.lit(float(a)), 1).otherwise(0) for a in at or []), F.lit(0))
+    return v.select("id", side.cast("int").alias("side"))
 
 
 def singular_vectors(g: Graph, m: int = 1, tol: float = 1e-6, max_iter: int = 100) -> Spectrum:
     """Top right singular vectors of E by products with E and E^T in turn; left ones follow by one product."""
-    op = as_operator(g)
-    s = _power(lambda x: op.full(op.t(op.full(op.n(x)))), op.ids, m, tol, max_iter)
-    left = [materialize(vec.normalized(op.full(op.n(v))), "left") for v in s.vectors]
-    return Spectrum([max(v, 0.0) ** 0.5 for v in s.values], s.vectors, s.residuals, left)
+    op, lay = as_operator(g), prepare(g, "out", "in")
+    s = _subspace(lambda x: op.t(op.n(x)), op.ids, m, tol, max_iter, lay.buckets)
+    s.values = [max(v, 0.0) ** 0.5 for v in s.values]
+    s.left = [materialize(_full(op.ids, op.n(v)).selectExpr("id", f"x / {max(value, 1e-300)!r}D as x"), "left") for v, value in zip(s.vectors, s.values, strict=True)]
+    return s
 
 
 def propagate_labels(g: Graph, seeds: DataFrame, mu: float = 0.5, steps: int = 10) -> DataFrame:
@@ -122,6 +198,8 @@ def dense_subgraph(g: LinkGraph, tol: float = 1e-4, max_iter: int = 50, grid: fl
     while k < n:
         k = min(n, max(k + 1, int(k * grid)))
         sizes.append(k)
+    ends = g.edges.agg(F.count_distinct("src"), F.count_distinct("dst")).first()
+    sizes = sorted({*sizes, *(max(x, 1) for x in ends)})  # so that all sources with all targets are a pair, too
 
     def cell(v: DataFrame, name: str) -> DataFrame:
         from ..ids import dense_index
@@ -130,8 +208,6 @@ def dense_subgraph(g: LinkGraph, tol: float = 1e-4, max_iter: int = 50, grid: fl
         return placed.select(F.col("id").alias(name), F.aggregate(F.array(*[F.lit(x) for x in sizes]), F.lit(0), lambda a, x: a + (x < F.col("place")).cast("int")).alias(f"{name}_cell"))
 
     grid_counts = g.edges.join(cell(s.left[0], "src"), "src").join(cell(s.vectors[0], "dst"), "dst").groupBy("src_cell", "dst_cell").agg(F.count("*").alias("n")).collect()
-    import numpy as np
-
     m = np.zeros((len(sizes), len(sizes)))
     for r in grid_counts:
         m[r.src_cell, r.dst_cell] += r.n

@@ -66,3 +66,36 @@ def sessions(events: DataFrame, gap: str = "30 minutes", late: str = "2 hours")
     """(user_id, start, end, n): runs of a user's events with no longer pause than ``gap``."""
     s = events.withWatermark("ts", late).groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.count("*").alias("n"))
     return s.select("user_id", F.col("w.start").alias("start"), F.col("w.end").alias("end"), "n")
+
+
+def key_transitions(events: DataFrame, late: str = "2 hours") -> DataFrame:
+    """(user_id, src, dst): each user's key and the one before it, over a stream, by one remembered key a user.
+
+    Events of a batch are taken in the order of (ts, event_id); the state is one row a user and is dropped where a user
+    stays away for longer than ``late``.
+    """
+    import pandas as pd
+    from pyspark.sql.streaming.state import GroupStateTimeout
+
+    def follow(key, batches, state):
+        if state.hasTimedOut:
+            state.remove()
+            return
+        rows = pd.concat(list(batches)).sort_values(["ts", "event_id"])
+        last, out = state.get[0] if state.exists else None, []
+        for k in rows["k"]:
+            if last is not None and last != k:
+                out.append((key[0], last, k))
+            last = k
+        state.update((last,))
+        state.setTimeoutTimestamp(max(int(rows["ts"].max().timestamp() * 1000), state.getCurrentWatermarkMs()) + 7_200_000)
+        yield pd.DataFrame(out, columns=["user_id", "src", "dst"])
+
+    keyed = events.select("user_id", "event_id", "ts", F.get_json_object("props", "$.k").alias("k")).filter("k is not null").withWatermark("ts", late)
+    return keyed.groupBy("user_id").applyInPandasWithState(follow, "user_id long, src string, dst string", "last string", "append", GroupStateTimeout.EventTimeTimeout)
+
+
+def sliding_links(links: DataFrame, window: str = "1 day", every: str = "6 hours", late: str = "40 days") -> DataFrame:
+    """Link counts by overlapping windows."""
+    w = links.withWatermark("ts", late).groupBy(F.window("ts", window, every).alias("w"), "src", "dst").agg(F.count("*").alias("n"))
+    return w.select(F.col("w.start").alias("start"), "src", "dst", "n")

@@ -9,6 +9,7 @@ from pyspark.sql import functions as F
 
 from relaygraph.compress import cliques, engine, gaps, store
 from relaygraph.compress.validate import validate
+from relaygraph.iterate import NotConverged, settled
 from relaygraph.linalg.layout import prepare
 from relaygraph.linalg.spmv import as_operator, explain_levels, near_edges, relay_spmv, sparse, spmv
 from relaygraph.model import LinkGraph
@@ -209,3 +210,47 @@ def test_variants(spark):
     for options in ({"kind": "segment"}, {"order": "cluster"}, {"second_pass": False}):
         c = engine.compress(g, 1, **options)
         assert engine.decompress(c).exceptAll(g.edges).count() == 0
+
+
+def test_upkeep(spark, dense):
+    from relaygraph.compress.delta import apply_delta, compact
+
+    g, c = dense
+    before = {tuple(r) for r in g.edges.collect()}
+    out = sorted(before)[:3]
+    add = [p for p in itertools.product(range(14), repeat=2) if p[0] != p[1] and p not in before][:4] + [out[0]]
+    frame = lambda rows: spark.createDataFrame(rows, "src long, dst long")
+    d = apply_delta(c, frame(add), frame(out))
+    want = (before - set(out)) | set(add)
+    assert {tuple(r) for r in engine.decompress(d).collect()} == want
+    x = g.nodes.select("id", F.col("id").alias("x"))
+    assert as_dict(relay_spmv(d, x)) == as_dict(spmv(make(spark, sorted(want)), x))
+    assert {tuple(r) for r in engine.decompress(compact(d)).collect()} == want
+
+
+def test_refusals_on_compressed_graphs(spark, dense):
+    from relaygraph.spectral import power
+
+    g, c = dense
+    for f in (lambda: power.eigenvectors(c), lambda: power.laplacian_vectors(c), lambda: stationary(c, g.nodes, 0.15)):
+        with pytest.raises(ValueError):
+            f()
+    with pytest.raises(NotConverged):
+        settled(pagerank(c, tol=0.0, max_iter=1))
+
+
+def test_worked_examples(spark):
+    for name in ("fig2", "fig3", "two_relays"):
+        g = graphs.graph(spark, "", name)
+        assert not any(validate(engine.compress(g), g).values())
+    g = graphs.graph(spark, "", "fig2")
+    name = {r.ext: r.id for r in g.nodes.collect()}
+    x = g.nodes.select("id", (F.col("id") + 1).alias("x"))
+    y = as_dict(relay_spmv(engine.compress(g), x))
+    assert y[name["v"]] == sum(name[f"u{i}"] + 1 for i in range(1, 6)) and y[name["v2"]] == sum(name[f"u{i}"] + 1 for i in (3, 4, 5))
+
+
+def test_chain_without_role_swap_fails(spark):
+    c = engine.compress(graphs.graph(spark, "", "two_relays"))
+    good, bad = (as_dict(salsa(c, method="chain", tol=1e-9, max_iter=20, role_swap=r).scores, "hub") for r in (True, False))
+    assert max(abs(good[k] - bad[k]) for k in good) > 0.01
