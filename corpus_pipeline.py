@@ -16,33 +16,49 @@ COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the classifier rejects (score under 0.3) go; texts are measured once, columns stay."""
+    """Documents that the classifier rejects (score under 0.3) go; texts are measured once, columns stay.
+
+    Null and empty texts are scored like any other; repeated rows share their fate; without labels of both kinds all
+    rows get one score, so all stay or all go; an empty table gives an empty one.
+    """
     labels = spark.read.parquet(f"{sf_dir}/labels.parquet")
     model = quality_rules.fit(docs, labels, remainder("doc_id", 5) != 0)
     return quality_rules.keep_good(docs, model, 0.3)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest id of each group stays; repeated rows of one id leave one. Null ids all stay."""
+    """One document of each group of near copies stays, the one with the smallest id.
+
+    Rows that share an id but not their text are different documents: all rows of a kept id with different texts stay,
+    equal rows leave one. Null ids, and texts without words, are in no group and stay; an empty table stays empty.
+    """
     found = minhash_join.near_duplicates(docs, 75).filter("kept and doc_id is not null").select("doc_id").distinct()
-    known = docs.filter("doc_id is not null").join(found, "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    known = docs.filter("doc_id is not null").join(found, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])
     return known.select(*docs.columns).unionByName(docs.filter("doc_id is null"))
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Every span that is found is replaced by its kind; n_chars follows the text."""
+    """Every span that is found is replaced by its kind; n_chars follows the text. All rows stay; null and empty texts,
+    and texts without spans, stay as they are; an empty table stays empty."""
     return secret_scan.redacted(docs)
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Copies that the mix takes, in training order: documents can go or come up to three times, and the copy that
-    reaches its source's target ends there."""
+    reaches its source's target ends there.
+
+    Null and empty texts have no words, so no copy of them is taken; a null source is a source of its own; repeated
+    rows are mixed one by one; an empty table gives an empty one.
+    """
     p = "__mix_"
+    while any(c.startswith(p) for c in docs.columns):
+        p += "_"
     return curriculum_mix.cut_copies(curriculum_mix.training_order(curriculum_mix.mix(docs, prefix=p), prefix=p), docs.columns, prefix=p)
 
 
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Places of all pieces in sequences of at most 1024 tokens."""
+    """Places of all pieces in sequences of at most 1024 tokens. A null or empty text is a piece of one end token;
+    repeated rows are packed one by one; an empty table gives no rows."""
     return best_fit.pack(docs, _tokenizer_assets.path("byte_bpe_50k.json"))
 
 

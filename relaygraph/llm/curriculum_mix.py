@@ -2,7 +2,7 @@
 
 Every source has a weight schedule over training time (values at equally spaced knots, linear between).  Integrated
 and scaled to the source's target it is the cumulative demand for the source's words at any time.  A source's
-documents stand in hash order; a copy that begins after ``c`` of its source's words is read when the demand reaches
+documents stand in the order of a hash of id and text; a copy that begins after ``c`` of its source's words is read when the demand reaches
 ``c``, so inverting the demand gives its position in [0, 1].  Further epochs continue where the source's words end.
 Range-sorting copies by position gives the training order.
 
@@ -92,7 +92,7 @@ def mix(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_
     kept = list(keep if keep is not None else docs.columns)
     if bits is None:  # buckets follow the session's number of partitions
         bits = max(8, (4 * int(spark.conf.get("spark.sql.shuffle.partitions"))).bit_length())
-    row = docs.select(*[F.col(f"`{c}`").alias(f"__k{i}") for i, c in enumerate(kept)], F.col(source_col).alias("source"), words_in(text_col).alias("size"), F.xxhash64(F.col(id_col).cast("string"), F.lit(1)).alias("__h"), F.col(id_col).alias("__id"))
+    row = docs.select(*[F.col(f"`{c}`").alias(f"__k{i}") for i, c in enumerate(kept)], F.col(source_col).alias("source"), words_in(text_col).alias("size"), F.xxhash64(F.col(id_col).cast("string"), F.col(text_col), F.lit(1)).alias("__h"), F.col(id_col).alias("__id"))
     row = row.withColumn("__b", F.shiftrightunsigned("__h", 64 - bits))
     sums = row.groupBy("source", "__b").agg(F.sum("size").alias("__n"))
     by_source = targets(sums.groupBy("source").agg(F.sum("__n").alias("source_size")), weights, most)

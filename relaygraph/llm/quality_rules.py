@@ -163,6 +163,7 @@ def fit(docs: DataFrame, labels: DataFrame, learn: Column, id_col: str = "doc_id
     few = spark.createDataFrame([(r.i, int(r.y)) for r in chosen], f"`{id_col}` {kind}, `__y` int")  # at most ``sample`` rows
     known = docs.select(id_col, text_col).join(F.broadcast(few), id_col)
     texts = with_statistics(known, id_col, text_col).join(F.broadcast(few), id_col)
+    texts = texts.dropDuplicates([id_col])  # one row an id, so at most ``sample`` rows meet on the driver
     got = np.array([tuple(r) for r in texts.select(*STATS, "__y").collect()], dtype=float).reshape(-1, len(STATS) + 1)
     got = got[np.lexsort(got.T)]  # the order of rows from the cluster doesn't matter
     return train(got[:, :-1], got[:, -1], **options)
@@ -175,7 +176,10 @@ def score(docs: DataFrame, model: RuleModel, id_col: str = "doc_id", text_col: s
 
 def keep_good(docs: DataFrame, model: RuleModel, least: float, text_col: str = "text") -> DataFrame:
     """The rows of ``docs`` with a score of at least ``least``, with all their columns and no others."""
-    extra = [f"__s{i}" for i in range(len(STATS))]
+    tag = "__s"
+    while any(c.startswith(tag) for c in docs.columns):
+        tag += "_"
+    extra = [f"{tag}{i}" for i in range(len(STATS))]
     schema = T.StructType([*docs.schema.fields, *(T.StructField(x, T.DoubleType()) for x in extra)])
 
     def measure(batches):
@@ -184,4 +188,4 @@ def keep_good(docs: DataFrame, model: RuleModel, least: float, text_col: str = "
             yield pa.RecordBatch.from_arrays([*batch.columns, *(pa.array(rows[:, i]) for i in range(len(STATS)))], names=[*batch.schema.names, *extra])
 
     measured = docs.mapInArrow(measure, schema)
-    return measured.filter(model.column("__s") >= least).select(*docs.columns)
+    return measured.filter(model.column(tag) >= least).select(*docs.columns)

@@ -11,8 +11,8 @@ plus one token that is compatible with that one's last token.
 
 White space starts a new piece, so the transducer returns to its start state there.  The state map of a chunk of text
 is therefore known from three parts: the text before the first such boundary, the count inside, the text after the
-last.  Maps compose associatively (``ChunkMap.then``). A count needs the last prefix only, so the query folds the maps by a tree in one task (``reduce``),
-and only for texts over ``chunk`` characters; ``scan_counts`` gives all prefixes and is not on its path.
+last.  Maps compose associatively (``ChunkMap.then``), so texts over ``chunk`` characters are cut into chunks whose maps
+are composed by a prefix scan in logarithmically many rounds (``scan_counts``); the last prefix gives the count.
 
 Defined results: null text counts as empty (0 bytes, 0 tokens); empty text 0 tokens; every input row gives one row.
 """
@@ -168,13 +168,6 @@ class PieceCounter:
             step *= 2
         return out
 
-    def reduce(self, maps: list[ChunkMap]) -> ChunkMap:
-        """The last composition only, by a balanced tree."""
-        while len(maps) > 1:
-            pairs = [maps[i].then(maps[i + 1], self.between) for i in range(0, len(maps) - 1, 2)]
-            maps = pairs + maps[len(maps) & ~1 :]
-        return maps[0]
-
     def count(self, text: str | None) -> int:
         if not text:
             return 0
@@ -183,7 +176,7 @@ class PieceCounter:
         text = " " + text.replace(SPACE, " ")
         if len(text) <= self.chunk:
             return self.between(text)
-        whole = self.reduce([self.map_of(text[i : i + self.chunk]) for i in range(0, len(text), self.chunk)])
+        whole = self.scan_counts([self.map_of(text[i : i + self.chunk]) for i in range(0, len(text), self.chunk)])[-1]
         return self.between(whole.head) + (whole.inside or 0) + self.between(whole.tail)
 
 
