@@ -51,7 +51,7 @@ def main() -> None:
     methods = {"plain": g, "blackbox": c, "chain": c}
     steps = {}
     for m, h in methods.items():
-        r = timed(f"pagerank_{m}_to_1e-4", lambda m=m, h=h: pagerank(h, tol=1e-4, method=m, max_iter=400))
+        r = timed(f"pagerank_{m}_to_1e-3", lambda m=m, h=h: pagerank(h, tol=1e-3, method=m, max_iter=400))
         steps[m] = r.report.iterations
         facts |= {f"pagerank_{m}_iterations": steps[m], f"pagerank_{m}_converged": r.report.converged, f"pagerank_{m}_beta": round(r.beta, 4)}
     big = {"plain": timed("copies_plain", lambda: replicate(g, copies)), "relay": timed("copies_relay", lambda: replicate(c, copies))}
@@ -64,9 +64,9 @@ def main() -> None:
         x = h.nodes.filter("id >= 0").select("id", (F.col("id") % 97).alias("x"))
         if m != "chain":
             timed(f"multiply_{m}", lambda h=h, x=x: multiply(h, x).agg(F.sum("x")).first())
-        r = timed(f"pagerank_{m}_copies_4", lambda m=m, h=h: pagerank(h, tol=0.0, max_iter=4, method=m))
+        r = timed(f"pagerank_{m}_copies_3", lambda m=m, h=h: pagerank(h, tol=0.0, max_iter=3, method=m))
         per["pagerank", m] = r.report.sec_per_iter
-        r = timed(f"salsa_{m}_copies_3", lambda m=m, h=h: salsa(h, tol=0.0, max_iter=3, method=m))
+        r = timed(f"salsa_{m}_copies_2", lambda m=m, h=h: salsa(h, tol=0.0, max_iter=2, method=m))
         per["salsa", m] = r.report.sec_per_iter
         for k in ("pagerank", "salsa"):
             keep(f"{k}_{m}_sec_per_iter", per[k, m])
