@@ -67,7 +67,16 @@ def test_spectra(spark):
 
 def test_unknown_cut_is_refused():
     with pytest.raises(ValueError):
-        power.spectral_partition(None, "sweep")
+        power.spectral_partition(None, "other")
+    with pytest.raises(ValueError):
+        power.spectral_partition(None, "sweep", k=3)
+
+
+def test_sweep_cut_parts_two_cliques(spark):
+    k = [(a + s, b + s) for s in (0, 5) for a in range(5) for b in range(5) if a != b] + [(4, 5), (5, 4)]
+    g = LinkGraph.of(spark.createDataFrame(k, "src long, dst long"))
+    side = {r.id: r.side for r in power.spectral_partition(g, "sweep").collect()}
+    assert len({side[i] for i in range(5)}) == 1 == len({side[i] for i in range(5, 10)}) and side[0] != side[9]
 
 
 def test_measures_and_sketch(spark):
