@@ -78,8 +78,23 @@ def queries() -> dict:
     return {f.__name__: f for f in own}
 
 
-#: DuckDB cannot look up regex spans of code points, tokenizers or trained models; these can be said in SQL.
-SQL: dict[str, str] = {}
+#: Both compare all rows directly, without cells or signatures. DuckDB cannot tokenize, train or hash as the other
+#: operators do; ``op10`` finds a share of the exact neighbours. Tests hold those against brute force.
+GROUPS = "reach AS (SELECT DISTINCT {id} AS id, {id} AS c FROM {rows} UNION SELECT p.b, r.c FROM reach r JOIN pairs p ON p.a = r.id), comp AS (SELECT id, min(c) AS c FROM reach GROUP BY 1)"
+SQL: dict[str, str] = {
+    "op2_vector_dedup": f"""WITH RECURSIVE good AS MATERIALIZED (SELECT vec_id, label, embedding::DOUBLE[] AS v FROM embeddings
+    WHERE label IS NOT NULL AND len(embedding) > 0 AND len(list_filter(embedding, lambda x: x IS NULL OR NOT isfinite(x))) = 0 AND len(list_filter(embedding, lambda x: x <> 0)) > 0),
+pairs AS MATERIALIZED (SELECT a.vec_id AS a, b.vec_id AS b FROM good a JOIN good b ON a.label = b.label AND len(a.v) = len(b.v) AND a.vec_id <> b.vec_id WHERE list_cosine_similarity(a.v, b.v) >= 0.93),
+{GROUPS.format(id="vec_id", rows="embeddings")}
+SELECT vec_id, coalesce(n, 0) AS n_links, c AS component_id, vec_id = c AS kept FROM embeddings JOIN comp ON id = vec_id LEFT JOIN (SELECT a, count(*) AS n FROM pairs GROUP BY 1) ON a = vec_id""",
+    "op6_minhash_join": f"""WITH RECURSIVE words AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+sets AS MATERIALIZED (SELECT doc_id, CASE WHEN len(w) >= 5 THEN list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))) WHEN len(w) > 0 THEN [array_to_string(w, ' ')] ELSE [] END AS s FROM words),
+one AS MATERIALIZED (SELECT doc_id, len(s) AS n, unnest(s) AS g FROM sets),
+close AS (SELECT x.doc_id AS a, y.doc_id AS b FROM one x JOIN one y ON x.g = y.g AND x.doc_id < y.doc_id AND 4 * least(x.n, y.n) >= 3 * greatest(x.n, y.n) GROUP BY 1, 2, x.n, y.n HAVING 100 * count(*) >= 75 * (x.n + y.n - count(*))),
+pairs AS MATERIALIZED (SELECT a, b FROM close UNION ALL SELECT b, a FROM close),
+{GROUPS.format(id="doc_id", rows="documents")}
+SELECT doc_id, CAST(len(s) AS BIGINT) AS n_shingles, c AS component_id, doc_id = c AS kept FROM sets JOIN comp ON id = doc_id""",
+}
 
 
 def oracle_sql() -> dict[str, str]:

@@ -167,6 +167,14 @@ def test_vector_search(spark, points):
     v = vectors(spark, points)
     for options in ({"lists": 4, "recall": 1.0, "sample": 40, "block": 16, "query_block": 2}, {}):
         found_nearest(points, vector_search.nearest(v, v.filter("vec_id % 50 = 0"), **options).collect())
+    rng = np.random.default_rng(4)
+    x = np.float64(np.float32(rng.standard_normal((900, 24)) + 3 * rng.standard_normal((12, 24))[np.arange(900) % 12]))
+    v = vectors(spark, [(i, r.tolist(), 0, 0, "") for i, r in enumerate(x)])
+    got = vector_search.nearest(v, v.filter("vec_id % 50 = 0"), sample=300).collect()
+    cos = x @ x.T / np.outer(*[np.linalg.norm(x, axis=1)] * 2)
+    np.fill_diagonal(cos, -2)
+    assert Counter(r.query_id for r in got) == {q: 5 for q in range(0, 900, 50)}
+    assert sum(r.vec_id in np.argsort(-cos[r.query_id])[:5] for r in got) >= 0.9 * len(got)
     lone = [(1, [1.0, 0.0], 0, 0, ""), (50, [1.0, 1.0], 0, 0, ""), (2, [1.0, 0.0, 0.0], 0, 0, ""), (3, [0.0, 2.0, 0.0], 0, 0, ""), (100, [0.0, 1.0, 0.0], 0, 0, "")]
     few = vector_search.nearest(vectors(spark, lone), vectors(spark, lone).filter("vec_id % 50 = 0")).collect()
     assert sorted((r.query_id, r["rank"], r.vec_id) for r in few) == [(50, 1, 1), (100, 1, 3), (100, 2, 2)]
