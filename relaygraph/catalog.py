@@ -5,12 +5,14 @@ Oracles compute on the original graphs, so each comparison tests compression and
 
 from __future__ import annotations
 
+import uuid
 from functools import partial
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .compress import cliques, engine, gaps
+from .compress import cliques, engine, gaps, store
+from .compress.validate import validate
 from .iterate import settled
 from .linalg.spmv import as_operator, explain_levels, relay_spmv, sparse, spmv
 from .measure.measures import sketch_error
@@ -21,6 +23,7 @@ from .rank.salsa import salsa, salsa_exact
 from .reach import reach
 from .sources import graphs
 from .spectral import power
+from .storage import shared_dir
 from .streaming import edges as stream
 from .walk import walks
 
@@ -125,6 +128,25 @@ def q_roundtrip(s, d, name):
     return engine.decompress(relay(s, d, name))
 
 
+def q_at_phase(s, d, name, phase):
+    """The graph as it was after an early phase: what it stands for, and its edges as the log has them."""
+    c = engine.at_phase(relay(s, d, name), phase)
+    back = engine.decompress(c)
+    logged = {x["phase"]: x["edges_after"] for x in c.log}[max(x["phase"] for x in c.log)]
+    return back.withColumn("as_logged", F.lit(c.edges.count() == logged))
+
+
+def q_store(s, d, name):
+    path = f"{shared_dir(s)}/store-{uuid.uuid4().hex}"
+    store.save(relay(s, d, name), path, "gaps")
+    return engine.decompress(store.load(s, path))
+
+
+def q_validate(s, d, name):
+    """Every kind of violation that ``validate`` counts, and how many it found."""
+    return s.createDataFrame(sorted(validate(relay(s, d, name), plain(s, d, name)).items()), "check string, violations long")
+
+
 def q_degrees(s, d, name):
     return relay(s, d, name).real.select("id", F.col("gamma").alias("outdeg"), F.col("phi").alias("indeg"))
 
@@ -207,8 +229,8 @@ def q_hits(s, d, name, steps, compressed):
     return hits(_pick(s, d, name, compressed), tol=0.0, max_iter=steps).scores.select("id", _r("authority"), _r("hub"))
 
 
-def q_salsa(s, d, name, method):
-    r = settled(salsa(_pick(s, d, name, method != "plain"), method=method, tol=1e-8, max_iter=400))
+def q_salsa(s, d, name, method, form="joint"):
+    r = settled(salsa(_pick(s, d, name, method != "plain"), method=method, form=form, tol=1e-8, max_iter=400))
     return r.scores.select("id", _r("authority", 6), _r("hub", 6))
 
 
@@ -225,8 +247,8 @@ def q_neighbours(s, d, name, hops):
     return reach.neighbourhood_exact(relay(s, d, name), hops)
 
 
-def q_hll(s, d, name, hops):
-    r = sketch_error(reach.neighbourhood_hll(plain(s, d, name), hops), reach.neighbourhood_exact(plain(s, d, name), hops))
+def q_hll(s, d, name, hops, compressed=False):
+    r = sketch_error(reach.neighbourhood_hll(_pick(s, d, name, compressed), hops), reach.neighbourhood_exact(plain(s, d, name), hops))
     return s.createDataFrame([(r["mean"] < 0.03, r["p95"] < 0.08)], "mean_small boolean, p95_small boolean")
 
 
@@ -246,8 +268,8 @@ def q_matching(s, d, name):
     return s.createDataFrame([(used.groupBy("id").count().filter("count > 1").count(), m.join(g.edges, ["src", "dst"], "left_anti").count(), free.count())], "used_twice long, no_links long, can_be_added long")
 
 
-def q_apsp(s, d, name):
-    return reach.apsp(plain(s, d, name)).select("src", "dst", F.col("hops").cast("long").alias("hops"))
+def q_apsp(s, d, name, compressed=False):
+    return reach.apsp(_pick(s, d, name, compressed)).select("src", "dst", F.col("hops").cast("long").alias("hops"))
 
 
 def q_cores(s, d, name):
@@ -285,6 +307,11 @@ def q_laplacian(s, d, name):
     return s.createDataFrame([(cut.count(), side.select("side").distinct().count())], "cut long, sides long")
 
 
+def q_dense_relay(s, d, name):
+    one, two = (power.dense_subgraph(g, max_iter=100)[0] for g in (plain(s, d, name), relay(s, d, name)))
+    return s.createDataFrame([(abs(one - two) <= 1e-2 * one,)], "same_density boolean")
+
+
 def q_labels(s, d, name):
     g = plain(s, d, name)
     known = graphs.load(s, d, "embeddings").filter("vec_id % 10 = 0").select(graphs.key("v", "vec_id").alias("ext"), F.col("label").cast("string").alias("label"))
@@ -358,6 +385,29 @@ def q_stream_links(s, d):
     return stream.run_available(stream.new_links(links), "links").select("src", "dst")
 
 
+def _events(s, d):
+    return stream.event_stream(s, f"{d}/event[s].parquet")
+
+
+def q_stream_sliding(s, d):
+    """A day's windows begin every six hours, so each event is in four of them."""
+    w = stream.sliding_links(stream.user_links(_events(s, d)))
+    return stream.run_available(w, "sliding", "complete").groupBy("src").agg(F.sum("n").alias("n"))
+
+
+def q_stream_sessions(s, d):
+    r = stream.run_available(stream.sessions(_events(s, d), "12 hours"), "sessions", "complete")
+    return r.groupBy("user_id").agg(F.count("*").alias("sessions"), F.max("n").alias("longest"), F.sum("n").alias("events"))
+
+
+def q_stream_follow_ups(s, d):
+    return stream.run_available(stream.follow_ups(_events(s, d), "view", "purchase", "2 days", "3 days"), "follow_ups")
+
+
+def q_stream_transitions(s, d):
+    return stream.run_available(stream.key_transitions(_events(s, d)), "transitions")
+
+
 def q_stream_daily(s, d):
     links = stream.user_links(stream.event_stream(s, f"{d}/event[s].parquet"))
     return stream.run_available(stream.windowed_links(links), "daily", "complete").groupBy("src").agg(F.sum("n").alias("n"))
@@ -400,6 +450,11 @@ def queries() -> dict:
     q["partition_cluster"] = partial(q_laplacian, name="cluster")
     q["labels_cluster"] = partial(q_labels, name="cluster")
     q["community_site"] = partial(q_community, name="site")
+    q["apsp_relay_transit"] = partial(q_apsp, name="transit", compressed=True)
+    q["neighbour_hll_relay_web"] = partial(q_hll, name="web", hops=2, compressed=True)
+    q["dense_relay_trade"] = partial(q_dense_relay, name="trade")
+    q |= {f"salsa_two_step_{m}_trade": partial(q_salsa, name="trade", method=m, form="two_step") for m in ("plain", "blackbox")}
+    q |= {"at_phase_web": partial(q_at_phase, name="web", phase=1), "store_web": partial(q_store, name="web"), "validate_web": partial(q_validate, name="web")}
     q["graph_sizes"] = partial(q_sizes, names=("web", "nav", "market", "trade", "cluster"))
     q["phases_web"] = partial(q_phases, name="web")
     q["gaps_web"] = partial(q_gaps, name="web")
@@ -408,6 +463,7 @@ def queries() -> dict:
     q["segments_nav"] = partial(q_segments, name="nav")
     q["clusters_nav"] = partial(q_clusters, name="nav")
     q |= {"top_pages": q_top_pages, "host_rollup": q_host_rollup, "asof_orders": q_asof, "near_events": q_near_events, "stream_links": q_stream_links, "stream_daily": q_stream_daily}
+    q |= {"stream_sliding": q_stream_sliding, "stream_sessions": q_stream_sessions, "stream_follow_ups": q_stream_follow_ups, "stream_transitions": q_stream_transitions}
     return q
 
 
@@ -452,6 +508,17 @@ def oracle_sql() -> dict[str, str]:
     o["components_weak_site"] = f"WITH RECURSIVE {with_graph('site')}, r AS (SELECT id, id AS c FROM v UNION SELECT b.dst, r.c FROM r JOIN (SELECT src, dst FROM e UNION ALL SELECT dst, src FROM e) b ON b.src = r.id)\nSELECT id, min(c) AS component FROM r GROUP BY 1"
     o["components_strong_nav"] = g("nav", "SELECT id, id AS component FROM v")  # bipartite, all links one way
     o["apsp_region_tree"] = f"WITH RECURSIVE {with_graph('region_tree')}, r AS (SELECT id AS src, id AS dst, 0::BIGINT AS hops FROM v UNION ALL SELECT r.src, e.dst, r.hops + 1 FROM r JOIN e ON e.src = r.dst)\nSELECT src, dst, hops FROM r"
+    o["apsp_relay_transit"] = f"WITH RECURSIVE {with_graph('transit')}, r AS (SELECT id AS src, id AS dst, 0::BIGINT AS hops FROM v UNION SELECT r.src, e.dst, r.hops + 1 FROM r JOIN e ON e.src = r.dst WHERE r.hops < 6)\nSELECT src, dst, min(hops) AS hops FROM r GROUP BY ALL"
+    o["neighbour_hll_relay_web"] = o["neighbour_hll_web"]
+    o["dense_relay_trade"] = "SELECT true AS same_density"
+    o |= {f"salsa_two_step_{m}_trade": o["salsa_plain_trade"] for m in ("plain", "blackbox")}
+    o |= {"at_phase_web": g("web", "SELECT src, dst, true AS as_logged FROM e"), "store_web": g("web", "SELECT src, dst FROM e")}
+    o["validate_web"] = "SELECT unnest(['loops', 'parallel', 'lost', 'extra', 'repeated', 'rank_out', 'rank_in', 'out_degree', 'in_degree', 'relay_counts', 'too_long', 'saving']) AS \"check\", 0::BIGINT AS violations"
+    keyed = "SELECT user_id, event_id, ts, json_extract_string(props, '$.k') AS k FROM events WHERE json_extract_string(props, '$.k') IS NOT NULL"
+    o["stream_sliding"] = f"SELECT 'u' || user_id AS src, CAST(4 * count(*) AS BIGINT) AS n FROM ({keyed}) GROUP BY 1"
+    o["stream_sessions"] = "SELECT user_id, CAST(count(*) AS BIGINT) AS sessions, max(n) AS longest, CAST(sum(n) AS BIGINT) AS events FROM (SELECT user_id, run, count(*) AS n FROM (SELECT *, sum(CASE WHEN ts - before <= INTERVAL 12 HOUR THEN 0 ELSE 1 END) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS run FROM (SELECT *, lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before FROM events)) GROUP BY ALL) GROUP BY 1"
+    o["stream_follow_ups"] = "SELECT a.user_id, a.ts AS at, b.ts AS later FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'view' AND b.event_type = 'purchase' AND b.ts BETWEEN a.ts AND a.ts + INTERVAL 2 DAY"
+    o["stream_transitions"] = f"SELECT user_id, k AS src, nk AS dst FROM (SELECT user_id, k, lead(k) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS nk FROM ({keyed})) WHERE k <> nk"
     o["eigen_site"] = g("site", "SELECT round(CAST(max(outdeg) AS DOUBLE), 3) AS value FROM d")  # cliques: size - 1
     o["singular_market"] = "SELECT round(max(sqrt(c * s)), 4) AS sigma FROM (SELECT c_nationkey AS k, count(*)::DOUBLE AS c FROM customer GROUP BY 1) JOIN (SELECT s_nationkey AS k, count(*)::DOUBLE AS s FROM supplier GROUP BY 1) USING (k)"
     o["graph_sizes"] = " UNION ALL ".join(f"SELECT '{n}' AS graph, (SELECT count(*) FROM (SELECT src FROM ({links_sql(n)}) UNION SELECT dst FROM ({links_sql(n)}))) AS nodes, (SELECT count(*) FROM ({links_sql(n)})) AS edges" for n in ("web", "nav", "market", "trade", "cluster"))

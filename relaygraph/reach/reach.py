@@ -52,13 +52,31 @@ def neighbourhood_exact(g: Graph, hops: int, direction: str = "out") -> DataFram
     return pairs.groupBy("id").agg(F.count("*").alias("n"))
 
 
-def neighbourhood_hll(g: LinkGraph, hops: int, direction: str = "out", bits: int = 12) -> DataFrame:
-    """(id, estimate) with Spark's own sketches merged over links."""
+def _across(g: Graph, rows: DataFrame, direction: str, merge) -> DataFrame:
+    """Rows (id, ...) moved along one link of the original graph; ``merge`` joins those that meet in a node.
+
+    On a compressed graph rows that meet in a relay go on as one, which is where its links are saved.
+    """
     a, b = ("src", "dst") if direction == "out" else ("dst", "src")
-    step = g.edges.select(F.col(a).alias("at"), F.col(b).alias("id"))
+    links = g.edges.select(F.col(a).alias("id"), F.col(b).alias("__to"))
+    move = lambda r: merge(r.join(links, "id").drop("id").withColumnRenamed("__to", "id").select(*rows.columns))
+    if isinstance(g, LinkGraph):
+        return move(rows)
+    there = None
+    for _ in range(max(g.levels_out, g.levels_in) + 1):
+        rows = materialize(move(rows), "across")
+        real = rows.filter("id >= 0")
+        there = real if there is None else there.unionByName(real)
+        rows = rows.filter("id < 0")
+    return merge(there)
+
+
+def neighbourhood_hll(g: Graph, hops: int, direction: str = "out", bits: int = 12) -> DataFrame:
+    """(id, estimate) with Spark's own sketches merged over links, in relays first where there are some."""
+    union = lambda r: r.groupBy("id").agg(F.hll_union_agg("s").alias("s"))
     s = materialize(node_ids(g).groupBy("id").agg(F.hll_sketch_agg("id", bits).alias("s")), "hll")
     for _ in range(hops):
-        got = s.join(step, "id").select(F.col("at").alias("id"), "s")
+        got = _across(g, s, "in" if direction == "out" else "out", union)
         s = materialize(s.unionByName(got).groupBy("id").agg(F.hll_union_agg("s").alias("s")), "hll")
     return s.select("id", F.hll_sketch_estimate("s").alias("estimate"))
 
@@ -73,11 +91,10 @@ def bfs(g: Graph, sources: DataFrame, max_hops: int | None = None, direction: st
     return _reached(front, step, ["id"], "front", max_hops)
 
 
-def apsp(g: LinkGraph, max_hops: int | None = None) -> DataFrame:
+def apsp(g: Graph, max_hops: int | None = None) -> DataFrame:
     """(src, dst, hops) for all pairs that are connected; for small graphs. ``max_hops`` as in ``bfs``."""
-    links = g.edges.select(F.col("src").alias("mid"), "dst")
     front = materialize(node_ids(g).select(F.col("id").alias("src"), F.col("id").alias("dst"), F.lit(0).alias("hops")), "pairs")
-    step = lambda front, k: front.select("src", F.col("dst").alias("mid")).join(links, "mid").select("src", "dst").distinct().withColumn("hops", F.lit(k))
+    step = lambda front, k: _across(g, front.select("src", F.col("dst").alias("id")), "out", lambda r: r.distinct()).select("src", F.col("id").alias("dst"), F.lit(k).alias("hops"))
     return _reached(front, step, ["src", "dst"], "pairs", max_hops)
 
 

@@ -8,10 +8,11 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..compress.engine import decompress
 from ..iterate import NotConverged
 from ..linalg.layout import prepare
 from ..linalg.spmv import as_operator, multiply
-from ..model import Graph, LinkGraph, degrees, node_ids
+from ..model import Graph, LinkGraph, RelayGraph, degrees, node_ids
 from ..storage import discard, materialize, materialize_with, partitions, tidy
 
 
@@ -186,19 +187,21 @@ def propagate_labels(g: Graph, seeds: DataFrame, mu: float = 0.5, steps: int = 1
     return s.withColumn("b", best).filter("b.score > 0").select("id", F.element_at(names, 1 - F.col("b.i")).alias("label"), F.col("b.score").alias("score"))
 
 
-def dense_subgraph(g: LinkGraph, tol: float = 1e-4, max_iter: int = 50, grid: float = 1.3) -> tuple[float, int, int]:
+def dense_subgraph(g: Graph, tol: float = 1e-4, max_iter: int = 50, grid: float = 1.3) -> tuple[float, int, int]:
     """(density, sources, targets): best pair of prefixes by singular vectors, |E(S, T)| / sqrt(|S| |T|).
 
     Nodes are ranked by the vectors; prefix sizes follow a geometric grid, so all pairs of cells are counted in one
-    aggregation of the edges by (source cell, target cell).
+    aggregation of the edges by (source cell, target cell). On a compressed graph the vectors come from products on it;
+    only the counts read the edges that it stands for.
     """
+    e = decompress(g) if isinstance(g, RelayGraph) else g.edges
     s = singular_vectors(g, 1, tol, max_iter)
-    n = max(g.nodes.count(), 1)
+    n = max(node_ids(g).count(), 1)
     sizes, k = [1], 1
     while k < n:
         k = min(n, max(k + 1, int(k * grid)))
         sizes.append(k)
-    ends = g.edges.agg(F.count_distinct("src"), F.count_distinct("dst")).first()
+    ends = e.agg(F.count_distinct("src"), F.count_distinct("dst")).first()
     sizes = sorted({*sizes, *(max(x, 1) for x in ends)})  # so that all sources with all targets are a pair, too
 
     def cell(v: DataFrame, name: str) -> DataFrame:
@@ -207,7 +210,7 @@ def dense_subgraph(g: LinkGraph, tol: float = 1e-4, max_iter: int = 50, grid: fl
         placed = dense_index(v.select("id", (-F.abs("x")).alias("key")), ["key", "id"], "place", 1)
         return placed.select(F.col("id").alias(name), F.aggregate(F.array(*[F.lit(x) for x in sizes]), F.lit(0), lambda a, x: a + (x < F.col("place")).cast("int")).alias(f"{name}_cell"))
 
-    grid_counts = g.edges.join(cell(s.left[0], "src"), "src").join(cell(s.vectors[0], "dst"), "dst").groupBy("src_cell", "dst_cell").agg(F.count("*").alias("n")).collect()
+    grid_counts = e.join(cell(s.left[0], "src"), "src").join(cell(s.vectors[0], "dst"), "dst").groupBy("src_cell", "dst_cell").agg(F.count("*").alias("n")).collect()
     m = np.zeros((len(sizes), len(sizes)))
     for r in grid_counts:
         m[r.src_cell, r.dst_cell] += r.n
