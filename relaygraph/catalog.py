@@ -196,7 +196,7 @@ def q_ppr_push(s, d, name):
     seeds = plain(s, d, name).nodes.filter("id < 1").select("id", F.lit(1.0).alias("x"))
     c = relay(s, d, name)
     pushed = walks.ppr_push(c, seeds, eps=1e-4)[0].select("id", "p")
-    exact = settled(pagerank(c, jump=seeds, tol=1e-9, max_iter=400, dangling="drop")).scores
+    exact = settled(pagerank(plain(s, d, name), jump=seeds, tol=1e-9, max_iter=400, dangling="drop")).scores
     rest = degrees(c).join(exact, "id").join(pushed, "id", "left").withColumn("p", F.coalesce("p", F.lit(0.0)))
     #: Pushing stops with at most eps * degree at each node, so it lacks no more than what these would still bring.
     return rest.select("id", ((F.col("p") <= F.col("score") + 1e-7) & (F.col("score") - F.col("p") <= 1e-4 * F.greatest(F.col("indeg") + F.col("outdeg"), F.lit(1)))).alias("within"))

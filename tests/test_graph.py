@@ -157,6 +157,16 @@ def test_reach_and_components(spark):
     assert len(used) == len(set(used)) and len(m) == 2
 
 
+def test_pairs_and_sketches_on_compressed_graphs(spark, dense):
+    g, c = dense
+    assert c.levels_out > 0
+    pairs = [{(r.src, r.dst): r.hops for r in reach.apsp(x).collect()} for x in (g, c)]
+    assert pairs[0] == pairs[1] and max(pairs[0].values()) > 1
+    for direction in ("out", "in"):
+        exact = as_dict(reach.neighbourhood_exact(g, 1, direction), "n")
+        assert as_dict(reach.neighbourhood_hll(c, 1, direction), "estimate") == exact  # so few are counted exactly
+
+
 def test_reach_has_no_silent_limit(spark, monkeypatch):
     monkeypatch.setattr(reach, "MERGE", 2, raising=False)
     path = make(spark, [(i, i + 1) for i in range(5)])
