@@ -11,7 +11,8 @@ is made at the first of them only.
 Equal sets are folded into one representative first.  Links are then confirmed on full sets in two passes: every
 member of a key with the key's smallest member, which joins large groups of copies by few pairs; then all pairs of a
 key whose members are still in different components.  No link between different texts can be lost by that, as pairs
-that are left out are connected already.
+that are left out are connected already.  A key of very many members is compared block against block, and a
+document of very many pairs sends its text once for each few hundred of them.
 
 Defined results: null or wordless text has an empty set and links with nothing; fewer words than five make one
 shingle of the whole sequence; repeated rows share their component; a null id links with nothing and is kept.
@@ -26,10 +27,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..operators.components import connected_components
+from ..storage import tidy
 from .common import Cache, materialize, texts_of
 
 WIDTH, LANES, CHUNK, BITS, COMPANION = 5, 40, 4, 1024, 176
 SHARE = 75
+#: Pairs of one document that one copy of its text serves; members of one key that meet in one task.
+ROOM, BLOCK = 512, 8192
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -121,25 +125,53 @@ def alike(x: str, y: str, share: int):
 
 
 def _verify(batches, share: int):
-    words, sets = Cache(word_hash), Cache(lambda text: shingles(text, words), 200_000)  # 200,000 x 64 characters of text
+    """Rows come hub by hub: the hub's own texts first, then its partners'. Only the hub's sets are held."""
+    words, hub, sets = Cache(word_hash), None, []
     for batch in batches:
-        ok = []
-        for x, y in zip(texts_of(batch, "ta"), texts_of(batch, "tb"), strict=True):
-            s, t = sets[x], sets[y]
-            both = len(np.intersect1d(s, t, assume_unique=True))
-            ok.append(bool(both) and 100 * both >= share * (len(s) + len(t) - both))
-        yield pa.RecordBatch.from_arrays([batch.column(0).filter(pa.array(ok)), batch.column(1).filter(pa.array(ok))], names=["a", "b"])
+        ok, col = [], lambda name: batch.column(batch.schema.names.index(name)).to_pylist()  # noqa: B023
+        for group, own, text in zip(zip(col("a"), col("salt"), strict=True), col("own"), texts_of(batch, "t"), strict=True):
+            s = shingles(text, words)
+            if group != hub:
+                hub, sets = group, []
+            if own:
+                sets.append(s)
+            both = [] if own else [(len(np.intersect1d(s, t, assume_unique=True)), len(t)) for t in sets]
+            ok.append(any(n and 100 * n >= share * (len(s) + m - n) for n, m in both))
+        yield pa.RecordBatch.from_arrays([batch.column(batch.schema.names.index(c)).filter(pa.array(ok, pa.bool_())) for c in ("a", "b")], names=["a", "b"])
 
 
 def confirm(pairs: DataFrame, docs: DataFrame, share: int, id_col: str, text_col: str) -> DataFrame:
-    """The pairs (a, b) whose full sets are similar enough."""
-    text = docs.select(F.col(id_col).alias("__i"), F.col(text_col).alias("__t")).filter(F.col("__i").isNotNull())
-    left = pairs.join(text, F.col("a") == F.col("__i")).select("a", "b", F.col("__t").alias("ta"))
-    both = left.join(text, F.col("b") == F.col("__i")).select("a", "b", "ta", F.col("__t").alias("tb"))
+    """The materialized pairs (a, b) whose full sets are similar enough.
+
+    A text is sent once for each ``ROOM`` pairs of the document ``a``, not with each of its pairs, and these pairs are
+    told apart by a salt, so that a hub of very many pairs is spread over tasks.
+    """
+    text = docs.select(F.col(id_col).alias("__i"), F.col(text_col).alias("t")).filter(F.col("__i").isNotNull())
+    hubs = pairs.groupBy("a").agg(F.ceil(F.count("*") / ROOM).alias("salts")).filter("salts > 1")
+    salt = F.coalesce(F.pmod(F.xxhash64("b"), F.col("salts")), F.lit(0)).alias("salt")
+    salted = pairs.join(hubs, "a", "left").select("a", "b", salt)
+    partners = salted.join(text, F.col("b") == F.col("__i")).select("a", "salt", F.lit(False).alias("own"), "b", "t")
+    owners = salted.select("a", "salt").distinct().join(text, F.col("a") == F.col("__i")).select("a", "salt", F.lit(True).alias("own"), F.col("a").alias("b"), "t")
+    rows = partners.unionByName(owners).repartition("a", "salt").sortWithinPartitions("a", "salt", F.desc("own"))
     kind = pairs.schema["a"].dataType.simpleString()
-    return both.mapInArrow(lambda x: _verify(x, share), f"a {kind}, b {kind}")
+    return rows.mapInArrow(lambda x: _verify(x, share), f"a {kind}, b {kind}")
+
+
+def paired(members: DataFrame) -> DataFrame:
+    """Pairs of ``members`` (key, m, rep, ...) of one key as columns x and y, each pair once.
+
+    The m members of a key are dealt to blocks of about ``BLOCK``, and each two blocks meet in a join key of their
+    own, so a key that very many documents share is spread over tasks.
+    """
+    blocks = F.ceil(F.col("m") / BLOCK).cast("int")
+    dealt = members.withColumn("blocks", blocks).withColumn("block", F.pmod(F.xxhash64("rep"), F.col("blocks")).cast("int"))
+    x = dealt.withColumn("other", F.explode(F.sequence("block", F.col("blocks") - 1))).alias("x")
+    y = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("block")))).alias("y")
+    once = (F.col("x.block") < F.col("y.block")) | (F.col("x.rep") < F.col("y.rep"))
+    return x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.other") == F.col("y.block")) & (F.col("x.block") == F.col("y.other")) & once)
 
 
+@tidy
 def near_duplicates(docs: DataFrame, share: int = SHARE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(id, n_shingles, component_id, kept) for each row; links where 100 * intersection >= share * union."""
     kind = docs.schema[id_col].dataType.simpleString()
@@ -157,11 +189,11 @@ def near_duplicates(docs: DataFrame, share: int = SHARE, id_col: str = "doc_id",
     links = materialize(confirm(stars, docs, share, id_col, text_col), "links")
     comp = materialize(connected_components(links), "components")
     tagged = shared.join(comp, shared["rep"] == comp["id"], "left").select("key", "chunk", "out", "rep", "first", F.coalesce("component", "rep").alias("c"))
-    mixed = tagged.groupBy("key").agg(F.min("c").alias("low"), F.max("c").alias("high")).filter("low <> high").select("key")
+    mixed = tagged.groupBy("key").agg(F.min("c").alias("low"), F.max("c").alias("high"), F.count("*").alias("m")).filter("low <> high").select("key", "m")
     tagged = materialize(tagged.join(mixed, "key").join(reps.drop("k1", "k2"), "rep"), "mixed")
-    x, y = tagged.alias("x"), tagged.alias("y")
-    rest = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x.rep") < F.col("y.rep")) & (F.col("x.c") != F.col("y.c")) & alike("x", "y", share) & first_shared("x", "y"))
-    rest = rest.select(F.col("x.rep").alias("a"), F.col("y.rep").alias("b")).join(stars, ["a", "b"], "left_anti")
+    rest = paired(tagged).filter((F.col("x.c") != F.col("y.c")) & alike("x", "y", share) & first_shared("x", "y"))
+    rest = rest.select(F.least("x.rep", "y.rep").alias("a"), F.greatest("x.rep", "y.rep").alias("b"))
+    rest = materialize(rest.join(stars, ["a", "b"], "left_anti"), "rest")
     links = links.unionByName(confirm(rest, docs, share, id_col, text_col))
     comp = connected_components(links)
     found = reps.join(comp, reps["rep"] == comp["id"], "left").select("k1", "k2", F.coalesce("component", "rep").alias("__c"))

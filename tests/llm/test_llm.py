@@ -133,6 +133,37 @@ def test_near_duplicates(spark, odd, none):
     assert minhash_join.near_duplicates(none).count() == 0
 
 
+@pytest.mark.parametrize("room, block", [(512, 8192), (1, 3)])
+def test_hot_keys_and_hubs_lose_no_link(spark, monkeypatch, room, block):
+    """Variants of two long texts around the least similarity share keys and hubs; tiny blocks and rooms split both."""
+    monkeypatch.setattr(minhash_join, "ROOM", room)
+    monkeypatch.setattr(minhash_join, "BLOCK", block)
+    rng, texts = np.random.default_rng(11), []
+    for k in range(2):
+        base = [f"v{k}x{i}" for i in range(300)]
+        for _ in range(24):
+            w = list(base)
+            for i in rng.choice(300, int(rng.integers(1, 12)), replace=False):
+                w[i] = f"u{rng.integers(1 << 40)}"
+            texts.append(" ".join(w))
+    sets = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in map(str.split, texts)]
+    comp = list(range(len(texts)))
+    for i in range(len(texts)):
+        for j in range(i):
+            both = len(sets[i] & sets[j])
+            if 100 * both >= 75 * len(sets[i] | sets[j]):
+                comp = [min(comp[i], comp[j]) if c in (comp[i], comp[j]) else c for c in comp]
+    got = {r.doc_id: r.component_id for r in minhash_join.near_duplicates(frame(spark, texts)).collect()}
+    assert [got[i] for i in range(len(texts))] == comp and 2 < len(set(comp)) < len(texts)
+
+
+def test_pairs_of_a_key_come_once(spark, monkeypatch):
+    monkeypatch.setattr(minhash_join, "BLOCK", 3)
+    members = spark.range(20).select(F.lit(7).alias("key"), F.lit(20).alias("m"), F.col("id").alias("rep"))
+    pairs = [tuple(sorted(r)) for r in minhash_join.paired(members).select("x.rep", "y.rep").collect()]
+    assert sorted(pairs) == [(i, j) for i in range(20) for j in range(i + 1, 20)]
+
+
 def vectors(spark, rows):
     return spark.createDataFrame(rows, "vec_id long, embedding array<float>, label int, v int, rep string")
 
