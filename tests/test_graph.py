@@ -264,3 +264,19 @@ def test_chain_without_role_swap_fails(spark):
     c = engine.compress(graphs.graph(spark, "", "two_relays"))
     good, bad = (as_dict(salsa(c, method="chain", tol=1e-9, max_iter=20, role_swap=r).scores, "hub") for r in (True, False))
     assert max(abs(good[k] - bad[k]) for k in good) > 0.01
+
+
+@pytest.mark.parametrize(
+    "name, options",
+    [("W13", {"names": ("transit",), "steps": (3,)}), ("W15", {"names": ("cluster",), "steps": 2}), ("W16", {"names": ("userkey",), "max_iter": 3})],
+)
+def test_workloads_agree_on_both_graphs(spark, name, options):
+    from relaygraph.workloads import run_workload
+
+    rows = {(r.method, r.measure): r.value for r in run_workload(spark, "/root/testdata/sf0.001", name, phases=2, **options).collect()}
+    assert {m for m, _ in rows} == {"plain", "relay"}
+    for (method, measure), value in rows.items():
+        if measure.startswith("linf") or measure.endswith("apart"):
+            assert abs(value) < 1e-9, (method, measure)
+        if measure.startswith(("mass", "accuracy", "density", "sigma")) or measure.endswith(("_value", "_rows", "_distinct")):
+            assert abs(value - rows["plain", measure]) < 1e-3 * max(1.0, abs(value)), (method, measure)
