@@ -268,7 +268,7 @@ def test_chain_without_role_swap_fails(spark):
 
 @pytest.mark.parametrize(
     "name, options",
-    [("W13", {"names": ("transit",), "steps": (3,)}), ("W15", {"names": ("cluster",), "steps": 2}), ("W16", {"names": ("userkey",), "max_iter": 3})],
+    [("W13", {"names": ("transit",), "steps": (3,)}), ("W15", {"names": ("cluster",), "steps": 2}), ("W16", {"names": ("userkey",), "max_iter": 3}), ("W19", {"names": ("region_tree",)})],
 )
 def test_workloads_agree_on_both_graphs(spark, name, options):
     from relaygraph.workloads import run_workload
