@@ -8,13 +8,19 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..ids import dense_index
-from ..model import PHASE, LinkGraph, RelayGraph
+from ..model import PHASE, GroupGraph, LinkGraph, RelayGraph
 from ..storage import materialize
+from .groups import pairs_of
 from .weights import finish
 
 
 def clique_candidates(g: LinkGraph, least: int = 4) -> DataFrame:
-    """(h, size, id): cliques of nodes with the same closed neighbourhood; they never overlap."""
+    """(h, size, id): cliques of nodes with the same closed neighbourhood; they never overlap.
+
+    Where links follow from groups, the groups in which all nodes link to each other.
+    """
+    if isinstance(g, GroupGraph):
+        return g.members.filter((F.col("side") == "b") & (F.col("size") >= least)).select(F.xxhash64(F.lit("g"), "first").alias("h"), "size", "id")
     hood = g.edges.groupBy("src").agg(F.bit_xor(F.xxhash64("dst")).alias("x"), F.bit_xor(F.xxhash64(F.lit(1), "dst")).alias("y"), F.count("*").alias("deg"))
     closed = hood.select(F.col("src").alias("id"), F.col("x").bitwiseXOR(F.xxhash64("src")).alias("x"), F.col("y").bitwiseXOR(F.xxhash64(F.lit(1), "src")).alias("y"), "deg")
     groups = closed.groupBy("x", "y").agg(F.count("*").alias("size"), F.min("deg").alias("deg")).filter((F.col("size") >= least) & (F.col("size") <= F.col("deg") + 1))
@@ -33,7 +39,10 @@ def compress_cliques(g: LinkGraph) -> tuple[DataFrame, DataFrame]:
     chosen = materialize(choose_vertex_disjoint(clique_candidates(g)), "cliques")
     named = dense_index(chosen.select("h").distinct(), ["h"], "n", 1)
     member = materialize(chosen.join(named, "h").select((-(F.lit(PHASE) + F.col("n"))).alias("vid"), "id"), "members")
-    pairs = g.edges.select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).distinct()
+    edges = g.edges
+    if isinstance(g, GroupGraph):  # pairs inside the groups that were chosen need not be written to be taken out again
+        edges = g.rest.unionByName(pairs_of(g.members.join(member.select("id"), "id", "left_anti")))
+    pairs = edges.select(F.least("src", "dst").alias("a"), F.greatest("src", "dst").alias("b")).distinct()
     tag = lambda c: member.select(F.col("vid").alias(f"v{c}"), F.col("id").alias(c))
     inside = pairs.join(tag("a"), "a").join(tag("b"), "b").filter("va = vb").select("a", "b")
     return pairs.join(inside, ["a", "b"], "left_anti").unionByName(member.select(F.col("vid").alias("a"), F.col("id").alias("b"))), member

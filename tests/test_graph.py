@@ -280,3 +280,35 @@ def test_workloads_agree_on_both_graphs(spark, name, options):
             assert abs(value) < 1e-9, (method, measure)
         if measure.startswith(("mass", "accuracy", "density", "sigma")) or measure.endswith(("_value", "_rows", "_distinct")):
             assert abs(value - rows["plain", measure]) < 1e-3 * max(1.0, abs(value)), (method, measure)
+
+
+def test_links_that_follow_from_groups_are_not_written(spark):
+    from relaygraph.compress.groups import group_graph
+
+    sizes = {"a": 1, "b": 2, "c": 3, "d": 8, "e": 21}
+    cliques_ = [(k, "b", f"{k}{i:02}") for k, n in sizes.items() for i in range(n)]
+    two = [("m", "s", f"m{i}") for i in range(6)] + [("m", "t", f"n{i}") for i in range(5)] + [("o", "s", "o"), ("o", "t", "p"), ("q", "s", "q"), (None, "b", "z"), ("d", "b", "d00")]
+    others = [("b00", "b01"), ("e00", "d00"), ("e00", "e00"), ("x", "m0"), ("x", "m0"), ("n0", "m0"), ("m0", "n0"), (None, "x")]
+    g = group_graph(spark.createDataFrame(cliques_ + two, "grp string, side string, ext string"), spark.createDataFrame(others, "src string, dst string"))
+    want = {(a, b) for k, n in sizes.items() for a, b in itertools.permutations([f"{k}{i:02}" for i in range(n)], 2)}
+    want |= {(f"m{i}", f"n{j}") for i in range(6) for j in range(5)} | {("o", "p"), ("e00", "d00"), ("x", "m0"), ("n0", "m0")}
+    word = {r.id: r.ext for r in g.nodes.collect()}
+    assert [word[i] for i in sorted(word)] == sorted({x for p in want for x in p})
+    named = lambda df: sorted((word[r.src], word[r.dst]) for r in df.collect())
+    assert named(g.edges) == sorted(want) and g.links == len(want) > g.star_links == g.star.count()
+    for phases in (1, 3):
+        c = engine.compress(g, phases)
+        assert named(engine.decompress(c)) == sorted(want) and not any(validate(c, g).values())
+        assert named(engine.decompress(engine.at_phase(c, 1))) == sorted(want)
+    assert group_graph(spark.createDataFrame([("a", "b", "x"), ("c", "b", "x")], "grp string, side string, ext string"), spark.createDataFrame([], "src string, dst string")) is None
+    plain = LinkGraph(g.edges, g.nodes)
+    for f in (lambda g: reach.neighbourhood_exact(g, 2), lambda g: reach.neighbourhood_hll(g, 2), lambda g: reach.components(g, "strong"), lambda g: reach.apsp(g)):
+        assert sorted(map(tuple, f(g).collect())) == sorted(map(tuple, f(plain).collect()))
+    one = engine.compress(g, 1)
+    score = g.nodes.select("id", (1.0 + F.pmod(F.xxhash64("id"), F.lit(50))).alias("key"))
+    assert sorted(map(str, walks.prefixes(one, score).collect())) == sorted(map(str, walks.prefixes(plain, score).collect()))
+    assert g.links_within(one.bicliques) == one.bicliques.groupBy("vid").agg(F.expr("count_if(side = 's') * count_if(side = 't') as n")).agg(F.sum("n")).first()[0]
+    wrong = spark.createDataFrame([(-1, "s", 0), (-1, "s", 1), (-1, "t", 0), (-1, "t", 2)], "vid long, side string, id long")
+    pairs = {(0, 0), (0, 2), (1, 0), (1, 2)}
+    assert g.links_within(wrong) == len(pairs & {(r.src, r.dst) for r in g.edges.collect()})
+    assert sorted(map(tuple, cliques.expand_cliques(cliques.compress_cliques(g)[0]).collect())) == sorted({(min(r), max(r)) for r in map(tuple, g.edges.collect())})
