@@ -312,3 +312,16 @@ def test_links_that_follow_from_groups_are_not_written(spark):
     pairs = {(0, 0), (0, 2), (1, 0), (1, 2)}
     assert g.links_within(wrong) == len(pairs & {(r.src, r.dst) for r in g.edges.collect()})
     assert sorted(map(tuple, cliques.expand_cliques(cliques.compress_cliques(g)[0]).collect())) == sorted({(min(r), max(r)) for r in map(tuple, g.edges.collect())})
+
+
+def test_neighbourhoods_count_whole_groups(spark, monkeypatch):
+    from relaygraph.compress.groups import group_graph
+
+    rows = [("a", "b", f"a{i}") for i in range(6)] + [("m", "s", f"m{i}") for i in range(4)] + [("m", "t", f"n{i}") for i in range(5)]
+    others = [("a1", "m0"), ("n2", "a3"), ("n1", "m1"), ("x", "n2"), ("m2", "m3"), ("a0", "y")]
+    g = group_graph(spark.createDataFrame(rows, "grp string, side string, ext string"), spark.createDataFrame(others, "src string, dst string"))
+    plain = LinkGraph(g.edges, g.nodes)
+    for way in ("out", "in"):
+        assert sorted(map(tuple, reach.neighbourhood_exact(g, 2, way).collect())) == sorted(map(tuple, reach.neighbourhood_exact(plain, 2, way).collect()))
+    monkeypatch.setattr(g, "edges", None)  # the groups' pairs are not read
+    assert reach.neighbourhood_exact(g, 1).count() == g.nodes.count()
