@@ -4,7 +4,7 @@ Every source has a weight schedule over training time (values at equally spaced
 and scaled to the source's target it is the cumulative demand for the source's words at any time.  A source's
 documents stand in the order of a hash of id and text; a copy that begins after ``c`` of its source's words is read when the demand reaches
 ``c``, so inverting the demand gives its position in [0, 1].  Further epochs continue where the source's words end.
-Range-sorting copies by position gives the training order.
+Range-sorting copies by position gives the training order (``placed`` numbers it, ``training_order`` writes it out).
 
 Targets: sources share all words by weight, none beyond ``most`` times its own words; the excess is shared again by
 weight.  That is the level at which min(most * size, level * weight) sums to all words, found by running sums over
@@ -26,6 +26,9 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..ids import dense_index
+from .common import materialize
+
 WORDS = r"[^\x20\x09-\x0D]+"
 COPY = "struct<epoch:int,position:double,words:bigint>"
 
@@ -121,6 +124,22 @@ def training_order(mixed: DataFrame, tie: str = "doc_id", prefix: str = "") -> D
     return rows.repartitionByRange(names[1], tie, names[0]).sortWithinPartitions(names[1], tie, names[0])
 
 
+def placed(mixed: DataFrame, tie: str = "doc_id", prefix: str = "") -> DataFrame:
+    """``mixed`` with the training order carried out: each copy also has its place in it, from 0, and ``taken`` counts the
+    words of the copies that stand there.
+
+    Copies are range-sorted by position and each range numbers its own; a row's copies then come together again.
+    """
+    copies, taken = prefix + "copies", prefix + "taken"
+    rows = materialize(mixed.withColumn("__row", F.monotonically_increasing_id()), "mixed")
+    each = rows.select("__row", F.col(tie).alias("__tie"), F.explode(copies).alias("c")).select("__row", "__tie", "c.*")
+    order = dense_index(each, ["position", "__tie", "epoch", "__row"], "place")
+    back = order.groupBy("__row").agg(F.array_sort(F.collect_list(F.struct("epoch", "position", "words", "place"))).alias("__copies"), F.sum("words").alias("__taken"))
+    none = F.array().cast("array<struct<epoch:int,position:double,words:bigint,place:bigint>>")
+    new = {copies: F.coalesce("__copies", none), taken: F.coalesce("__taken", F.lit(0).cast("long"))}
+    return rows.drop(copies, taken).join(back, "__row", "left").withColumns(new).select(*mixed.columns)
+
+
 def first_words(text: str | None, n: int) -> str | None:
     """The text up to the end of its ``n``-th word (all of it if there are fewer)."""
     last = next(islice(re.finditer(WORDS, text or ""), max(n - 1, 0), None), None)
