@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from ..ids import dense_index
 from ..model import PHASE, GroupGraph, LinkGraph, RelayGraph
 from ..storage import materialize
-from .groups import pairs_of
+from .groups import met, pairs_of
 from .weights import finish
 
 
@@ -51,8 +51,8 @@ def compress_cliques(g: LinkGraph) -> tuple[DataFrame, DataFrame]:
 def expand_cliques(star: DataFrame) -> DataFrame:
     """The original undirected pairs (a, b), a < b."""
     hub = star.filter("a < 0")
-    x, y = hub.alias("x"), hub.alias("y")
-    pairs = x.join(y, (F.col("x.a") == F.col("y.a")) & (F.col("x.b") < F.col("y.b"))).select(F.col("x.b").alias("a"), F.col("y.b").alias("b"))
+    x, y, same = met(hub.join(hub.groupBy("a").agg(F.count("*").alias("size")), "a"), "a", "b", "size")
+    pairs = x.join(y, same & (F.col("x.b") < F.col("y.b"))).select(F.col("x.b").alias("a"), F.col("y.b").alias("b"))
     return star.filter("a >= 0").unionByName(pairs)
 
 

@@ -314,6 +314,21 @@ def test_links_that_follow_from_groups_are_not_written(spark):
     assert sorted(map(tuple, cliques.expand_cliques(cliques.compress_cliques(g)[0]).collect())) == sorted({(min(r), max(r)) for r in map(tuple, g.edges.collect())})
 
 
+def test_components_take_whole_groups_and_pairs_are_dealt(spark, monkeypatch):
+    from relaygraph.compress import groups
+
+    rows = [("a", "b", f"a{i}") for i in range(6)] + [("c", "b", f"c{i}") for i in range(3)] + [("m", "s", f"m{i}") for i in range(4)] + [("m", "t", f"n{i}") for i in range(5)]
+    others = [("a1", "m0"), ("n2", "a3"), ("n1", "m1"), ("x", "n2"), ("m2", "m3"), ("a0", "y"), ("y", "c1"), ("z0", "z1"), ("z1", "z0")]
+    monkeypatch.setattr(groups, "SHARE", 2)
+    g = groups.group_graph(spark.createDataFrame(rows, "grp string, side string, ext string"), spark.createDataFrame(others, "src string, dst string"))
+    plain = LinkGraph(g.edges, g.nodes)
+    assert g.edges.count() == g.edges.distinct().count() == g.links == 6 * 5 + 3 * 2 + 4 * 5 + len(others)
+    assert sorted(map(tuple, cliques.expand_cliques(cliques.compress_cliques(g)[0]).collect())) == sorted({(min(r), max(r)) for r in map(tuple, g.edges.collect())})
+    want = {kind: sorted(map(tuple, reach.components(plain, kind).collect())) for kind in ("weak", "strong")}
+    monkeypatch.setattr(g, "edges", None)  # the groups' pairs are not read
+    assert {kind: sorted(map(tuple, reach.components(g, kind).collect())) for kind in want} == want
+
+
 def test_neighbourhoods_count_whole_groups(spark, monkeypatch):
     from relaygraph.compress.groups import group_graph
 
