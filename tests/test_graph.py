@@ -7,9 +7,12 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from relaygraph.compress import cliques, engine, gaps, store
+from relaygraph.compress import cliques, engine, gaps, mining, store
+from relaygraph.compress.engine import decompress
 from relaygraph.compress.validate import validate
+from relaygraph.compress.weights import finish
 from relaygraph.iterate import NotConverged, settled
+from relaygraph.linalg import layout
 from relaygraph.linalg.layout import prepare
 from relaygraph.linalg.spmv import as_operator, explain_levels, near_edges, relay_spmv, sparse, spmv
 from relaygraph.model import LinkGraph
@@ -18,6 +21,7 @@ from relaygraph.rank.pagerank import pagerank, stationary
 from relaygraph.rank.salsa import salsa
 from relaygraph.reach import reach
 from relaygraph.sources import graphs
+from relaygraph.storage import materialize
 from relaygraph.walk import walks
 
 
@@ -340,3 +344,33 @@ def test_neighbourhoods_count_whole_groups(spark, monkeypatch):
         assert sorted(map(tuple, reach.neighbourhood_exact(g, 2, way).collect())) == sorted(map(tuple, reach.neighbourhood_exact(plain, 2, way).collect()))
     monkeypatch.setattr(g, "edges", None)  # the groups' pairs are not read
     assert reach.neighbourhood_exact(g, 1).count() == g.nodes.count()
+
+
+def test_a_phase_sorts_all_beginnings_once(spark):
+    e = spark.createDataFrame([(a, b) for a in range(6) for b in range(10, 15) if (a + b) % 7], "src long, dst long")
+    b = materialize(mining.baskets(e), "baskets")
+    member = mining.mine_phase(b, 1)
+    assert member.count() and not set(member.inputFiles()) & set(b.inputFiles())
+
+
+def test_links_among_relays_are_closed_once_for_both_directions(spark, monkeypatch):
+    calls, close = [], layout.closure
+    monkeypatch.setattr(layout, "closure", lambda inner, limit: calls.append(1) or close(inner, 100))
+    edges = [(0, -1), (1, -1), (-1, -2), (2, -2), (-2, -3), (3, -3), (-3, -4), (-4, 4), (-4, 5), (-2, 6)]
+    sides = [(v, 1, s, i) for v in (-1, -2, -3, -4) for s, i in [("s", a) for a, b in edges if b == v] + [("t", b) for a, b in edges if a == v]]
+    names = spark.createDataFrame([(i,) for i in range(7)], "id long")
+    c = finish(names, spark.createDataFrame(edges, "src long, dst long"), spark.createDataFrame(sides, "vid long, phase int, side string, id long"), [{"phase": 1, "edges_after": len(edges)}])
+    assert calls == [1] and [c.layouts[way].levels for way in ("out", "in")] == [2, 2]
+    links = {(0, 4), (0, 5), (0, 6), (1, 4), (1, 5), (1, 6), (2, 4), (2, 5), (2, 6), (3, 4), (3, 5)}
+    assert {tuple(r) for r in decompress(c).collect()} == links
+    x = names.selectExpr("id", "pow(2, id) as x")
+    for way, (a, b) in (("out", (0, 1)), ("in", (1, 0))):
+        want = {k[b]: sum(2.0 ** o[a] for o in links if o[b] == k[b]) for k in links}
+        assert {r.id: r.x for r in relay_spmv(c, x, way).collect()} == want
+
+
+def test_pages_of_web_are_searched_once(spark, monkeypatch):
+    calls, search = [], graphs.page_links
+    monkeypatch.setattr(graphs, "page_links", lambda pages: calls.append(1) or search(pages))
+    g = graphs.graph(spark, "/root/testdata/sf0.001", "web")
+    assert len(calls) == 1 and g.links == graphs.links(spark, "/root/testdata/sf0.001", "web").count()
