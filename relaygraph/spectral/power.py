@@ -5,6 +5,7 @@ from __future__ import annotations
 from dataclasses import dataclass, field
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -13,7 +14,7 @@ from ..iterate import NotConverged
 from ..linalg.layout import prepare
 from ..linalg.spmv import as_operator, multiply
 from ..model import Graph, LinkGraph, RelayGraph, degrees, node_ids
-from ..storage import discard, materialize, materialize_with, partitions, tidy
+from ..storage import discard, materialize, partitions, tidy
 
 
 @dataclass
@@ -34,64 +35,96 @@ class Spectrum:
         return self
 
 
-def _combined(y: DataFrame, w: np.ndarray, shift: np.ndarray | None = None) -> DataFrame:
-    """Columns x0.. of the vectors (y - shift) w."""
-    k, r = w.shape
-    off = shift if shift is not None else np.zeros(k)
-    return y.selectExpr("id", *[" + ".join(f"(y{i} - ({float(off[i])!r}D)) * ({float(w[i, j])!r}D)" for i in range(k)) + f" as x{j}" for j in range(r)])
+#: Vectors of a space, unless three blocks need more.
+ROOM = 28
+
+
+def inner_products(df: DataFrame, cols: list[str]) -> np.ndarray:
+    """Inner products of the columns ``cols`` and, last, of a column of ones: tasks send sums of their rows' products."""
+    n = len(cols) + 1
+
+    def partial(batches):
+        total = np.zeros((n, n))
+        for batch in batches:
+            x = np.column_stack([*[c.to_numpy(zero_copy_only=False) for c in batch.columns], np.ones(len(batch))])
+            total += x.T @ x
+        yield pa.RecordBatch.from_arrays([pa.array(np.arange(n * n)), pa.array(total.ravel())], names=["i", "x"])
+
+    out = np.zeros(n * n)
+    for r in df.select(*cols).mapInArrow(partial, "i long, x double").groupBy("i").agg(F.sum("x").alias("x")).collect():
+        out[r.i] = r.x
+    return out.reshape(n, n)
 
 
 @tidy
 def _subspace(apply, ids: DataFrame, m: int, tol: float, max_iter: int, buckets: int, extra: int = 6, centered: bool = False) -> Spectrum:
-    """Top ``m`` eigenpairs of the symmetric operator ``apply`` by block iteration with Rayleigh-Ritz values.
+    """Top ``m`` eigenpairs of the symmetric operator ``apply`` in a growing space with Rayleigh-Ritz values.
 
-    A step is one job: it writes the block's images and observes all inner products, of which the driver gets a few
-    dozen numbers. ``centered`` keeps to vectors that sum to zero.
+    A step adds the residuals of the best vectors to the space, so values that lie close together are parted by few
+    products; a space without room for more begins anew with its best vectors. A step writes the space's vectors (v) and
+    their images (a), and the driver gets their inner products, at most a few thousand numbers. ``centered`` keeps to
+    vectors that sum to zero.
     """
     n = ids.count()
     if not n:
         return Spectrum([], [], [], converged=True)
     b = min(m + extra, n)
     m = min(m, b)
+    room, most = max(3 * b, min(4 * b, ROOM)), b
     mark = lambda i: F.lit(1.0) + F.pmod(F.xxhash64("id", F.lit(i)), F.lit(1009)) / 1009.0
     spark, bucket = ids.sparkSession, ("id", buckets)
-    cols = [f"y{i}" for i in range(b)]
-    grams = lambda c: {f"g{i}_{j}": F.expr(f"sum({c}{i} * {c}{j})") for i in range(b) for j in range(i, b)} | {f"s{i}": F.expr(f"sum({c}{i})") for i in range(b)}
 
-    def frame(seen: dict, r: int) -> tuple[np.ndarray, np.ndarray]:
-        g = np.array([[float(seen[f"g{min(i, j)}_{max(i, j)}"] or 0.0) for j in range(r)] for i in range(r)])
-        return g, np.array([float(seen[f"s{i}"] or 0.0) for i in range(r)])
+    def combined(terms) -> str:
+        return " + ".join(f"{c} * ({float(w)!r}D)" for c, w in terms if w) or "0D"
 
     with partitions(spark, buckets):
-        y, seen = materialize_with(ids.select("id", *[mark(i).alias(c) for i, c in enumerate(cols)]).repartition(buckets, "id"), "block", bucket, **grams("y"))
-        g, sums = frame(seen, b)
+        space = materialize(ids.select("id", *[mark(i).alias(f"v{i}") for i in range(b)]).repartition(buckets, "id"), "block", bucket=bucket)
+        all_of = inner_products(space, [f"v{i}" for i in range(b)])
+        mean = all_of[:b, b] / n if centered else np.zeros(b)
+        g = all_of[:b, :b] - n * np.outer(mean, mean)
+        size, u = np.linalg.eigh(g)
+        good = size > 1e-13 * max(size.max(), 1e-300)
+        w = u[:, good] / np.sqrt(size[good])
+        #: New vectors as combinations of (columns v, columns a) and a shift; the space's own ones that stay, likewise.
+        fresh, shift, stay = np.vstack([w, np.zeros_like(w)]), mean @ w, np.zeros((b, 0))
         out = Spectrum([], [], [])
         for step in range(1, max_iter + 1):
-            mean = sums / n if centered else np.zeros(b)
-            g = g - n * np.outer(mean, mean)
-            size, u = np.linalg.eigh(g)
+            width, p, r = stay.shape[0], stay.shape[1], fresh.shape[1]
+            k, v, a = p + r, [f"v{i}" for i in range(width)], [f"a{i}" for i in range(width)]
+            own = [f"{combined(zip(x, stay[:, i], strict=True))} as {y}{i}" for x, y in ((v, "v"), (a, "a")) for i in range(p)]
+            x = space.selectExpr("id", *own, *[f"{combined(zip([*v, *a], fresh[:, i], strict=True))} - ({float(shift[i])!r}D) as v{p + i}" for i in range(r)])
+            image = apply(x.selectExpr("id", *[f"v{p + i} as x{i}" for i in range(r)])).selectExpr("id as __i", *[f"x{i} as y{i}" for i in range(r)])
+            both = x.join(image, F.expr("id = __i"), "left").selectExpr("id", *[f"v{i}" for i in range(k)], *[f"a{i}" for i in range(p)], *[f"coalesce(y{i}, 0D) as a{p + i}" for i in range(r)])
+            old, space = space, materialize(both, "block", bucket=bucket)
+            discard(old)
+            all_of = inner_products(space, [*[f"v{i}" for i in range(k)], *[f"a{i}" for i in range(k)]])
+            G, H, Q, sums = all_of[:k, :k], all_of[:k, k : 2 * k], all_of[k : 2 * k, k : 2 * k], all_of[: 2 * k, 2 * k]
+            H = (H + H.T) / 2
+            size, u = np.linalg.eigh(G)
             good = size > 1e-13 * max(size.max(), 1e-300)
-            x = _combined(y, u[:, good] / np.sqrt(size[good]), mean)
-            b = int(good.sum())
-            m = min(m, b)
-            image = apply(x).selectExpr("id as __i", *[f"x{i} as y{i}" for i in range(b)])
-            both = x.join(image, F.expr("id = __i"), "left").selectExpr("id", *[f"x{i}" for i in range(b)], *[f"coalesce(y{i}, 0D) as y{i}" for i in range(b)])
-            ask = grams("y") | {f"h{i}_{j}": F.expr(f"sum(x{i} * y{j})") for i in range(b) for j in range(i, b)}
-            new, seen = materialize_with(both, "block", bucket, **ask)
-            g, sums = frame(seen, b)
-            h = np.array([[float(seen[f"h{min(i, j)}_{max(i, j)}"] or 0.0) for j in range(b)] for i in range(b)])
-            value, vector = np.linalg.eigh(h)
-            value, vector = value[::-1], vector[:, ::-1]
-            miss = [float(max(vector[:, k] @ g @ vector[:, k] - value[k] ** 2, 0.0)) ** 0.5 for k in range(m)]
-            out.values, out.residuals, out.iterations = [float(v) for v in value[:m]], miss, step
+            w = u[:, good] / np.sqrt(size[good])
+            value, vector = np.linalg.eigh(w.T @ H @ w)
+            value, best = value[::-1], (w @ vector)[:, ::-1]
+            m, b = min(m, len(value)), min(most, len(value))
+            c, t = best[:, :b], value[:b]
+            cross = (c.T @ H @ c) * t
+            left = c.T @ Q @ c - cross - cross.T + (c.T @ G @ c) * np.outer(t, t)
+            miss = [float(max(left[i, i], 0.0)) ** 0.5 for i in range(m)]
+            out.values, out.residuals, out.iterations = [float(x) for x in value[:m]], miss, step
             out.trace.append(max(miss))
-            discard(y)
-            y = new.select("id", *[f"y{i}" for i in range(b)])
-            out.converged = all(r <= tol * max(abs(v), 1.0) for r, v in zip(miss, value, strict=False))
+            out.converged = all(e <= tol * max(abs(x), 1.0) for e, x in zip(miss, value, strict=False))
             if out.converged or step == max_iter:
-                kept = materialize(new.selectExpr("id", *[" + ".join(f"x{i} * ({float(vector[i, k])!r}D)" for i in range(b)) + f" as v{k}" for k in range(m)]), "vectors")
-                out.vectors = [kept.selectExpr("id", f"v{k} as x") for k in range(m)]
+                kept = materialize(space.selectExpr("id", *[f"{combined(zip([f'v{i}' for i in range(k)], best[:, j], strict=True))} as v{j}" for j in range(m)]), "vectors")
+                out.vectors = [kept.selectExpr("id", f"v{j} as x") for j in range(m)]
                 return out
+            stay = np.eye(k) if k + b <= room else best[:, : min(room - b, 2 * b, best.shape[1])]
+            made = np.vstack([-c * t, c])
+            shift = sums @ made / n if centered else np.zeros(b)
+            size, u = np.linalg.eigh(left - n * np.outer(shift, shift))
+            good = size > max(1e-15 * float(np.abs(t).max()) ** 2, 1e-10 * size.max())
+            good[-1] = True
+            w = u[:, good] / np.sqrt(np.maximum(size[good], 1e-300))
+            fresh, shift = made @ w, shift @ w
     return out
 
 
@@ -110,7 +143,7 @@ def is_symmetric(g: Graph) -> bool:
 
 
 def eigenvectors(g: Graph, m: int = 1, tol: float = 1e-6, max_iter: int = 100) -> Spectrum:
-    """Top eigenvectors of a symmetric graph by block iteration."""
+    """Top eigenvectors of a symmetric graph."""
     if not is_symmetric(g):
         raise ValueError("orthogonal eigenvectors need a symmetric graph; use singular_vectors")
     op, lay = as_operator(g), prepare(g, "out")
@@ -118,7 +151,7 @@ def eigenvectors(g: Graph, m: int = 1, tol: float = 1e-6, max_iter: int = 100) -
 
 
 def laplacian_vectors(g: Graph, m: int = 1, tol: float = 1e-6, max_iter: int = 200) -> Spectrum:
-    """Smallest eigenvectors of D - E but the constant one, by block iteration on c I - (D - E)."""
+    """Smallest eigenvectors of D - E but the constant one, by those of c I - (D - E)."""
     if not is_symmetric(g):
         raise ValueError("the Laplacian needs a symmetric graph")
     op, lay = as_operator(g), prepare(g, "out")

@@ -130,3 +130,12 @@ def test_plan_shape(spark):
     g, _ = symmetric(spark)
     y = spmv(g, g.nodes.select("id", F.lit(1).alias("x")))
     assert not inspect.cartesian(y) and not inspect.row_python(y) and inspect.exchanges(y) <= 3
+
+
+def test_close_singular_values_take_few_products(spark):
+    """Bicliques of 4 sources and 10 to 21 targets: the values are the roots of 40 to 84, apart by little."""
+    pairs = [(100 * k + i, 100 * k + 50 + j) for k in range(12) for i in range(4) for j in range(10 + k)]
+    s = power.singular_vectors(LinkGraph.of(spark.createDataFrame(pairs, "src long, dst long")), 2, 1e-6, 8).settled()
+    assert np.allclose(s.values, [84**0.5, 80**0.5], atol=1e-6) and s.iterations <= 8
+    x = {r.id: r.x for r in s.vectors[0].collect()}
+    assert np.allclose(sorted(abs(v) for v in x.values())[-21:], 21**-0.5, atol=1e-4)
