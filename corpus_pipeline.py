@@ -2,10 +2,15 @@
 
 Each stage takes (spark, docs, sf_dir), works on all that its predecessor kept and returns the columns of documents
 (the last one: places in sequences).  ``run`` writes what each stage returns and reads it again for the next one.
+
+Stages hand whole texts to Python in small Arrow batches (``BATCH`` rows): a batch is held several times at once, in
+buffers of the JVM and of Python that stay with the process. The setting stays in the session, as a stage's plan runs later.
 """
 
 from __future__ import annotations
 
+import functools
+
 from relaygraph import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
@@ -13,8 +18,23 @@ from relaygraph.llm import best_fit, curriculum_mix, minhash_join, quality_rules
 from relaygraph.llm.common import materialize, remainder
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+BATCH = 512
+
+
+def small_batches(stage):
+    """Decorator: Arrow batches have ``BATCH`` rows at most, or fewer where the session says so."""
+
+    @functools.wraps(stage)
+    def run(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+        key = "spark.sql.execution.arrow.maxRecordsPerBatch"
+        now = int(spark.conf.get(key))
+        spark.conf.set(key, str(min(now, BATCH) if now > 0 else BATCH))
+        return stage(spark, docs, sf_dir)
+
+    return run
 
 
+@small_batches
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the classifier rejects (score under 0.3) go; texts are measured once, columns stay.
 
@@ -26,6 +46,7 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return quality_rules.keep_good(docs, model, 0.3)
 
 
+@small_batches
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near copies stays, the one with the smallest id.
 
@@ -37,12 +58,14 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     return known.select(*docs.columns).unionByName(docs.filter("doc_id is null"))
 
 
+@small_batches
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Every span that is found is replaced by its kind; n_chars follows the text. All rows stay; null and empty texts,
     and texts without spans, stay as they are; an empty table stays empty."""
     return secret_scan.redacted(docs)
 
 
+@small_batches
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Copies that the mix takes, in training order: documents can go or come up to three times, and the copy that
     reaches its source's target ends there.
@@ -56,6 +79,7 @@ def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return curriculum_mix.cut_copies(curriculum_mix.training_order(curriculum_mix.mix(docs, prefix=p), prefix=p), docs.columns, prefix=p)
 
 
+@small_batches
 def packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Places of all pieces in sequences of at most 1024 tokens. A null or empty text is a piece of one end token;
     repeated rows are packed one by one; an empty table gives no rows."""
