@@ -374,3 +374,14 @@ def test_pages_of_web_are_searched_once(spark, monkeypatch):
     monkeypatch.setattr(graphs, "page_links", lambda pages: calls.append(1) or search(pages))
     g = graphs.graph(spark, "/root/testdata/sf0.001", "web")
     assert len(calls) == 1 and g.links == graphs.links(spark, "/root/testdata/sf0.001", "web").count()
+
+
+@pytest.mark.parametrize("norm", ["stochastic", "linear"])
+def test_a_chain_that_loses_mass_settles_with_its_walks(spark, norm):
+    """Sources link to sinks only: walks end after one link, so few steps do."""
+    g = make(spark, BICLIQUE + [(20, 12), (21, 13)])
+    c = engine.compress(g, 3)
+    r = settled(pagerank(c, method="chain", norm=norm, tol=1e-12, max_iter=12))
+    want = as_dict(settled(pagerank(g, tol=1e-12, max_iter=400)).scores, "score")
+    got = as_dict(r.scores, "score")
+    assert r.report.iterations <= 12 and got.keys() == want.keys() and all(abs(got[i] - want[i]) < 1e-10 for i in want)
