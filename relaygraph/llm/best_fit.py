@@ -34,6 +34,33 @@ from .common import Cache, materialize, texts_of
 CUT = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
 
 
+class Words(dict):
+    """Dictionary that computes missing values. Beyond ``limit`` keys it begins anew and takes from the ones before what is
+    asked for again, so frequent words stay; at most twice ``limit`` keys are held. ``make`` gives (value, keep)."""
+
+    def __init__(self, make, limit: int = 400_000):
+        super().__init__()
+        self.make, self.limit, self.held, self.before = make, limit, 0, {}
+
+    def __missing__(self, key):
+        value = self.before.get(key)
+        if value is None:
+            value, keep = self.make(key)
+            if not keep:
+                return value
+        self.held += 1 + len(key) // 64
+        if self.held > self.limit:
+            self.before = dict(self)
+            self.clear()
+            self.held = 1 + len(key) // 64
+        self[key] = value
+        return value
+
+
+#: Marks of ASCII: a run of them, without letters, digits or white space, is one cut.
+MARKS = "".join(c for c in map(chr, range(33, 127)) if not c.isalnum())
+
+
 class ByteEncoder:
     """Token ids of whole texts as little-endian unsigned 32-bit bytes, as the tokenizer's file defines them."""
 
@@ -52,25 +79,40 @@ class ByteEncoder:
         self.specials = regex.compile("(" + "|".join(map(regex.escape, sorted(self.added, key=len, reverse=True))) + ")") if self.added else None
         self.cut = Cache(self._model, 300_000)
         self.words = Cache(lambda word: b"".join(map(self.cut.__getitem__, self.cuts.findall(word))), 100_000)
-        self.after = Cache(self._after, 400_000)
+        self.after = Words(self._after, 400_000)
         #: A space before white space, or at the end: there a cut can reach over the space.
         self.odd = regex.compile(r" (?=\s|$)").search
+        self.model, self.packs = self.tool.model, [struct.Struct(f"<{n}I").pack for n in range(16)]
         self.bytes = [chr(b) if 33 <= b <= 126 or 161 <= b <= 172 or b >= 174 else "" for b in range(256)]
         spare = iter(range(256, 512))
         self.bytes = dict(enumerate(x or chr(next(spare)) for x in self.bytes))
 
     def _model(self, word: str) -> bytes:
         """One cut word, whose bytes the model knows as visible characters."""
-        ids = [t.id for t in self.tool.model.tokenize(word.encode().decode("latin-1").translate(self.bytes))]
-        return struct.pack(f"<{len(ids)}I", *ids)
+        seen = "\u0120" + word[1:] if word[0] == " " and word[1:].isascii() and word[1:].isalpha() else word.encode().decode("latin-1").translate(self.bytes)
+        ids = [t.id for t in self.model.tokenize(seen)]
+        return self.packs[len(ids)](*ids) if len(ids) < 16 else struct.pack(f"<{len(ids)}I", *ids)
 
-    def _after(self, word: str) -> bytes:
-        """A word after a space: letters are one cut; so are the letters before a last mark."""
+    def _after(self, word: str) -> tuple[bytes, bool]:
+        """A word after a space, and whether to keep it: letters are one cut, and so are marks after them. A single line
+        feed is one as well, and what follows it is encoded by itself. What is put together from parts is rarely seen twice."""
+        if word.isalpha():
+            return self._model(" " + word), True
+        if (letters := word.rstrip(MARKS)).isalpha():
+            marks = word[len(letters) :]
+            return self.after[letters] + self.cut[marks], len(marks) == 1
+        left, feed, right = word.partition("\n")
+        if left and right and not left[-1].isspace() and not right[0].isspace():
+            return self.after[left] + self.cut[feed] + self._begin(right), False
+        return b"".join(map(self.cut.__getitem__, self.cuts.findall(" " + word))), True
+
+    def _begin(self, word: str) -> bytes:
+        """What no space stands before."""
         if word.isalpha():
-            return self._model(" " + word)
-        if word[:-1].isalpha() and word[-1] in ".,;:!?":
-            return self.after[word[:-1]] + self.cut[word[-1]]
-        return b"".join(map(self.cut.__getitem__, self.cuts.findall(" " + word)))
+            return self.cut[word]
+        if (letters := word.rstrip(MARKS)).isalpha():
+            return self.cut[letters] + self.cut[word[len(letters) :]]
+        return b"".join(map(self.cut.__getitem__, self.cuts.findall(word)))
 
     def _encode(self, text: str) -> bytes:
         return np.array(self.tool.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
