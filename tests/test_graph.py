@@ -7,7 +7,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from relaygraph.compress import cliques, engine, gaps, mining, store
+from relaygraph.compress import cliques, engine, gaps, groups, mining, store
 from relaygraph.compress.engine import decompress
 from relaygraph.compress.validate import validate
 from relaygraph.compress.weights import finish
@@ -385,3 +385,34 @@ def test_a_chain_that_loses_mass_settles_with_its_walks(spark, norm):
     want = as_dict(settled(pagerank(g, tol=1e-12, max_iter=400)).scores, "score")
     got = as_dict(r.scores, "score")
     assert r.report.iterations <= 12 and got.keys() == want.keys() and all(abs(got[i] - want[i]) < 1e-10 for i in want)
+
+
+def test_gap_lists_of_groups_need_no_pairs(spark, monkeypatch):
+    rows = [("big", "b", f"x{i}") for i in range(1200)] + [("small", "b", "y1"), ("small", "b", "y2"), ("alone", "b", "z")] + [("two", "s", f"s{i}") for i in range(3)] + [("two", "t", f"t{i}") for i in range(2)]
+    others = [("x5", "q"), ("x5", "x6"), ("x7", "y1"), ("q", "x1"), ("s1", "t1"), ("t1", "s1"), ("q", "q")]
+    g = groups.group_graph(spark.createDataFrame(rows, "grp string, side string, ext string"), spark.createDataFrame(others, "src string, dst string"))
+    want = {(r.src, r.dst) for r in g.edges.collect()}
+    g.edges = None  # the written-out pairs
+    monkeypatch.setattr(gaps, "HELD", 120_000)
+    got = gaps.decode_gaps(gaps.encoded(g)).select("id", F.explode("out").alias("dst")).collect()
+    assert len(got) == len(want) == g.links and {(r.id, r.dst) for r in got} == want
+
+
+def test_decode_lists_with_empty_and_long_gaps():
+    lists = [[], [5], [0, 127, 128, 1 << 40, (1 << 62) + 3], [], [3, 4, 5], list(range(0, 1 << 20, 1013)), []]
+    blobs = [gaps.encode_list(x) for x in lists]
+    at = np.cumsum([0, *map(len, blobs)])
+    values, starts = gaps.decode_lists(np.frombuffer(b"".join(blobs), np.uint8), at)
+    assert [values[a:b].tolist() for a, b in zip(starts, starts[1:])] == lists
+
+
+def test_dense_index_writes_once(spark, monkeypatch):
+    from relaygraph import ids, storage
+
+    written = []
+    monkeypatch.setattr(ids, "materialize", lambda *a, **k: written.append(a) or storage.materialize(*a, **k))
+    rows = ids.dense_index(spark.range(1000).selectExpr("id * 7919 % 1009 as k", "id"), ["k"], "place", 3).orderBy("k").collect()
+    assert [r.place for r in rows] == list(range(3, 1003)) and len(written) == 1
+    assert ids.dense_index(spark.range(0).selectExpr("id as k"), ["k"]).collect() == []
+    plan = ids.dense_index(spark.range(10).selectExpr("id as k"), ["k"])._jdf.queryExecution().toString()
+    assert "Window" not in plan
