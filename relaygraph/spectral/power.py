@@ -39,15 +39,24 @@ class Spectrum:
 ROOM = 28
 
 
-def inner_products(df: DataFrame, cols: list[str]) -> np.ndarray:
-    """Inner products of the columns ``cols`` and, last, of a column of ones: tasks send sums of their rows' products."""
-    n = len(cols) + 1
+def _matrix(column: pa.Array) -> np.ndarray:
+    """A column of numbers, or of arrays of equal length, as a matrix."""
+    if not pa.types.is_list(column.type):
+        return column.to_numpy(zero_copy_only=False)[:, None]
+    return column.flatten().to_numpy().reshape(len(column), -1) if len(column) else np.zeros((0, 0))
+
+
+def inner_products(df: DataFrame, cols: list[str], n: int | None = None) -> np.ndarray:
+    """Inner products of what the columns ``cols`` hold (numbers, or arrays; ``n`` in all) and, last, of a column of ones:
+    tasks send sums of their rows' products."""
+    n = (n or len(cols)) + 1
 
     def partial(batches):
         total = np.zeros((n, n))
         for batch in batches:
-            x = np.column_stack([*[c.to_numpy(zero_copy_only=False) for c in batch.columns], np.ones(len(batch))])
-            total += x.T @ x
+            if len(batch):
+                x = np.column_stack([*map(_matrix, batch.columns), np.ones(len(batch))])
+                total += x.T @ x
         yield pa.RecordBatch.from_arrays([pa.array(np.arange(n * n)), pa.array(total.ravel())], names=["i", "x"])
 
     out = np.zeros(n * n)
@@ -56,6 +65,21 @@ def inner_products(df: DataFrame, cols: list[str]) -> np.ndarray:
     return out.reshape(n, n)
 
 
+def combinations(weights: np.ndarray, shift: np.ndarray | None = None):
+    """A function of two columns of arrays: the row vector of all their numbers, times ``weights``, less ``shift``.
+
+    Rows stay where they are, and the plan does not grow with the number of vectors.
+    """
+
+    @F.arrow_udf("array<double>")
+    def combine(v: pa.Array, a: pa.Array) -> pa.Array:
+        x = np.column_stack([_matrix(v), _matrix(a)]) @ weights if len(v) else np.zeros((0, weights.shape[1]))
+        x = x - shift if shift is not None else x
+        return pa.ListArray.from_arrays(pa.array(np.arange(len(x) + 1) * weights.shape[1], pa.int32()), pa.array(np.ascontiguousarray(x).ravel()))
+
+    return combine
+
+
 @tidy
 def _subspace(apply, ids: DataFrame, m: int, tol: float, max_iter: int, buckets: int, extra: int = 6, centered: bool = False) -> Spectrum:
     """Top ``m`` eigenpairs of the symmetric operator ``apply`` in a growing space with Rayleigh-Ritz values.
@@ -74,30 +98,30 @@ def _subspace(apply, ids: DataFrame, m: int, tol: float, max_iter: int, buckets:
     mark = lambda i: F.lit(1.0) + F.pmod(F.xxhash64("id", F.lit(i)), F.lit(1009)) / 1009.0
     spark, bucket = ids.sparkSession, ("id", buckets)
 
-    def combined(terms) -> str:
-        return " + ".join(f"{c} * ({float(w)!r}D)" for c, w in terms if w) or "0D"
-
     with partitions(spark, buckets):
-        space = materialize(ids.select("id", *[mark(i).alias(f"v{i}") for i in range(b)]).repartition(buckets, "id"), "block", bucket=bucket)
-        all_of = inner_products(space, [f"v{i}" for i in range(b)])
+        space = materialize(ids.select("id", F.array(*[mark(i) for i in range(b)]).alias("v"), F.expr("cast(array() as array<double>)").alias("a")).repartition(buckets, "id"), "block", bucket=bucket)
+        all_of = inner_products(space, ["v"], b)
         mean = all_of[:b, b] / n if centered else np.zeros(b)
         g = all_of[:b, :b] - n * np.outer(mean, mean)
         size, u = np.linalg.eigh(g)
         good = size > 1e-13 * max(size.max(), 1e-300)
         w = u[:, good] / np.sqrt(size[good])
         #: New vectors as combinations of (columns v, columns a) and a shift; the space's own ones that stay, likewise.
-        fresh, shift, stay = np.vstack([w, np.zeros_like(w)]), mean @ w, np.zeros((b, 0))
+        fresh, shift, stay = w, mean @ w, np.zeros((b, 0))
         out = Spectrum([], [], [])
         for step in range(1, max_iter + 1):
-            width, p, r = stay.shape[0], stay.shape[1], fresh.shape[1]
-            k, v, a = p + r, [f"v{i}" for i in range(width)], [f"a{i}" for i in range(width)]
-            own = [f"{combined(zip(x, stay[:, i], strict=True))} as {y}{i}" for x, y in ((v, "v"), (a, "a")) for i in range(p)]
-            x = space.selectExpr("id", *own, *[f"{combined(zip([*v, *a], fresh[:, i], strict=True))} - ({float(shift[i])!r}D) as v{p + i}" for i in range(r)])
-            image = apply(x.selectExpr("id", *[f"v{p + i} as x{i}" for i in range(r)])).selectExpr("id as __i", *[f"x{i} as y{i}" for i in range(r)])
-            both = x.join(image, F.expr("id = __i"), "left").selectExpr("id", *[f"v{i}" for i in range(k)], *[f"a{i}" for i in range(p)], *[f"coalesce(y{i}, 0D) as a{p + i}" for i in range(r)])
+            p, r = stay.shape[1], fresh.shape[1]
+            k, none, whole = p + r, np.zeros_like(stay), stay.shape[0] == p and np.array_equal(stay, np.eye(p))
+            own = np.zeros((len(fresh), 0)) if whole or not p else np.block([[stay, none], [none, stay]])
+            made = space.select("*", combinations(np.hstack([own, fresh]), np.concatenate([np.zeros(own.shape[1]), shift]))("v", "a").alias("w"))
+            at = own.shape[1]
+            image = apply(made.selectExpr("id", *[f"w[{at + i}] as x{i}" for i in range(r)])).selectExpr("id as __i", *[f"x{i} as y{i}" for i in range(r)])
+            old_v, old_a = ("v", "a") if whole and p else (f"slice(w, 1, {p})", f"slice(w, {p + 1}, {p})")
+            ys = ", ".join(f"coalesce(y{i}, 0D)" for i in range(r))
+            both = made.join(image, F.expr("id = __i"), "left").selectExpr("id", f"concat({old_v}, slice(w, {at + 1}, {r})) as v", f"concat({old_a}, array({ys})) as a")
             old, space = space, materialize(both, "block", bucket=bucket)
             discard(old)
-            all_of = inner_products(space, [*[f"v{i}" for i in range(k)], *[f"a{i}" for i in range(k)]])
+            all_of = inner_products(space, ["v", "a"], 2 * k)
             G, H, Q, sums = all_of[:k, :k], all_of[:k, k : 2 * k], all_of[k : 2 * k, k : 2 * k], all_of[: 2 * k, 2 * k]
             H = (H + H.T) / 2
             size, u = np.linalg.eigh(G)
@@ -114,8 +138,8 @@ def _subspace(apply, ids: DataFrame, m: int, tol: float, max_iter: int, buckets:
             out.trace.append(max(miss))
             out.converged = all(e <= tol * max(abs(x), 1.0) for e, x in zip(miss, value, strict=False))
             if out.converged or step == max_iter:
-                kept = materialize(space.selectExpr("id", *[f"{combined(zip([f'v{i}' for i in range(k)], best[:, j], strict=True))} as v{j}" for j in range(m)]), "vectors")
-                out.vectors = [kept.selectExpr("id", f"v{j} as x") for j in range(m)]
+                kept = materialize(space.select("id", combinations(np.vstack([best[:, :m], np.zeros((k, m))]))("v", "a").alias("v")), "vectors")
+                out.vectors = [kept.selectExpr("id", f"v[{j}] as x") for j in range(m)]
                 return out
             stay = np.eye(k) if k + b <= room else best[:, : min(room - b, 2 * b, best.shape[1])]
             made = np.vstack([-c * t, c])
